@@ -1,0 +1,46 @@
+"""Intermediate tables in the folder that all executors share."""
+
+from __future__ import annotations
+
+import tempfile
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+
+
+def shared_root(spark: SparkSession) -> str:
+    """The folder named by ``spark.checkpoint.dir``; a temp folder only where it is unset and the master is local."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if root:
+        return root.rstrip("/")
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+    root = "file://" + tempfile.mkdtemp(prefix="tracerules-")
+    spark.conf.set("spark.checkpoint.dir", root)
+    return root
+
+
+class Scratch:
+    """Parquet tables under one fresh shared folder; writing a table cuts its lineage."""
+
+    def __init__(self, spark: SparkSession, label: str) -> None:
+        self.spark = spark
+        self.base = f"{shared_root(spark)}/{label}-{uuid.uuid4().hex}"
+
+    def path(self, name: str) -> str:
+        return f"{self.base}/{name}"
+
+    def save(self, df: DataFrame, name: str) -> DataFrame:
+        df.write.mode("overwrite").parquet(self.path(name))
+        return self.load(name, df)
+
+    def load(self, name: str, like: DataFrame) -> DataFrame:
+        return self.spark.read.schema(like.schema).parquet(self.path(name))
+
+    def drop(self, *names: str) -> None:
+        """Delete tables no returned DataFrame reads."""
+        jvm = self.spark.sparkContext._jvm
+        conf = self.spark.sparkContext._jsc.hadoopConfiguration()
+        for name in names:
+            path = jvm.org.apache.hadoop.fs.Path(self.path(name))
+            path.getFileSystem(conf).delete(path, True)
