@@ -1,9 +1,64 @@
-"""A small training-corpus pipeline made of the text operators."""
+"""A training-corpus pipeline of five text operators.
 
-STAGES: list = []
+Toxic documents go, then exact copies (the largest doc_id stays), near copies
+(one of each group stays), contaminated documents, and what is left is packed.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+
+from tracerules.llm import decontaminate, exact_dedup, near_dedup, packing, toxicity
+from tracerules.llm.scratch import Scratch
+from tracerules.shipping import ship
+
+
+def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the classifier chain doesn't call toxic; nulls, empty and wordless texts stay."""
+    ship(spark)
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    return toxicity.clean_documents(docs, toxicity.fit(docs, toxicity.chain_labels(labels)))
+
+
+def exact_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each text: the one with the largest doc_id; null counts as empty."""
+    ship(spark)
+    return exact_dedup.unique_documents(docs)
+
+
+def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group linked at 0.8 over five-word shingles: the one with the smallest doc_id."""
+    ship(spark)
+    return near_dedup.deduplicated(docs, near_dedup.NearConfig(shingle=5, num=80, den=100))
+
+
+def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents of which benchmark windows cover less than a twentieth of the words."""
+    ship(spark)
+    return decontaminate.clean_documents(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Every piece of every document with its sequence and its offset there."""
+    ship(spark)
+    return packing.packed(docs)
+
+
+STAGES = [
+    ("toxicity", toxicity_stage),
+    ("exact_dedup", exact_dedup_stage),
+    ("near_dedup", near_dedup_stage),
+    ("decontamination", decontamination_stage),
+    ("packing", packing_stage),
+]
+
+#: A trained classifier decides in the first stage, which SQL can't express; tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    return docs
+    work = Scratch(spark, "pipeline")
+    for name, stage in STAGES[:-1]:
+        docs = work.save(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

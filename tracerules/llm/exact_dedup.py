@@ -77,9 +77,18 @@ def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
 
 def unique_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` that stay, with all their columns."""
-    ids = exact_duplicates(docs, id_col, text_col).where("kept").groupBy(F.col("doc_id").alias("__id"), F.col("text_sha256").alias("__sha")).agg(F.count(F.lit(1)).alias("__n"))
-    sha = F.sha2(F.coalesce(F.col(text_col), F.lit("")).cast("binary"), 256)
-    out = docs.withColumn("__own", sha).join(ids, F.col(id_col).cast("long").eqNullSafe(F.col("__id")) & (F.col("__own") == F.col("__sha")))
-    once = out.where("__n = 1").select(*[docs[c] for c in docs.columns])
-    twice = out.where("__n > 1").dropDuplicates(["__id", "__sha"]).select(*[docs[c] for c in docs.columns])
-    return once.unionByName(twice)
+    decided = exact_duplicates(docs, id_col, text_col).select(F.col("doc_id").alias("__id"), F.col("text_sha256").alias("__sha"), "kept")
+    return without(docs.withColumn("__own", F.sha2(F.coalesce(F.col(text_col), F.lit("")).cast("binary"), 256)), decided, [(F.col(id_col).cast("long"), "__id"), (F.col("__own"), "__sha")]).select(*docs.columns)
+
+
+def without(docs: DataFrame, decided: DataFrame, keys: list) -> DataFrame:
+    """Rows of ``docs`` but those ``decided`` drops; of kept rows with equal keys one stays.  ``keys``: (column of docs, name in decided)."""
+    names = [n for _, n in keys]
+    dropped = decided.where(~F.col("kept")).select(*names).distinct()
+    match = lambda: [c.eqNullSafe(F.col(n)) for c, n in keys]
+    out = docs.join(dropped, match(), "left_anti")
+    again = decided.where("kept").groupBy(*names).agg(F.count(F.lit(1)).alias("__n")).where("__n > 1").select(*names)
+    if not again.limit(1).count():
+        return out
+    once = out.join(again, match(), "left_anti")
+    return once.unionByName(out.join(again, match()).dropDuplicates(names).select(*out.columns))

@@ -38,6 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tracerules.llm.components import components
+from tracerules.llm.exact_dedup import without
 from tracerules.llm.scratch import Scratch
 from tracerules.llm.words import LOWER, NOT_BLANK, Chunk, chunks, mix, spans, word_hashes
 
@@ -254,9 +255,5 @@ def _joined(links: DataFrame, labels: DataFrame, work: Scratch, r: int) -> DataF
 
 def deduplicated(docs: DataFrame, config: NearConfig = NearConfig(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` whose document stays, with all their columns; a repeated doc_id stays once."""
-    kept = near_duplicates(docs, config, id_col, text_col).where("kept").groupBy(F.col("doc_id").alias("__id")).agg(F.count(F.lit(1)).alias("__n"))
-    out = docs.join(kept, F.col(id_col).cast("long").eqNullSafe(F.col("__id")))
-    if not kept.where("__n > 1").limit(1).count():
-        return out.select(*docs.columns)
-    once, twice = out.where("__n = 1"), out.where("__n > 1").dropDuplicates(["__id"])
-    return once.select(*docs.columns).unionByName(twice.select(*docs.columns))
+    decided = near_duplicates(docs, config, id_col, text_col).select(F.col("doc_id").alias("__id"), "kept")
+    return without(docs, decided, [(F.col(id_col).cast("long"), "__id")])
