@@ -18,7 +18,7 @@ def _large(edges: DataFrame) -> DataFrame:
     """Link each node's larger neighbours to the smallest node around it."""
     both = edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
     least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
-    return both.where("b > a").join(least, "a").select(F.col("m").alias("a"), "b").distinct()
+    return both.where("b > a").join(least, "a").select(F.col("m").alias("a"), "b")
 
 
 def _small(edges: DataFrame) -> DataFrame:

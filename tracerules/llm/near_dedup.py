@@ -12,13 +12,14 @@ value) pairs; two classes at the wanted similarity agree on at least
   the values that others hold too.
 
 Posting lists never yield all their pairs.  In each of a few rounds every list
-names one hub (the member that is first in a hashed order of that round), pairs
-of hub and member are confirmed on the full shingle sets, and confirmed links
-join components.  A list whose members are then all in one component has nothing
+names one hub (first the member whose values are held most, later the first in a
+hashed order of that round), pairs of hub and member are confirmed on the full
+shingle sets, and confirmed links join components.  A list whose members are then all in one component has nothing
 left to find.  In the lists still open, members of different components are
 compared in blocks: agreements are counted coordinate by coordinate, a pair is
 taken only in the list of its first common prefix value, and pairs at or above
-the threshold are confirmed on full sets.  No pair, list or candidate is capped.
+the threshold are confirmed on full sets there, unless joined by then.  No pair,
+list or candidate is capped.
 
 Defined results: null and empty texts have an empty set, stand alone and are
 kept; a text with fewer words than a shingle is one shingle of all its words;
@@ -45,7 +46,7 @@ from tracerules.llm.words import LOWER, NOT_BLANK, Chunk, chunks, mix, spans, wo
 #: Chance that a pair exactly at the similarity has too few agreements.
 MISS = 1e-7
 #: Members of one block when an open list is compared within itself.
-BLOCK = 1024
+BLOCK = 512
 
 
 @dataclass(frozen=True)
@@ -56,7 +57,7 @@ class NearConfig:
     num: int = 80
     den: int = 100
     coordinates: int = 64
-    rounds: int = 2
+    rounds: int = 4
     seed: int = 20
 
     @property
@@ -149,8 +150,11 @@ def _set_maker(config: NearConfig):
     return run
 
 
-def _block_pairs(config: NearConfig):
-    """Pairs of one (list, block, block) group that agree often enough and have this list's value first in common."""
+def _block_links(config: NearConfig):
+    """Confirmed links of one (list, block, block) group, as many as join its components.
+
+    A pair is tried if it agrees often enough and has this list's value first in
+    common; most agreements come first, and pairs already joined need no test."""
     threshold, width = config.threshold, config.coordinates
 
     def run(table: pa.Table) -> pa.Table:
@@ -159,10 +163,18 @@ def _block_pairs(config: NearConfig):
         reps, comps = table.column("rep").to_numpy(), table.column("component").to_numpy()
         sig = table.column("signature").combine_chunks().flatten().to_numpy().reshape(-1, width)
         in_prefix = np.array([np.isin(row, np.array(p, np.int64)) for row, p in zip(sig, table.column("prefix").to_pylist(), strict=True)])
-        names, counts = np.unique(comps, return_counts=True)
-        most = comps == names[np.argmax(counts)]
-
-        def matched(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        held = table.column("shingles").combine_chunks()
+        names, own, counts = np.unique(comps, return_inverse=True, return_counts=True)
+        most = own == np.argmax(counts)
+        root = list(range(len(names)))
+
+        def find(x: int) -> int:
+            while root[x] != x:
+                root[x] = root[root[x]]
+                x = root[x]
+            return x
+
+        def matched(a: np.ndarray, b: np.ndarray) -> list[tuple[int, int, int]]:
             agree = np.zeros((len(a), len(b)), np.int16)
             first = np.full((len(a), len(b)), -1, np.int16)
             for c in range(width):
@@ -171,15 +183,27 @@ def _block_pairs(config: NearConfig):
                 first[same & (first < 0) & (in_prefix[a, c][:, None] & in_prefix[b, c][None, :])] = c
             here = sig[a[:, None], first] == token
             i, j = np.nonzero((agree >= threshold) & (first >= 0) & here & (comps[a][:, None] != comps[b][None, :]))
-            return reps[a[i]], reps[b[j]]
+            return list(zip(-agree[i, j], a[i], b[j], strict=True))
 
         # Members of the largest component need no comparison with each other.
         a = np.flatnonzero(side == 0)
         b = a if table.column("block_a")[0].as_py() == table.column("block_b")[0].as_py() else np.flatnonzero(side == 1)
-        found = [matched(a[~most[a]], b), matched(a[most[a]], b[~most[b]])]
-        x, y = (np.concatenate([f[k] for f in found]) for k in (0, 1))
-        pairs = np.unique(np.stack([np.minimum(x, y), np.maximum(x, y)]), axis=1) if len(x) else np.zeros((2, 0), np.int64)
-        return pa.table({"a": pairs[0], "b": pairs[1]})
+        sets, out = {}, []
+        for _, i, j in sorted(matched(a[~most[a]], b) + matched(a[most[a]], b[~most[b]])):
+            x, y = find(own[i]), find(own[j])
+            if x == y:
+                continue
+            for k in (i, j):
+                if k not in sets:
+                    sets[k] = held[k].values.to_numpy()
+            m, n = len(sets[i]), len(sets[j])
+            if config.den * min(m, n) < config.num * max(m, n):
+                continue
+            both = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
+            if config.den * both >= config.num * (m + n - both):
+                root[x] = y
+                out.append((min(reps[i], reps[j]), max(reps[i], reps[j])))
+        return pa.table({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
 
     return run
 
@@ -210,36 +234,46 @@ def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col:
     ranked = shared.groupBy("rep").agg(F.array_sort(F.collect_list(F.struct("held", "token"))).alias("all")).where(F.size("all") >= config.threshold)
     # Values held alone come first in the order, so the prefix has room for so many shared ones.
     room = F.size("all") - F.lit(config.threshold) + 1
-    prefixes = work.save(ranked.select("rep", F.transform(F.slice("all", F.lit(1), room), lambda x: x["token"]).alias("prefix")), "prefixes")
+    # A class most of whose values many others hold lies in the middle of its crowd.
+    central = F.aggregate("all", F.lit(0).cast("long"), lambda s, x: s + x["held"])
+    prefixes = work.save(ranked.select("rep", F.transform(F.slice("all", F.lit(1), room), lambda x: x["token"]).alias("prefix"), central.alias("central")), "prefixes")
     work.drop("often")
     lists = work.save(prefixes.select("rep", F.explode("prefix").alias("token")), "lists")
     texts = own.join(prefixes.select("rep"), F.col("doc_id") == F.col("rep")).select("rep", "text")
     sets = work.save(texts.mapInArrow(_set_maker(config), "rep long, shingles array<long>"), "sets")
-    labels = work.save(prefixes.select("rep", F.col("rep").alias("component")), "labels0")
+    labels = work.save(prefixes.select("rep", F.col("rep").alias("component"), "central"), "labels0")
     for r in range(config.rounds):
-        members = lists.join(labels, "rep")
-        rank = F.xxhash64(F.lit(r), F.col("rep"))
-        hubs = members.groupBy("token").agg(F.min(F.struct(rank.alias("rank"), "rep", "component")).alias("hub"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi")
-        pairs = members.join(hubs.select("token", F.col("hub.rep").alias("hub"), F.col("hub.component").alias("hub_component")), "token").where("component <> hub_component")
-        pairs = pairs.select(F.least("rep", "hub").alias("a"), F.greatest("rep", "hub").alias("b")).distinct()
+        lists, pairs = _hub_pairs(lists, labels, r, work)
         labels = _joined(_confirmed(pairs, sets, config), labels, work, r + 1)
-    labels = _joined(_confirmed(_open_pairs(lists, labels, prefixes, rep_sig, work, config), sets, config), labels, work, config.rounds + 1)
+    labels = _joined(_open_links(lists, labels, prefixes, rep_sig, sets, work, config), labels, work, config.rounds + 1)
     group = classes.drop("signature").join(labels.withColumnRenamed("component", "found"), "rep", "left").select(*marks, F.coalesce("found", "rep").alias("component"))
     out = sketches.select("doc_id", *marks).join(group, marks, "left")
     component = F.coalesce("component", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
 
 
-def _open_pairs(lists: DataFrame, labels: DataFrame, prefixes: DataFrame, rep_sig: DataFrame, work: Scratch, config: NearConfig) -> DataFrame:
+def _hub_pairs(lists: DataFrame, labels: DataFrame, r: int, work: Scratch) -> tuple[DataFrame, DataFrame]:
+    """Lists still open, and pairs of their hub of this round with members of other components."""
+    members = lists.join(labels, "rep")
+    rank = F.xxhash64(F.lit(r), F.col("rep")) if r else -F.col("central")
+    hubs = members.groupBy("token").agg(F.min(F.struct(rank.alias("rank"), "rep", "component")).alias("hub"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi")
+    met = members.join(hubs.select("token", F.col("hub.rep").alias("hub"), F.col("hub.component").alias("hub_component")), "token")
+    met = work.save(met.select("rep", "token", "hub", (F.col("component") != F.col("hub_component")).alias("apart")), f"met{r}")
+    pairs = met.where("apart").select(F.least("rep", "hub").alias("a"), F.greatest("rep", "hub").alias("b")).distinct()
+    return met.select("rep", "token"), pairs
+
+
+def _open_links(lists: DataFrame, labels: DataFrame, prefixes: DataFrame, rep_sig: DataFrame, sets: DataFrame, work: Scratch, config: NearConfig) -> DataFrame:
+    """Links between components that still share a list, from comparing its members block by block."""
     members = lists.join(labels, "rep")
     still = members.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).where("lo <> hi")
-    still = work.save(still.select("token", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks")), "open")
-    rows = members.join(still, "token").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    wanted = prefixes.join(rows.select("rep").distinct(), "rep").join(rep_sig, "rep")
+    still = still.select("token", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
+    rows = work.save(members.join(still, "token").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")), "open")
+    wanted = prefixes.select("rep", "prefix").join(rows.select("rep").distinct(), "rep").join(rep_sig, "rep").join(sets, "rep")
     # Each member meets every block of its list once; (a, b) with a <= b names the meeting.
     met = rows.select("token", "rep", "component", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     met = met.select("token", "rep", "component", F.least("block", "other").alias("block_a"), F.greatest("block", "other").alias("block_b"), (F.col("block") > F.col("other")).cast("int").alias("side"))
-    return met.join(wanted, "rep").groupBy("token", "block_a", "block_b").applyInArrow(_block_pairs(config), "a long, b long")
+    return met.join(wanted, "rep").groupBy("token", "block_a", "block_b").applyInArrow(_block_links(config), "a long, b long")
 
 
 def _joined(links: DataFrame, labels: DataFrame, work: Scratch, r: int) -> DataFrame:
@@ -249,7 +283,7 @@ def _joined(links: DataFrame, labels: DataFrame, work: Scratch, r: int) -> DataF
     edges = links.join(to, "a").join(other, "b").where("ca <> cb").select(F.least("ca", "cb").alias("a"), F.greatest("ca", "cb").alias("b")).distinct()
     edges = work.save(edges, f"edges{r}")
     roots = components(edges, work, f"round{r}")
-    out = labels.join(roots.select(F.col("node").alias("component"), "root"), "component", "left").select("rep", F.coalesce("root", "component").alias("component"))
+    out = labels.join(roots.select(F.col("node").alias("component"), "root"), "component", "left").select("rep", F.coalesce("root", "component").alias("component"), "central")
     return work.save(out, f"labels{r}")
 
 
