@@ -2,5 +2,7 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from tracerules.plans import operator_queries, workloads
+from tracerules.plans.trace_queries import ORACLES, QUERIES
+
+__all__ = ["ORACLES", "QUERIES", "operator_queries", "workloads"]

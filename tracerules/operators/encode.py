@@ -76,7 +76,7 @@ def dictionary(items: DataFrame, n: int, config: Config = DEFAULT) -> DataFrame:
         num, den = config.max_item_share
         over = (F.col("n") * den > F.lit(num * n)) & ~F.col("item").isin(*config.protect, "")
     out = counts.withColumn("dropped", over).withColumn("reason", F.when(over, F.lit("in too many jobs")))
-    out = out.withColumn("feature", F.split("item", " = ")[0]).withColumn("share", F.round(F.col("n") / F.lit(float(max(1, n))), 6))
+    out = out.withColumn("feature", F.split("item", " = ")[0]).withColumn("share", F.col("n").cast("double") / F.lit(float(max(1, n))))
     return out.select("item", "feature", "n", "share", "dropped", "reason")
 
 

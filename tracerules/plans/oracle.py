@@ -70,7 +70,7 @@ def steps(trace: Trace, config: Config = DEFAULT, keyword: str | None = None, co
     over = "FALSE" if config.max_item_share is None else f"count(*) * {config.max_item_share[1]} > {config.max_item_share[0]} * max(total.n)"
     if config.protect:
         over = f"({over}) AND item NOT IN ({', '.join(map(_s, config.protect))})"
-    ctes.append(("dict0", f"SELECT item, feature, count(*) AS n, round(count(*) / CAST(max(total.n) AS DOUBLE), 6) AS share, {over} AS dropped FROM items, total WHERE item IS NOT NULL GROUP BY item, feature"))
+    ctes.append(("dict0", f"SELECT item, feature, count(*) AS n, CAST(count(*) AS DOUBLE) / CAST(max(total.n) AS DOUBLE) AS share, {over} AS dropped FROM items, total WHERE item IS NOT NULL GROUP BY item, feature"))
     ctes.append(("dict", "SELECT item, feature, n, share, dropped, CASE WHEN dropped THEN 'in too many jobs' END AS reason, CASE WHEN NOT dropped THEN row_number() OVER (PARTITION BY dropped ORDER BY item) - 1 END AS item_id FROM dict0"))
     num, den = config.min_support
     often = f"count(*) * {den} >= {num} * max(total.n)"
