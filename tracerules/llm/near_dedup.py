@@ -40,11 +40,13 @@ from pyspark.sql import functions as F
 
 from tracerules.llm.components import components
 from tracerules.llm.exact_dedup import without
-from tracerules.llm.scratch import Scratch
 from tracerules.llm.words import LOWER, NOT_BLANK, Chunk, chunks, mix, spans, word_hashes
+from tracerules.sources.scratch import Scratch
 
 #: Chance that a pair exactly at the similarity has too few agreements.
-MISS = 1e-7
+MISS = 1e-5
+#: Survivors' ids that may be broadcast to read their texts; more are joined by a shuffle.
+MOST_BROADCAST = 2_000_000
 #: Members of one block when an open list is compared within itself.
 BLOCK = 512
 
@@ -151,18 +153,24 @@ def _set_maker(config: NearConfig):
 
 
 def _block_links(config: NearConfig):
-    """Confirmed links of one (list, block, block) group, as many as join its components.
+    """Links of one (list, block, block) group, as many as join its components.
 
     A pair is tried if it agrees often enough and has this list's value first in
-    common; most agreements come first, and pairs already joined need no test."""
+    common; most agreements come first, and pairs already joined need no test.  Sets
+    travel here as 31-bit hashes; the few links found are confirmed on the full sets
+    afterwards."""
     threshold, width = config.threshold, config.coordinates
 
     def run(table: pa.Table) -> pa.Table:
         token = table.column("token")[0].as_py()
         side = table.column("side").to_numpy()
         reps, comps = table.column("rep").to_numpy(), table.column("component").to_numpy()
-        sig = table.column("signature").combine_chunks().flatten().to_numpy().reshape(-1, width)
-        in_prefix = np.array([np.isin(row, np.array(p, np.int64)) for row, p in zip(sig, table.column("prefix").to_pylist(), strict=True)])
+        sig = table.column("signature").combine_chunks().flatten().to_numpy().view(np.uint64).reshape(-1, width)
+        prefix = table.column("prefix").combine_chunks()
+        tag = mix(np.arange(len(reps), dtype=np.uint64))
+        own_tags = np.repeat(tag, prefix.value_lengths().to_numpy())
+        in_prefix = np.isin(sig ^ tag[:, None], prefix.flatten().to_numpy().view(np.uint64) ^ own_tags)
+        is_token = sig == np.int64(token).view(np.uint64)
         held = table.column("shingles").combine_chunks()
         names, own, counts = np.unique(comps, return_inverse=True, return_counts=True)
         most = own == np.argmax(counts)
@@ -175,15 +183,18 @@ def _block_links(config: NearConfig):
             return x
 
         def matched(a: np.ndarray, b: np.ndarray) -> list[tuple[int, int, int]]:
-            agree = np.zeros((len(a), len(b)), np.int16)
-            first = np.full((len(a), len(b)), -1, np.int16)
-            for c in range(width):
-                same = sig[a, c][:, None] == sig[b, c][None, :]
-                agree += same
-                first[same & (first < 0) & (in_prefix[a, c][:, None] & in_prefix[b, c][None, :])] = c
-            here = sig[a[:, None], first] == token
-            i, j = np.nonzero((agree >= threshold) & (first >= 0) & here & (comps[a][:, None] != comps[b][None, :]))
-            return list(zip(-agree[i, j], a[i], b[j], strict=True))
+            out = []
+            step = max(1, (8 << 20) // max(1, len(b) * width))
+            for lo in range(0, len(a), step):
+                own = a[lo : lo + step]
+                same = sig[own][:, None, :] == sig[b][None, :, :]
+                i, j = np.nonzero((same.sum(axis=2) >= threshold) & (comps[own][:, None] != comps[b][None, :]))
+                # The first common prefix value must be this list's.
+                common = same[i, j] & in_prefix[own[i]] & in_prefix[b[j]]
+                mine = is_token[own[i], common.argmax(axis=1)] & common.any(axis=1)
+                i, j = i[mine], j[mine]
+                out += zip(-same[i, j].sum(axis=1), own[i], b[j], strict=True)
+            return out
 
         # Members of the largest component need no comparison with each other.
         a = np.flatnonzero(side == 0)
@@ -195,8 +206,8 @@ def _block_links(config: NearConfig):
                 continue
             for k in (i, j):
                 if k not in sets:
-                    sets[k] = held[k].values.to_numpy()
-            m, n = len(sets[i]), len(sets[j])
+                    sets[k] = np.unique(held[k].values.to_numpy())
+            m, n = len(held[i]), len(held[j])
             if config.den * min(m, n) < config.num * max(m, n):
                 continue
             both = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
@@ -239,13 +250,17 @@ def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col:
     prefixes = work.save(ranked.select("rep", F.transform(F.slice("all", F.lit(1), room), lambda x: x["token"]).alias("prefix"), central.alias("central")), "prefixes")
     work.drop("often")
     lists = work.save(prefixes.select("rep", F.explode("prefix").alias("token")), "lists")
-    texts = own.join(prefixes.select("rep"), F.col("doc_id") == F.col("rep")).select("rep", "text")
+    wanted = prefixes.select("rep")
+    wanted = F.broadcast(wanted) if prefixes.count() <= MOST_BROADCAST else wanted
+    texts = own.join(wanted, F.col("doc_id") == F.col("rep")).select("rep", "text")
     sets = work.save(texts.mapInArrow(_set_maker(config), "rep long, shingles array<long>"), "sets")
     labels = work.save(prefixes.select("rep", F.col("rep").alias("component"), "central"), "labels0")
     for r in range(config.rounds):
         lists, pairs = _hub_pairs(lists, labels, r, work)
         labels = _joined(_confirmed(pairs, sets, config), labels, work, r + 1)
-    labels = _joined(_open_links(lists, labels, prefixes, rep_sig, sets, work, config), labels, work, config.rounds + 1)
+        work.drop(f"met{r - 1}", f"edges{r}")
+    links = work.save(_open_links(lists, labels, prefixes, rep_sig, sets, work, config), "links")
+    labels = _joined(_confirmed(links, sets, config), labels, work, config.rounds + 1)
     group = classes.drop("signature").join(labels.withColumnRenamed("component", "found"), "rep", "left").select(*marks, F.coalesce("found", "rep").alias("component"))
     out = sketches.select("doc_id", *marks).join(group, marks, "left")
     component = F.coalesce("component", "doc_id")
@@ -269,7 +284,7 @@ def _open_links(lists: DataFrame, labels: DataFrame, prefixes: DataFrame, rep_si
     still = members.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).where("lo <> hi")
     still = still.select("token", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
     rows = work.save(members.join(still, "token").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")), "open")
-    wanted = prefixes.select("rep", "prefix").join(rows.select("rep").distinct(), "rep").join(rep_sig, "rep").join(sets, "rep")
+    wanted = prefixes.select("rep", "prefix").join(rows.select("rep").distinct(), "rep").join(rep_sig, "rep").join(sets.select("rep", F.transform("shingles", lambda x: F.pmod(x, F.lit(2147483647)).cast("int")).alias("shingles")), "rep")
     # Each member meets every block of its list once; (a, b) with a <= b names the meeting.
     met = rows.select("token", "rep", "component", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     met = met.select("token", "rep", "component", F.least("block", "other").alias("block_a"), F.greatest("block", "other").alias("block_b"), (F.col("block") > F.col("other")).cast("int").alias("side"))

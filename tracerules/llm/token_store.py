@@ -3,8 +3,9 @@
 Format: a table of blocks.  A block holds consecutive documents in ascending id
 order: their frames (each document's little-endian uint32 ids, compressed alone
 with one shared zstandard dictionary) joined in ``payload``, and beside it the
-offset index: ``doc_ids``, ``starts`` (ids of all documents before it in the whole
-store), ``counts`` and ``frames`` (byte offsets, one more than documents).  Every
+offset index: ``doc_ids``, ``inner`` (ids before the block in its shard), ``counts``
+and ``frames`` (byte offsets, one more than documents).  Shards are consecutive
+too; what all shards before one hold is the sum of one number each.  Every
 block names the hash of its dictionary; the dictionary lies in a one-row table of
 its own.  A short document is read by decompressing its own frame alone.
 
@@ -27,21 +28,23 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tracerules.llm.linear import bounded_sample
 from tracerules.llm.tokens import crc, default_tokenizer_path, encoded
 
 #: Payload bytes after which a block ends.
-BLOCK_BYTES = 4 << 20
+BLOCK_BYTES = 1 << 20
 #: Documents whose ids train the shared dictionary, ids taken of each, and the dictionary's size.
 TRAIN_DOCS, TRAIN_IDS, DICTIONARY_BYTES = 400, 2048, 64 << 10
 LEVEL = 1
 
-BLOCK_SCHEMA = "first_id long, shard int, place int, dictionary_hash string, doc_ids array<long>, counts array<long>, frames array<long>, payload binary"
+BLOCK_SCHEMA = "first_id long, shard int, inner long, dictionary_hash string, doc_ids array<long>, counts array<long>, frames array<long>, payload binary"
 
 
 def train_dictionary(docs: DataFrame, tokenizer: str, id_col: str, text_col: str) -> bytes:
     """Dictionary trained on a bounded sample of documents, chosen by hashed id; empty where there is too little to learn."""
-    rows = docs.select(F.col(id_col).alias("i"), F.coalesce(F.col(text_col), F.lit("")).alias("t")).where("length(t) > 0")
-    sample = rows.orderBy(F.xxhash64("i"), "i").limit(TRAIN_DOCS).select(F.substring("t", 1, 8 * TRAIN_IDS).alias("t")).toPandas()
+    ids = bounded_sample(docs.where(F.length(text_col) > 0).select(F.col(id_col).alias("i")), "i", TRAIN_DOCS)
+    rows = docs.join(F.broadcast(ids.dropDuplicates()), F.col(id_col) == F.col("i")).select("i", F.substring(text_col, 1, 8 * TRAIN_IDS).alias("t"))
+    sample = rows.toPandas().sort_values(["i", "t"]).head(TRAIN_DOCS)
     parts = [ids[:TRAIN_IDS].tobytes() for _, ids in encoded(pa.array(sample["t"].tolist(), pa.string()), tokenizer)]
     try:
         return zstandard.train_dictionary(DICTIONARY_BYTES, parts, level=LEVEL).as_bytes()
@@ -56,16 +59,16 @@ def dictionary_hash(dictionary: bytes) -> str:
 def _writer(tokenizer: str, dictionary: bytes):
     name = dictionary_hash(dictionary)
 
-    def block(shard: int, place: int, ids: list, counts: list[int], frames: list[bytes]) -> pa.RecordBatch:
+    def block(shard: int, inner: int, ids: list, counts: list[int], frames: list[bytes]) -> pa.RecordBatch:
         offsets = np.concatenate([[0], np.cumsum([len(f) for f in frames])]).tolist()
         first = next((x for x in ids if x is not None), None)
-        row = [[first], [shard], [place], [name], [ids], [counts], [offsets], [b"".join(frames)]]
-        kinds = [pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary()]
-        return pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(row, kinds, strict=True)], ["first_id", "shard", "place", "dictionary_hash", "doc_ids", "counts", "frames", "payload"])
+        row = [[first], [shard], [inner], [name], [ids], [counts], [offsets], [b"".join(frames)]]
+        kinds = [pa.int64(), pa.int32(), pa.int64(), pa.string(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary()]
+        return pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(row, kinds, strict=True)], ["first_id", "shard", "inner", "dictionary_hash", "doc_ids", "counts", "frames", "payload"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         packer = zstandard.ZstdCompressor(level=LEVEL, dict_data=zstandard.ZstdCompressionDict(dictionary) if dictionary else None)
-        ids, counts, frames, size, place, shard = [], [], [], 0, 0, 0
+        ids, counts, frames, size, inner, shard = [], [], [], 0, 0, 0
         for batch in batches:
             names = batch.column("doc_id").to_pylist()
             shard = batch.column("shard")[0].as_py() if batch.num_rows else shard
@@ -75,10 +78,11 @@ def _writer(tokenizer: str, dictionary: bytes):
                 frames.append(packer.compress(own.tobytes()))
                 size += len(frames[-1])
                 if size >= BLOCK_BYTES:
-                    yield block(shard, place, ids, counts, frames)
-                    ids, counts, frames, size, place = [], [], [], 0, place + 1
+                    yield block(shard, inner, ids, counts, frames)
+                    inner += sum(counts)
+                    ids, counts, frames, size = [], [], [], 0
         if ids:
-            yield block(shard, place, ids, counts, frames)
+            yield block(shard, inner, ids, counts, frames)
 
     return run
 
@@ -99,22 +103,17 @@ class TokenStore:
         return self
 
     def blocks(self) -> DataFrame:
-        """All blocks with ``start``: ids of all documents in blocks before it.
-
-        Sums run over shards (a row each), then over the blocks of a shard, so no task orders all blocks."""
+        """All blocks with ``start``: ids of all documents before the block; payloads are not moved."""
         blocks = self.spark.read.schema(BLOCK_SCHEMA).parquet(f"{self.location}/blocks")
-        own = blocks.select("shard", "place", F.aggregate("counts", F.lit(0).cast("long"), lambda s, x: s + x).alias("n"))
-        totals = sorted((r["shard"], r["n"]) for r in own.groupBy("shard").agg(F.sum("n").alias("n")).collect())
+        n = F.aggregate("counts", F.lit(0).cast("long"), lambda s, x: s + x)
+        totals = sorted((r["shard"], r["n"]) for r in blocks.groupBy("shard").agg(F.max(F.col("inner") + n).alias("n")).collect())
         before, at = [], 0
-        for shard, n in totals:
+        for shard, size in totals:
             before.append((shard, at))
-            at += n
+            at += size
+        # A row for each partition of the writing job, whatever it held.
         shards = self.spark.createDataFrame(before, "shard int, before long")
-        from pyspark.sql import Window
-
-        run = Window.partitionBy("shard").orderBy("place").rowsBetween(Window.unboundedPreceding, -1)
-        starts = own.withColumn("inner", F.coalesce(F.sum("n").over(run), F.lit(0))).join(F.broadcast(shards), "shard").select("shard", "place", (F.col("before") + F.col("inner")).alias("start"))
-        return blocks.join(starts, ["shard", "place"])
+        return blocks.join(F.broadcast(shards), "shard").withColumn("start", F.col("before") + F.col("inner"))
 
     def dictionary(self) -> tuple[str, bytes]:
         row = self.spark.read.parquet(f"{self.location}/dictionary").first()
