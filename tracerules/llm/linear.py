@@ -49,22 +49,26 @@ def descended(loss_grad, w: np.ndarray, steps: int) -> np.ndarray:
     return best
 
 
+def class_weights(y: np.ndarray) -> np.ndarray:
+    """Weights that give both classes half of the loss."""
+    return np.where(y > 0, 0.5 / max(1, int((y > 0).sum())), 0.5 / max(1, int((y <= 0).sum())))
+
+
 def logistic(x: np.ndarray, y: np.ndarray, l2: float = 1e-4, steps: int = 120) -> np.ndarray:
-    """Weights, bias last, for the mean logistic loss with a ridge on all but the bias."""
-    sign = np.where(y > 0, 1.0, -1.0)
+    """Weights, bias last, for a logistic loss that weighs both classes alike, with a ridge on all but the bias."""
+    sign, weight = np.where(y > 0, 1.0, -1.0), class_weights(y)
 
     def f(w: np.ndarray) -> tuple[float, np.ndarray]:
         m = sign * (times(x, w[:-1]) + w[-1])
-        r = -sign * sigmoid(-m) / max(1, len(y))
-        return float(np.logaddexp(0, -m).mean()) + 0.5 * l2 * float(w[:-1] @ w[:-1]), np.append(times(x.T, r) + l2 * w[:-1], r.sum())
+        r = -sign * weight * sigmoid(-m)
+        return float(weight @ np.logaddexp(0, -m)) + 0.5 * l2 * float(w[:-1] @ w[:-1]), np.append(times(x.T, r) + l2 * w[:-1], r.sum())
 
     return descended(f, np.zeros(x.shape[1] + 1), steps) if len(y) else np.zeros(x.shape[1] + 1)
 
 
 def linear_svm(x: np.ndarray, y: np.ndarray, l2: float = 1e-4, steps: int = 120) -> np.ndarray:
     """Weights, bias last, for a squared hinge loss that weighs both classes alike."""
-    sign = np.where(y > 0, 1.0, -1.0)
-    weight = np.where(y > 0, 0.5 / max(1, int((y > 0).sum())), 0.5 / max(1, int((y <= 0).sum())))
+    sign, weight = np.where(y > 0, 1.0, -1.0), class_weights(y)
 
     def f(w: np.ndarray) -> tuple[float, np.ndarray]:
         slack = np.maximum(0.0, 1.0 - sign * (times(x, w[:-1]) + w[-1]))

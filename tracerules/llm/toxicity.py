@@ -37,10 +37,13 @@ LETTERS[65:91] = LETTERS[97:123] = LETTERS[128:] = True
 class ChainConfig:
     #: Label columns in the order of the chain.
     categories: tuple[str, ...] = ("low_quality", "toxic")
-    sample: int = 6000
-    vocabulary: int = 2048
+    sample: int = 12000
+    vocabulary: int = 1024
+    #: Standard errors by which a word's share must differ to be in the vocabulary.
+    z: float = 6.0
     folds: int = 4
     l2: float = 3e-5
+    steps: int = 200
     seed: int = 5
 
 
@@ -60,11 +63,19 @@ class ChainModel:
         return out
 
 
+#: Leading bytes of words that count as features beside the words, for inflected and compound forms.
+PREFIXES = (4, 5, 6)
+
+
 def document_words(chunk: Chunk) -> tuple[np.ndarray, np.ndarray]:
-    """Hash of every word (A-Z lower-cased) and where each document's words begin."""
+    """Features of every word (A-Z lower-cased), word by word, and where each document's words begin.
+
+    A word has ``1 + len(PREFIXES)`` features: its own hash and those of its leading bytes."""
     data = LOWER[chunk.data]
     starts, ends, cut = spans(Chunk(chunk.first, data, chunk.offsets), LETTERS)
-    return word_hashes(data, starts, ends), cut
+    found = [word_hashes(data, starts, ends)]
+    found += [mix(word_hashes(data, starts, np.minimum(ends, starts + n)) + np.uint64(n)) for n in PREFIXES]
+    return np.stack(found, axis=1), cut
 
 
 def _distinct_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -92,6 +103,11 @@ def fit(docs: DataFrame, labels: DataFrame, config: ChainConfig = ChainConfig(),
     lists = lists.combine_chunks() if isinstance(lists, pa.ChunkedArray) else lists
     words = lists.flatten().to_numpy(zero_copy_only=False).view(np.uint64)
     doc = np.repeat(np.arange(len(y)), lists.value_lengths().to_numpy(zero_copy_only=False))
+    return fit_rows(words, doc, y, config)
+
+
+def fit_rows(words: np.ndarray, doc: np.ndarray, y: np.ndarray, config: ChainConfig) -> ChainModel:
+    """Chain from distinct (word hash, row) pairs and one row of labels each."""
     # The order of rows depends on the run; the sums below should not.
     mark = np.zeros(len(y), np.uint64)
     np.add.at(mark, doc, mix(words))
@@ -99,7 +115,7 @@ def fit(docs: DataFrame, labels: DataFrame, config: ChainConfig = ChainConfig(),
     place = np.empty(len(y), np.int64)
     place[order] = np.arange(len(y))
     y, doc, mark = y[order], place[doc], mark[order]
-    vocabulary = _vocabulary(words, doc, y, config.vocabulary)
+    vocabulary = _vocabulary(words, doc, y, config)
     at = np.searchsorted(vocabulary, words)
     hit = (at < len(vocabulary)) & (vocabulary[np.minimum(at, len(vocabulary) - 1)] == words)
     x = np.zeros((len(y), len(vocabulary)), np.float32)
@@ -122,19 +138,19 @@ def _weights(x: np.ndarray, y: np.ndarray, config: ChainConfig) -> np.ndarray:
     share = y.mean() if len(y) else 0.0
     if share in (0.0, 1.0):
         return np.append(np.zeros(x.shape[1]), 35.0 if share else -35.0)
-    return logistic(x, y, config.l2)
+    return logistic(x, y, config.l2, config.steps)
 
 
-def _vocabulary(words: np.ndarray, doc: np.ndarray, y: np.ndarray, most: int) -> np.ndarray:
-    """Words whose share of rows differs most, in standard errors, for any category; sorted hashes."""
+def _vocabulary(words: np.ndarray, doc: np.ndarray, y: np.ndarray, config: ChainConfig) -> np.ndarray:
+    """Features that a category's rows have more often, by at least ``z`` standard errors, than all rows; most different first, as sorted hashes."""
     names, back, total = np.unique(words, return_inverse=True, return_counts=True)
     z = np.zeros(len(names))
     for k in range(y.shape[1]):
         share = y[:, k].mean()
         with_k = np.bincount(back, y[doc, k], len(names))
-        z = np.maximum(z, np.abs(with_k - total * share) / np.sqrt(total * share * (1 - share) + 1.0))
-    often = np.flatnonzero(total >= 3)
-    best = often[np.lexsort((names[often], -z[often]))][:most]
+        z = np.maximum(z, (with_k - total * share) / np.sqrt(total * share * (1 - share) + 1e-9))
+    often = np.flatnonzero((total >= 3) & (z >= config.z))
+    best = often[np.lexsort((names[often], -z[often]))][: config.vocabulary]
     return np.sort(names[best])
 
 
@@ -147,8 +163,8 @@ def _scorer(model: ChainModel):
                 words, cut = document_words(chunk)
                 if len(v):
                     at = np.minimum(np.searchsorted(v, words), len(v) - 1)
-                    hit = np.flatnonzero(v[at] == words)
-                    pair = np.unique((np.searchsorted(cut, hit, side="right") - 1) * len(v) + at[hit])
+                    word, which = np.nonzero(v[at] == words)
+                    pair = np.unique((np.searchsorted(cut, word, side="right") - 1) * len(v) + at[word, which])
                 else:
                     pair = np.zeros(0, np.int64)
                 p = model.probabilities(pair // max(1, len(v)), pair % max(1, len(v)), chunk.size)
