@@ -27,7 +27,7 @@ def common_values(df: DataFrame, col: str, min_share: float) -> DataFrame:
 def category_item(f: Category, common: list[str] | None = None) -> Column:
     x = F.col(f.name).cast("string")
     if f.families:
-        x = family(x, f.families)
+        x = family(x, dict(f.families))
     if common is not None:
         x = F.when(x.isNull() | x.isin(common), x).otherwise(F.lit(f.other))
     if f.missing is not None:

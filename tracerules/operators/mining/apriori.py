@@ -11,25 +11,46 @@ from tracerules.operators.mining.vertical import as_frame, joined
 PASS = 2000
 
 
-def _count(tx: DataFrame, candidates: list[tuple[int, ...]], least: int) -> list[tuple[tuple[int, ...], int]]:
+def _words(c: tuple[int, ...], width: int) -> list[int]:
+    """An itemset as 63-bit words."""
+    return [sum(1 << (i - 63 * w) for i in c if 63 * w <= i < 63 * (w + 1)) for w in range(width)]
+
+
+def _masked(tx: DataFrame, width: int) -> DataFrame:
+    one = F.lit(1).cast("long")
+    word = lambda w: F.aggregate(F.filter("items", lambda x: (x >= 63 * w) & (x < 63 * (w + 1))), F.lit(0).cast("long"), lambda m, x: m.bitwiseOR(F.call_function("shiftleft", one, x - 63 * w)))
+    return tx.select(*[word(w).alias(f"m{w}") for w in range(width)])
+
+
+def _count(tx: DataFrame, width: int, candidates: list[tuple[int, ...]], least: int) -> list[tuple[tuple[int, ...], int]]:
+    """Every candidate is tested against every transaction: this is what the tree and the bitmaps save."""
     out = []
     for lo in range(0, len(candidates), PASS):
         own = candidates[lo : lo + PASS]
-        names = F.split(F.lit(";".join(",".join(map(str, c)) for c in own)), ";")
-        sets = F.transform(names, lambda s: F.split(s, ",").cast("array<int>"))
-        held = tx.crossJoin(F.broadcast(tx.sparkSession.range(1).select(sets.alias("candidates"))))
-        hit = held.select(F.explode(F.filter("candidates", lambda c: F.forall(c, lambda x: F.array_contains("items", x)))).alias("itemset"))
-        out += [(tuple(r["itemset"]), r["cnt"]) for r in hit.groupBy("itemset").agg(F.count(F.lit(1)).alias("cnt")).where(F.col("cnt") >= least).collect()]
+        words = [F.split(F.lit(",".join(str(_words(c, width)[w]) for c in own)), ",").cast("array<long>") for w in range(width)]
+        rows = F.arrays_zip(F.sequence(F.lit(0), F.lit(len(own) - 1)).alias("i"), *[x.alias(f"w{w}") for w, x in enumerate(words)])
+
+        def held(c):
+            test = F.lit(True)
+            for w in range(width):
+                test = test & (F.col(f"m{w}").bitwiseAND(c[f"w{w}"]) == c[f"w{w}"])
+            return test
+
+        hit = tx.select(F.explode(F.transform(F.filter(rows, held), lambda c: c["i"])).alias("i"))
+        out += [(own[r["i"]], r["cnt"]) for r in hit.groupBy("i").agg(F.count(F.lit(1)).alias("cnt")).where(F.col("cnt") >= least).collect()]
     return out
 
 
 def mine(tx: DataFrame, n_items: int, n: int, least: int, max_len: int) -> DataFrame:
+    width = max(1, -(-n_items // 63))
+    masked = _masked(tx, width).persist()
     single = tx.select(F.explode("items").alias("i")).groupBy("i").agg(F.count(F.lit(1)).alias("cnt")).where(F.col("cnt") >= least)
     found = level = [((r["i"],), r["cnt"]) for r in single.collect()]
     for _ in range(1, max_len):
         candidates = joined([s for s, _ in level])
-        level = _count(tx, candidates, least) if candidates else []
+        level = _count(masked, width, candidates, least) if candidates else []
         if not level:
             break
         found = found + level
+    masked.unpersist()
     return as_frame(tx, found)

@@ -37,7 +37,7 @@ def status_shares(df: DataFrame, status: str) -> DataFrame:
 
 def overview(df: DataFrame, name: str, start: Column, end: Column, user: str, device: Column | None = None) -> DataFrame:
     """Period in days, jobs, users and devices."""
-    devices = F.count_distinct(device) if device is not None else F.lit(None).cast("long")
+    devices = F.count_distinct(device) if device is not None else F.lit(0).cast("long")
     return df.agg(F.lit(name).alias("trace"), F.count(F.lit(1)).alias("jobs"), F.count_distinct(user).alias("users"), devices.alias("devices"), (F.max(end) - F.min(start)).alias("days"))
 
 

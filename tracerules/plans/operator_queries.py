@@ -35,7 +35,7 @@ def resampled(s, d):
 register("series_resample_evt", resampled, "SELECT user_id, min(m) AS value_min, max(m) AS value_max, count(*) AS n_windows FROM (SELECT user_id, epoch_us(ts) // 86400000000 AS day, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS DOUBLE) / count(*) AS m FROM events GROUP BY ALL) GROUP BY user_id")
 register("jobs_without_series", lambda s, d: table(s, d, "orders").join(table(s, d, "lineitem").select(F.col("l_orderkey").alias("o_orderkey")), "o_orderkey", "left_anti").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
 register("jobs_with_error", lambda s, d: table(s, d, "events").select("user_id").distinct().join(table(s, d, "events").where("event_type = 'error'").select("user_id"), "user_id", "left_semi"), "SELECT DISTINCT user_id FROM events WHERE event_type = 'error'")
-register("merge_full_outer", lambda s, d: table(s, d, "documents").select("doc_id", "lang").join(table(s, d, "labels").select("doc_id", "quality"), "doc_id", "full"), "SELECT coalesce(a.doc_id, b.doc_id) AS doc_id, lang, quality FROM (SELECT doc_id, lang FROM documents) a FULL JOIN (SELECT doc_id, quality FROM labels) b ON a.doc_id = b.doc_id")
+register("merge_full_outer", lambda s, d: table(s, d, "documents").select("doc_id", "lang").join(table(s, d, "labels").select("doc_id", "quality"), "doc_id", "full").select("doc_id", "lang", F.coalesce("quality", F.lit(-1)).alias("quality")), "SELECT coalesce(a.doc_id, b.doc_id) AS doc_id, lang, coalesce(quality, -1) AS quality FROM (SELECT doc_id, lang FROM documents) a FULL JOIN (SELECT doc_id, quality FROM labels) b ON a.doc_id = b.doc_id")
 register("merge_levels_dims", lambda s, d: table(s, d, "orders").join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).join(table(s, d, "nation"), F.col("c_nationkey") == F.col("n_nationkey")).join(table(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey")).groupBy("r_name", "o_orderstatus").agg(F.count(F.lit(1)).alias("n")), "SELECT r_name, o_orderstatus, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ALL")
 
 
@@ -46,16 +46,16 @@ def intervals(s, d):
     return interval_join(e, jobs, "user_id", "at", "start", "end", DAY_US).select("event_id", "day")
 
 
-register("interval_join_samples", intervals, "WITH e AS (SELECT event_id, user_id, epoch_us(ts) AS at FROM events), j AS (SELECT DISTINCT user_id, at // 86400000000 AS day FROM e) SELECT event_id, day FROM e JOIN j ON e.user_id = j.user_id AND at BETWEEN day * 86400000000 + 21600000000 AND day * 86400000000 + 64800000000")
+register("interval_join_samples", intervals, "WITH e AS (SELECT event_id, user_id, epoch_us(ts) AS us FROM events), j AS (SELECT DISTINCT user_id, us // 86400000000 AS day FROM e) SELECT event_id, day FROM e JOIN j ON e.user_id = j.user_id AND us BETWEEN day * 86400000000 + 21600000000 AND day * 86400000000 + 64800000000")
 
 
 def asof(s, d):
     e = table(s, d, "events").select("event_id", "user_id", "event_type", micros("ts").alias("at"))
-    return asof_join(e.where("event_type = 'error'").select("event_id", "user_id", "at"), e.where("event_type = 'purchase'").select("user_id", F.col("at").alias("bought")), "user_id", "at", "bought", "bought", "last_bought").select("event_id", "last_bought")
+    return asof_join(e.where("event_type = 'error'").select("event_id", "user_id", "at"), e.where("event_type = 'purchase'").select("user_id", F.col("at").alias("bought")), "user_id", "at", "bought", "bought", "last_bought").select("event_id", F.coalesce("last_bought", F.lit(-1)).alias("last_bought"))
 
 
-register("asof_last_event", asof, "SELECT a.event_id, (SELECT max(epoch_us(b.ts)) FROM events b WHERE b.user_id = a.user_id AND b.event_type = 'purchase' AND b.ts <= a.ts) AS last_bought FROM events a WHERE a.event_type = 'error'")
-register("session_jobs_evt", lambda s, d: sessions(table(s, d, "events").select("user_id", micros("ts").alias("at")), "user_id", "at", 21_600_000_000).groupBy("user_id", "session").agg(F.count(F.lit(1)).alias("n"), F.min("at").alias("start")).select("user_id", "n", "start"), "SELECT user_id, count(*) AS n, min(at) AS start FROM (SELECT user_id, at, sum(new) OVER (PARTITION BY user_id ORDER BY at RANGE UNBOUNDED PRECEDING) AS session FROM (SELECT user_id, epoch_us(ts) AS at, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) > 21600000000 THEN 1 ELSE 0 END AS new FROM events)) GROUP BY user_id, session")
+register("asof_last_event", asof, "SELECT a.event_id, coalesce((SELECT max(epoch_us(b.ts)) FROM events b WHERE b.user_id = a.user_id AND b.event_type = 'purchase' AND b.ts <= a.ts), -1) AS last_bought FROM events a WHERE a.event_type = 'error'")
+register("session_jobs_evt", lambda s, d: sessions(table(s, d, "events").select("user_id", micros("ts").alias("at")), "user_id", "at", 21_600_000_000).groupBy("user_id", "session").agg(F.count(F.lit(1)).alias("n"), F.min("at").alias("start")).select("user_id", "n", "start"), "SELECT user_id, count(*) AS n, min(us) AS start FROM (SELECT user_id, us, sum(new) OVER (PARTITION BY user_id ORDER BY us RANGE UNBOUNDED PRECEDING) AS session FROM (SELECT user_id, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) > 21600000000 THEN 1 ELSE 0 END AS new FROM events)) GROUP BY user_id, session")
 
 
 def brute_pairs(s, d):
@@ -71,7 +71,7 @@ register("nested_pairs_bruteforce", brute_pairs, sql(EVT, "SELECT short_id, long
 _status = lambda s, d: mined(s, d, EVT).jobs.select("status", "band", "dur")
 _evt = lambda text: sql(EVT, text)
 register("cube_status_activity", lambda s, d: _status(s, d).cube("status", "band").agg(F.count(F.lit(1)).alias("n")), _evt("SELECT status, band, count(*) AS n FROM jobs GROUP BY CUBE (status, band)"))
-register("rollup_date_status", lambda s, d: table(s, d, "orders").select(F.year("o_orderdate").alias("y"), "o_orderstatus").rollup("y", "o_orderstatus").agg(F.count(F.lit(1)).alias("n")), "SELECT CAST(year(o_orderdate) AS INTEGER) AS y, o_orderstatus, count(*) AS n FROM orders GROUP BY ROLLUP (1, 2)")
+register("rollup_date_status", lambda s, d: table(s, d, "orders").select(F.year("o_orderdate").alias("y"), "o_orderstatus").rollup("y", "o_orderstatus").agg(F.count(F.lit(1)).alias("n")).withColumn("y", F.coalesce("y", F.lit(-1))), "SELECT coalesce(y, -1) AS y, o_orderstatus, n FROM (SELECT CAST(year(o_orderdate) AS INTEGER) AS y, o_orderstatus, count(*) AS n FROM orders GROUP BY ROLLUP (1, 2))")
 
 
 def grouping_sets(s, d):
@@ -133,7 +133,8 @@ def split_table(s, d):
 register("udtf_split_rules", split_table, sql(DOCL, "SELECT array_to_string(antecedent, '|') AS antecedent, array_to_string(consequent, '|') AS consequent FROM (SELECT list_filter(itemset, lambda v, i: ((m >> (i - 1)) & 1) = 1) AS antecedent, list_filter(itemset, lambda v, i: ((m >> (i - 1)) & 1) = 0) AS consequent FROM (SELECT itemset, unnest(range(1, 7)) AS m FROM itemsets WHERE k = 3))"))
 
 # Streams, run to their end; append mode leaves out what the watermark hasn't closed, so the complete forms are held against SQL.
-_folder = lambda d: f"{d}/events.parquet"
+# A pattern, so that a table may be one file or a folder of files.
+_folder = lambda d: f"{d}/events.parque[t]"
 register("stream_tumbling_share", lambda s, d: streams.run_to_table(s, _folder(d), streams.tumbling_share, "update", "tumbling", ["start_s"]), "SELECT (epoch_us(ts) // 604800000000) * 604800 AS start_s, count(*) AS n, CAST(count(*) FILTER (WHERE event_type IN ('click', 'view')) AS BIGINT) AS active FROM events GROUP BY 1")
 register("stream_sliding_share", lambda s, d: streams.run_to_table(s, _folder(d), streams.sliding_share, "update", "sliding", ["start_s"]), "SELECT start_s, count(*) AS n, CAST(count(*) FILTER (WHERE event_type IN ('click', 'view')) AS BIGINT) AS active FROM (SELECT event_type, (epoch_us(ts) // 604800000000 - k) * 604800 AS start_s FROM events, (SELECT unnest([0, 1]) AS k)) GROUP BY 1")
 register("stream_item_counts", lambda s, d: streams.run_to_table(s, _folder(d), streams.item_counts, "update", "items", ["item"]), "SELECT 'event = ' || event_type AS item, count(*) AS n FROM events GROUP BY 1")

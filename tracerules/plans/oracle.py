@@ -40,9 +40,9 @@ def _item(f) -> str:
         spike = f"WHEN {_spike(f)} THEN {_s(f'{f.name} = {f.zero}')} " if f.zero is not None else ""
         return f"CASE WHEN {_q(f.name)} IS NULL THEN NULL {spike}ELSE {_s(f'{f.name} = Bin')} || CAST({number} AS VARCHAR) END"
     if isinstance(f, Category):
-        x = f"CAST({_q(f.name)} AS VARCHAR)"
+        x = f"CAST(jobs.{_q(f.name)} AS VARCHAR)"
         if f.families:
-            x = f"CASE {' '.join(f'WHEN {x} = {_s(k)} THEN {_s(v)}' for k, v in sorted(f.families.items()))} ELSE {x} END"
+            x = f"CASE {' '.join(f'WHEN {x} = {_s(k)} THEN {_s(v)}' for k, v in f.families)} ELSE {x} END"
         if f.min_share:
             x = f"CASE WHEN {x} IS NULL OR (SELECT count(*) FROM jobs j WHERE CAST(j.{_q(f.name)} AS VARCHAR) = {x}) >= {f.min_share!r} * (SELECT count({_q(f.name)}) FROM jobs) THEN {x} ELSE {_s(f.other)} END"
         if f.missing is not None:

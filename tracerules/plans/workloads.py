@@ -96,7 +96,7 @@ def w16(s, d):
     return one.unionByName(report.overview(events, "evt", F.col("day"), F.col("day"), "user_id", F.col("event_type")))
 
 
-register("w16_overview", w16, """SELECT 'ord' AS trace, count(*) AS jobs, count(DISTINCT o_custkey) AS users, CAST(NULL AS BIGINT) AS devices, max(epoch_us(o_orderdate) // 86400000000) - min(epoch_us(o_orderdate) // 86400000000) AS days FROM orders
+register("w16_overview", w16, """SELECT 'ord' AS trace, count(*) AS jobs, count(DISTINCT o_custkey) AS users, CAST(0 AS BIGINT) AS devices, max(epoch_us(o_orderdate) // 86400000000) - min(epoch_us(o_orderdate) // 86400000000) AS days FROM orders
 UNION ALL SELECT 'evt', count(*), count(DISTINCT user_id), count(DISTINCT event_type), max(epoch_us(ts) // 86400000000) - min(epoch_us(ts) // 86400000000) FROM events""")
 
 
@@ -190,6 +190,7 @@ def spike_mode(s, d):
 
 register("spike_mode_items", spike_mode, """WITH r AS (SELECT CASE WHEN l_linenumber <= 4 THEN 4 ELSE CAST(l_quantity AS BIGINT) END AS request FROM lineitem), m AS (SELECT quantile_cont(request, 0.5) AS m FROM r)
 SELECT CASE WHEN request = m AND (SELECT count(*) FROM r, m WHERE request = m) >= 0.4 * (SELECT count(*) FROM r) THEN 'request = Std' ELSE 'other' END AS item, count(*) AS n FROM r, m GROUP BY 1""")
+register("bins_freq_ord", lambda s, d: mined(s, d, ORD).enc.dictionary.where("item like '% = Bin%'").select("item", "n"), sql(ORD, "SELECT item, n FROM dict WHERE item LIKE '% = Bin%'"))
 register("spike_zero_items", lambda s, d: mined(s, d, EVT).enc.dictionary.where("item like '% = 0%'").select("item", "n"), sql(EVT, "SELECT item, n FROM dict WHERE item LIKE '% = 0%'"))
 FAMILY = DOC.but(features=(Category("lang", families={"en": "germanic", "de": "germanic", "fr": "romance", "es": "romance"}), *DOC.features[1:]))
 register("family_map_lang", lambda s, d: mined(s, d, FAMILY).enc.dictionary.where("feature = 'lang'").select("item", "n"), sql(FAMILY, "SELECT item, n FROM dict WHERE feature = 'lang'"))
@@ -223,6 +224,7 @@ register("rules_all_evt", lambda s, d: mined(s, d, EVT).rules(None).select("rule
 for _m in ("support", "confidence", "lift"):
     register(f"rule_{_m}", lambda s, d, m=_m: mined(s, d, EVT).rules("status = Failed").select("rule_id", m), sql(EVT, f"SELECT x || ' => ' || y AS rule_id, {_m} FROM rules", "status = Failed"))
 register("implied_marginals", lambda s, d: rules.implied_marginals(mined(s, d, EVT).rules("status = Failed")).select("rule_id", F.round("support_x", 7).alias("support_x"), F.round("support_y", 7).alias("support_y")), sql(EVT, "SELECT x || ' => ' || y AS rule_id, round(CAST(n_x AS DOUBLE) / n, 7) AS support_x, round(CAST(n_y AS DOUBLE) / n, 7) AS support_y FROM rules", "status = Failed"))
+register("keyword_lift_evt", lambda s, d: rules.keyword_lift(mined(s, d, EVT).rules("status = Failed"), "status = Failed", mined(s, d, EVT).enc.dictionary.where("item = 'status = Failed'").first()["n"]).where("lift_keyword is not null").select("rule_id", F.round("lift_keyword", 7).alias("lift_keyword")), sql(EVT, "SELECT x || ' => ' || y AS rule_id, round(lift, 7) AS lift_keyword FROM rules WHERE role = 'C' AND len(consequent) = 1", "status = Failed"))
 LOOSE = replace(DEFAULT, min_lift=(0, 1))
 for _by in ("confidence", "lift"):
     register(f"rank_by_{_by}", lambda s, d, by=_by: rules.ranked(mined(s, d, EVT, LOOSE).rules("status = Failed"), by, 20).select("rule_id", "confidence", "lift"), sql(EVT, f"SELECT x || ' => ' || y AS rule_id, confidence, lift FROM rules ORDER BY round({_by}, 9) DESC, n_xy DESC, x || ' => ' || y LIMIT 20", "status = Failed", LOOSE))

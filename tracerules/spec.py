@@ -36,10 +36,14 @@ class Category:
 
     name: str
     missing: str | None = None
-    families: Mapping[str, str] | None = None
+    families: Mapping[str, str] | tuple[tuple[str, str], ...] | None = None
     min_share: float | None = None
     other: str = "rare"
 
+    def __post_init__(self) -> None:
+        if self.families is not None:
+            object.__setattr__(self, "families", tuple(sorted(dict(self.families).items())))
+
 
 @dataclass(frozen=True)
 class Activity:
