@@ -79,7 +79,8 @@ class Scanner:
         self.machine = ahocorasick.Automaton()
         for key, items in patterns.items():
             self.machine.add_word(key.decode("latin-1"), (len(key), key.count(b" ") - 1, items))
-        self.machine.make_automaton()
+        if patterns:
+            self.machine.make_automaton()
 
     @classmethod
     def of(cls, name: str, patterns: dict[bytes, list[str]]) -> Scanner:
@@ -91,6 +92,8 @@ class Scanner:
     def scan(self, raw: bytes) -> tuple[int, list[tuple[int, int]], set[str]]:
         """Number of words, hit word intervals (united, half open) and items."""
         words = raw.translate(NORMAL.tobytes()).split()
+        if not len(self.machine):
+            return len(words), [], set()
         # Bytes stand one to one for characters, so offsets are byte offsets.
         line = (b" " + b" ".join(words) + b" ").decode("latin-1")
         found, items = [], set()

@@ -87,7 +87,8 @@ def shingle_sets(chunk: Chunk, size: int) -> tuple[np.ndarray, np.ndarray]:
     counts = np.diff(cut)
     rolled = words.copy()
     for k in range(1, size):
-        rolled[: n - k] = mix(rolled[: n - k] * np.uint64(3) + words[k:])
+        m = max(0, n - k)
+        rolled[:m] = mix(rolled[:m] * np.uint64(3) + words[k : k + m])
     keep = np.zeros(n, bool)
     full = counts >= size
     if full.any():

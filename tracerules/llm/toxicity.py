@@ -37,7 +37,7 @@ LETTERS[65:91] = LETTERS[97:123] = LETTERS[128:] = True
 class ChainConfig:
     #: Label columns in the order of the chain.
     categories: tuple[str, ...] = ("low_quality", "toxic")
-    sample: int = 12000
+    sample: int = 5000
     vocabulary: int = 1024
     #: Standard errors by which a word's share must differ to be in the vocabulary.
     z: float = 6.0
@@ -117,7 +117,8 @@ def fit_rows(words: np.ndarray, doc: np.ndarray, y: np.ndarray, config: ChainCon
     y, doc, mark = y[order], place[doc], mark[order]
     vocabulary = _vocabulary(words, doc, y, config)
     at = np.searchsorted(vocabulary, words)
-    hit = (at < len(vocabulary)) & (vocabulary[np.minimum(at, len(vocabulary) - 1)] == words)
+    hit = np.append(vocabulary, np.uint64(0))[at] == words
+    hit &= at < len(vocabulary)
     x = np.zeros((len(y), len(vocabulary)), np.float32)
     x[doc[hit], at[hit]] = 1.0
     fold = (mix(mark + np.uint64(config.seed)) % np.uint64(config.folds)).astype(int)

@@ -83,6 +83,11 @@ def _blocks(rules: Iterable[UrlRule]) -> list[list[tuple[str, list[tuple[str, st
     return out
 
 
+def _rank(name: str) -> tuple[int, int]:
+    """Length of a rule, and of its host."""
+    return len(name), len(name.partition("/")[0])
+
+
 def _sweep(block: list[tuple[str, list[tuple[str, str, str]]]], last: bool, default: str):
     keys = [k for k, _ in block]
 
@@ -104,7 +109,7 @@ def _sweep(block: list[tuple[str, list[tuple[str, str, str]]]], last: bool, defa
                 for _, paths in reversed(stack):
                     for prefix, name, verdict in paths:
                         if path.startswith(prefix):
-                            if best[i] is None or len(name) > len(best[i]):
+                            if best[i] is None or _rank(name) > _rank(best[i]):
                                 best[i], said[i] = name, verdict
                             break
             if last:
