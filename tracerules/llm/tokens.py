@@ -21,7 +21,7 @@ from tracerules.llm.words import Chunk, chunks
 #: Id appended to every document.
 END_ID = 2
 #: Pieces remembered by a worker before it starts anew.
-CACHE_PIECES = 800_000
+CACHE_PIECES = 500_000
 #: Documents with a code point from here on are encoded whole by the library.
 PLAIN_FROM = 0x3000
 #: The suffixes that byte-level BPE splits off after an apostrophe.

@@ -9,8 +9,9 @@ Trained on at most ``sample`` labelled rows (those with the least hashed ids) an
 a vocabulary of at most ``vocabulary`` words, chosen by how far their share differs
 between rows with and without any category; scoring covers every whole text.
 
-Defined results: null, empty and wordless texts get the chain's bias-only
-probabilities and are never called toxic; a category with one class only in the
+Defined results: texts without any feature of the vocabulary (null, empty and
+wordless ones too) get the chain's bias-only probabilities and are never called
+toxic; a category with one class only in the
 sample gets that class's share for all; no labels at all give probability 0;
 repeated rows are scored alike; only id, text and the label columns are read.
 """
@@ -150,7 +151,8 @@ def _vocabulary(words: np.ndarray, doc: np.ndarray, y: np.ndarray, config: Chain
         share = y[:, k].mean()
         with_k = np.bincount(back, y[doc, k], len(names))
         z = np.maximum(z, (with_k - total * share) / np.sqrt(total * share * (1 - share) + 1e-9))
-    often = np.flatnonzero((total >= 3) & (z >= config.z))
+    # Small samples can't show as many standard errors.
+    often = np.flatnonzero((total >= 3) & (z >= config.z * min(1.0, len(y) / 2000) ** 0.15))
     best = often[np.lexsort((names[often], -z[often]))][: config.vocabulary]
     return np.sort(names[best])
 
@@ -169,16 +171,18 @@ def _scorer(model: ChainModel):
                 else:
                     pair = np.zeros(0, np.int64)
                 p = model.probabilities(pair // max(1, len(v)), pair % max(1, len(v)), chunk.size)
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(chunk.first, chunk.size), pa.array(np.diff(cut)), *[pa.array(c) for c in p.T]], ["doc_id", "n_words", *[f"p_{c}" for c in model.categories]])
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(chunk.first, chunk.size), pa.array(np.diff(cut)), pa.array(np.bincount(pair // max(1, len(v)), minlength=chunk.size)), *[pa.array(c) for c in p.T]], ["doc_id", "n_words", "n_features", *[f"p_{c}" for c in model.categories]])
 
     return run
 
 
 def score(docs: DataFrame, model: ChainModel, threshold: float = 0.5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_words, a probability of each category, and toxic: the last category's probability reaches the threshold."""
+    """doc_id, n_words, n_features (of the vocabulary), a probability of each category, and toxic.
+
+    Toxic is a text with any feature of the vocabulary whose last category's probability reaches the threshold."""
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    schema = "doc_id long, n_words long, " + ", ".join(f"p_{c} double" for c in model.categories)
-    return own.mapInArrow(_scorer(model), schema).withColumn("toxic", (F.col("n_words") > 0) & (F.col(f"p_{model.categories[-1]}") >= threshold))
+    schema = "doc_id long, n_words long, n_features long, " + ", ".join(f"p_{c} double" for c in model.categories)
+    return own.mapInArrow(_scorer(model), schema).withColumn("toxic", (F.col("n_features") > 0) & (F.col(f"p_{model.categories[-1]}") >= threshold))
 
 
 def clean_documents(docs: DataFrame, model: ChainModel, threshold: float = 0.5, text_col: str = "text") -> DataFrame:
@@ -188,7 +192,7 @@ def clean_documents(docs: DataFrame, model: ChainModel, threshold: float = 0.5,
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             one = pa.RecordBatch.from_arrays([pa.nulls(batch.num_rows, pa.int64()), batch.column(text_col)], ["doc_id", "text"])
-            keep = [(n == 0) | (p < threshold) for b in scored(iter([one])) for n, p in zip(b.column("n_words").to_numpy(), b.column(f"p_{model.categories[-1]}").to_numpy(), strict=True)]
+            keep = [(n == 0) | (p < threshold) for b in scored(iter([one])) for n, p in zip(b.column("n_features").to_numpy(), b.column(f"p_{model.categories[-1]}").to_numpy(), strict=True)]
             yield batch.filter(pa.array(keep, pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)

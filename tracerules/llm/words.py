@@ -6,6 +6,7 @@ cross a document's end.  No step loops over words in Python.
 
 from __future__ import annotations
 
+import ctypes
 import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -53,6 +54,19 @@ class Chunk:
         return len(self.offsets) - 1
 
 
+try:
+    _TRIM = ctypes.CDLL(None).malloc_trim
+except (AttributeError, OSError):  # another C library
+    _TRIM = None
+
+
+def tidy() -> None:
+    """Give freed memory back, so that workers that live on don't hold what a batch once took."""
+    pa.default_memory_pool().release_unused()
+    if _TRIM is not None:
+        _TRIM(0)
+
+
 def chunks(texts: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[Chunk]:
     """Cut a string column in chunks of whole documents; null reads as empty."""
     if isinstance(texts, pa.ChunkedArray):
@@ -72,6 +86,7 @@ def chunks(texts: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[Chunk]:
         hi = min(hi, n)
         yield Chunk(lo, data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
         lo = hi
+    tidy()
 
 
 def spans(chunk: Chunk, is_word: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
