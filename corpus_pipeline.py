@@ -9,38 +9,38 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from tracerules.llm import decontaminate, exact_dedup, near_dedup, packing, toxicity
+from tracerules.llm.session import prepare
 from tracerules.sources.scratch import Scratch
-from tracerules.shipping import ship
 
 
 def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier chain doesn't call toxic; nulls, empty and wordless texts stay."""
-    ship(spark)
+    prepare(spark)
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     return toxicity.clean_documents(docs, toxicity.fit(docs, toxicity.chain_labels(labels)))
 
 
 def exact_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each text: the one with the largest doc_id; null counts as empty."""
-    ship(spark)
+    prepare(spark)
     return exact_dedup.unique_documents(docs)
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group linked at 0.8 over five-word shingles: the one with the smallest doc_id."""
-    ship(spark)
+    prepare(spark)
     return near_dedup.deduplicated(docs, near_dedup.NearConfig(shingle=5, num=80, den=100))
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents of which benchmark windows cover less than a twentieth of the words."""
-    ship(spark)
+    prepare(spark)
     return decontaminate.clean_documents(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every piece of every document with its sequence and its offset there."""
-    ship(spark)
+    prepare(spark)
     return packing.packed(docs)
 
 
