@@ -156,6 +156,24 @@ def test_spans_edges(spark):
     assert without_repeats(brute.edge_docs(spark).limit(0)).count() == 0
 
 
+def test_spans_grow_over_short_lines(spark):
+    from tracerules.llm.sentence_spans import PASSAGES, without_repeats
+
+    menu = "\n".join(f"item{k} price{k}" if k % 3 else f"head{k}" for k in range(30))
+    verse = "\n".join(f"a{k} b{k} c{k}." for k in range(5))
+    bits = "Ay!! Be!! Ce!! De!! Ef!! Ge!! Ha!! Ik!! Jo!! Ka!! El!!"
+    last = "one1 two2 three3 four4.\nfive5 six6 seven7 eight8.\nnine9 ten10 eleven11 twelve12.\nz."
+    rows = []
+    for d, lead in ((1, "Some words stand here first.\n"), (2, "Others lead the second text, and more of them.\n")):
+        rows += [(10 * k + d, f"{lead}{t}\nend of {d}.") for k, t in enumerate((menu, verse, bits, last))]
+    got = {r["doc_id"]: r["text"] for r in without_repeats(spark.createDataFrame(rows, "doc_id long, text string"), PASSAGES).collect()}
+    for k in (0, 1, 3):
+        assert got[10 * k + 1] == dict(rows)[10 * k + 1]
+        assert got[10 * k + 2] == "Others lead the second text, and more of them.\nend of 2."
+    # Eleven words are no passage.
+    assert got[22] == dict(rows)[22]
+
+
 # 5: URL rules
 
 

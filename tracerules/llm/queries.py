@@ -45,9 +45,9 @@ def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from tracerules.llm.sentence_spans import without_repeats
+    from tracerules.llm.sentence_spans import PASSAGES, without_repeats
 
-    found = without_repeats(_table(spark, sf_dir, "documents"))
+    found = without_repeats(_table(spark, sf_dir, "documents"), PASSAGES)
     n_removed = F.size("removed").cast("long")
     return found.select("doc_id", "n_sentences", n_removed.alias("n_removed"), (n_removed > 0).alias("repeats"), "first_ids", F.sha2("text", 256).alias("text_sha256"))
 

@@ -4,13 +4,21 @@ A text is cut in sentences (a word that ends in . ! or ?, or the end of a line,
 ends one); a sentence beyond ``part_words`` words is cut in parts of so many, so
 that prose without stops is covered too.  Every run of ``run`` consecutive
 sentences with at least ``min_words`` words is hashed and posted once for each
-document.  One aggregation finds the least document of each run's hash, a join
-tells every other holder, and sentences under any run that is not the first of its
-kind are removed: the first is the one in the least doc_id, and there the earliest.
+document.  With ``grow`` a run that holds fewer words takes further sentences in
+until it holds them: the shortest run from each sentence on and the shortest one
+up to each sentence are posted, so that ``run`` sentences or more with
+``min_words`` words or more always lie under posted runs from their first to their
+last; such a run is known by its words alone, wherever its sentences end.
+
+One aggregation finds the least document of each run's hash, a join tells every
+other holder, and sentences under any run that is not the first of its kind are
+removed: the first is the one in the least doc_id, and there the earliest.
 
 Shuffled are hashes, ids and positions; a hash with a third of all rows is
-combined before the shuffle and its join partition is split at run time.  Texts
-are joined with what is to be removed only at the end.
+combined before the shuffle and its join partition is split at run time.  Runs are
+made twice, for the aggregation and for the join, as a table of them takes more
+disk than that takes time.  Texts are joined with what is to be removed only at the
+end.
 
 Defined results: null and empty texts have no sentences; texts with fewer
 sentences than a run are left alone; rows that repeat a doc_id count as one
@@ -28,12 +36,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracerules.sources.scratch import Scratch
 from tracerules.llm.words import NOT_BLANK, Chunk, chunks, mix, spans, word_hashes
 
 _STOP = np.zeros(256, bool)
 _STOP[[33, 46, 63]] = True
 _SALT = np.uint64(0x9E3779B97F4A7C15)
+#: Odd, so that it has an inverse: hashes of words are summed times its powers.
+_BASE = 0xD1342543DE82EF95
+_UNBASE = pow(_BASE, -1, 1 << 64)
 
 
 @dataclass(frozen=True)
@@ -41,6 +51,23 @@ class SpanConfig:
     run: int = 3
     min_words: int = 12
     part_words: int = 16
+    #: Short runs grow to ``min_words`` instead of being left out.
+    grow: bool = False
+
+    @property
+    def step(self) -> int:
+        """More than the sentences of any run, as each holds a word."""
+        return max(self.run, self.min_words) + 1
+
+
+#: What the query removes.
+PASSAGES = SpanConfig(grow=True)
+
+
+def _powers(base: int, n: int) -> np.ndarray:
+    out = np.full(n, base, np.uint64)
+    out[:1] = 1
+    return np.multiply.accumulate(out)
 
 
 def sentences(chunk: Chunk, config: SpanConfig) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -59,24 +86,45 @@ def sentences(chunk: Chunk, config: SpanConfig) -> tuple[np.ndarray, np.ndarray,
     new |= (at - first) % config.part_words == 0
     begin = np.flatnonzero(new)
     first = np.maximum.accumulate(np.where(new, at, 0))
-    words = mix(word_hashes(chunk.data, starts, ends) + _SALT * (at - first).astype(np.uint64))
+    words = word_hashes(chunk.data, starts, ends)
+    words = words * _powers(_BASE, n) if config.grow else mix(words + _SALT * (at - first).astype(np.uint64))
     return starts[begin], np.diff(np.append(begin, n)), np.add.reduceat(words, begin), np.searchsorted(begin, cut)
 
 
-def runs(chunk: Chunk, config: SpanConfig) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Document, first sentence (counted within it) and hash of every run."""
+def runs(chunk: Chunk, config: SpanConfig) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Document, first sentence (counted within it), number of sentences and hash of every run."""
     _, words, hashes, cut = sentences(chunk, config)
+    doc = np.repeat(np.arange(chunk.size), np.diff(cut))
+    if config.grow:
+        return _grown_runs(words, hashes, cut, doc, config)
     n = len(hashes) - config.run + 1
     if n <= 0:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64)
+        none = np.zeros(0, np.int64)
+        return none, none, none, none.astype(np.uint64)
     rolled, total = hashes[:n].copy(), words[:n].copy()
     for k in range(1, config.run):
         rolled = mix(rolled * np.uint64(3) + hashes[k : k + n])
         total += words[k : k + n]
-    doc = np.repeat(np.arange(chunk.size), np.diff(cut))
     ok = (doc[:n] == doc[config.run - 1 :]) & (total >= config.min_words)
     at = np.flatnonzero(ok)
-    return doc[at], at - cut[doc[at]], rolled[at]
+    return doc[at], at - cut[doc[at]], np.full(len(at), config.run), rolled[at]
+
+
+def _grown_runs(words: np.ndarray, hashes: np.ndarray, cut: np.ndarray, doc: np.ndarray, config: SpanConfig) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """The shortest run from each sentence on, and the shortest up to each sentence where that is another."""
+    n = len(hashes)
+    word = np.append(0, np.cumsum(words))
+    at = np.arange(n)
+    to = np.maximum(at + config.run, np.searchsorted(word, word[:-1] + config.min_words))
+    since = np.minimum(at + 1 - config.run, np.searchsorted(word, word[1:] - config.min_words, side="right") - 1)
+    on = to <= cut[doc + 1]
+    up = since >= cut[doc]
+    up[up] = to[since[up]] != at[up] + 1
+    first, last = np.append(at[on], since[up]), np.append(to[on], at[up] + 1)
+    summed = np.append(np.uint64(0), np.cumsum(hashes, dtype=np.uint64))
+    # Words count from the run's first on, wherever in the chunk that is.
+    total = (summed[last] - summed[first]) * _powers(_UNBASE, int(word[-1]) + 1)[word[first]]
+    return doc[first], first - cut[doc[first]], last - first, mix(total + _SALT * (word[last] - word[first]).astype(np.uint64))
 
 
 def _poster(config: SpanConfig):
@@ -84,31 +132,28 @@ def _poster(config: SpanConfig):
         for batch in batches:
             ids = batch.column("doc_id")
             for chunk in chunks(batch.column("text")):
-                doc, place, hashes = runs(chunk, config)
+                doc, place, size, hashes = runs(chunk, config)
                 order = np.lexsort((place, hashes, doc))
                 again = np.zeros(len(doc), bool)
                 a, b = order[1:], order[:-1]
                 again[a] = (doc[a] == doc[b]) & (hashes[a] == hashes[b])
-                yield pa.RecordBatch.from_arrays([ids.take(pa.array(doc + chunk.first)), pa.array(place.astype(np.int32)), pa.array(hashes.view(np.int64)), pa.array(again)], ["doc_id", "place", "hash", "again"])
+                yield pa.RecordBatch.from_arrays([ids.take(pa.array(doc + chunk.first)), pa.array(place * config.step + size), pa.array(hashes.view(np.int64)), pa.array(again)], ["doc_id", "span", "hash", "again"])
 
     return run
 
 
-def repeated_runs(docs: DataFrame, config: SpanConfig, work: Scratch, id_col: str, text_col: str) -> DataFrame:
-    """doc_id, place (first sentence of the run) and first_id of every run that is not the first of its kind."""
+def repeated_runs(docs: DataFrame, config: SpanConfig, id_col: str, text_col: str) -> DataFrame:
+    """doc_id, span (first sentence times ``step``, plus their number), first_id and again (also earlier in its own text) of every run that is not the first of its kind."""
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    posted = work.save(own.mapInArrow(_poster(config), "doc_id long, place int, hash long, again boolean"), "runs")
-    held = posted.where(~F.col("again")).groupBy("hash").agg(F.min("doc_id").alias("first_id"), F.max("doc_id").alias("last_id")).where("first_id < last_id").select("hash", "first_id")
-    across = posted.join(held, "hash").where(F.col("again") | (F.col("first_id") < F.col("doc_id"))).select("doc_id", "place", "first_id")
-    # Repeats within one document need no join; those that the join finds too fall together later.
-    within = posted.where("again").select("doc_id", "place", F.col("doc_id").alias("first_id"))
-    return across.unionByName(within)
+    posted = own.mapInArrow(_poster(config), "doc_id long, span long, hash long, again boolean")
+    held = posted.groupBy("hash").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("held")).where("held > 1").select("hash", "first_id")
+    return posted.join(held, "hash").where(F.col("again") | (F.col("first_id") < F.col("doc_id"))).select("doc_id", "span", "first_id", "again")
 
 
 def _cutter(config: SpanConfig):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            covered = batch.column("places").to_pylist()
+            covered = batch.column("spans").to_pylist()
             for chunk in chunks(batch.column("text")):
                 begin, _, _, cut = sentences(chunk, config)
                 texts, gone, count = [], [], []
@@ -116,7 +161,7 @@ def _cutter(config: SpanConfig):
                     lo, hi = int(chunk.offsets[i]), int(chunk.offsets[i + 1])
                     raw = chunk.data[lo:hi].tobytes()
                     at = begin[cut[i] : cut[i + 1]] - lo
-                    hit = sorted({p + k for p in covered[chunk.first + i] or () for k in range(config.run)})
+                    hit = sorted({p // config.step + k for p in covered[chunk.first + i] or () for k in range(p % config.step)})
                     if hit:
                         # Bytes before the first sentence stay; a removed sentence takes the blanks after it along.
                         ends = np.append(at[1:], len(raw))
@@ -134,9 +179,10 @@ def _cutter(config: SpanConfig):
 
 def without_repeats(docs: DataFrame, config: SpanConfig = SpanConfig(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, text (what is left), n_sentences (before), removed (their numbers) and first_ids (who holds them first)."""
-    work = Scratch(docs.sparkSession, "spans")
-    found = repeated_runs(docs, config, work, id_col, text_col)
-    by_doc = found.groupBy(F.col("doc_id").alias("__id")).agg(F.collect_set("place").alias("places"), F.sort_array(F.collect_set("first_id")).alias("first_ids"))
+    found = repeated_runs(docs, config, id_col, text_col)
+    # A document that repeats itself is among the holders.
+    own_id = F.when(F.max("again"), F.array(F.col("doc_id"))).otherwise(F.array().cast("array<long>"))
+    by_doc = found.groupBy("doc_id").agg(F.collect_set("span").alias("spans"), F.sort_array(F.array_union(F.collect_set("first_id"), own_id)).alias("first_ids")).withColumnRenamed("doc_id", "__id")
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    joined = own.join(by_doc, F.col("doc_id") == F.col("__id"), "left").select("doc_id", "text", "places", F.coalesce("first_ids", F.array().cast("array<long>")).alias("first_ids"))
+    joined = own.join(by_doc, F.col("doc_id") == F.col("__id"), "left").select("doc_id", "text", "spans", F.coalesce("first_ids", F.array().cast("array<long>")).alias("first_ids"))
     return joined.mapInArrow(_cutter(config), "doc_id long, text string, n_sentences long, removed array<int>, first_ids array<long>")
