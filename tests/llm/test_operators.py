@@ -174,6 +174,48 @@ def test_spans_grow_over_short_lines(spark):
     assert got[22] == dict(rows)[22]
 
 
+def test_spans_find_a_passage_at_any_offset(spark):
+    from tracerules.llm.sentence_spans import PASSAGES, without_repeats
+
+    rng = random.Random(4)
+    prose = lambda n: " ".join("".join(rng.choices("abcdefghijklmnop", k=6)) for _ in range(n))
+    passages = [prose(50), prose(60), f"{prose(28)}. {prose(27)}.", prose(300), f"{prose(7)}. {prose(15)}. {prose(9)}, {prose(9)}! {prose(15)}"]
+    rows, place = [], {}
+    for k, passage in enumerate(passages):
+        for j, (before, after) in enumerate(((5, 9), (9, 4), (0, 0), (1, 40), (16, 3), (31, 0), (200, 77))):
+            rows.append((100 * k + j, f"{prose(before)} {passage} {prose(after)}"))
+            place[100 * k + j] = (before, len(passage.split()), after)
+    got = {r["doc_id"]: r for r in without_repeats(spark.createDataFrame(rows, "doc_id long, text string"), PASSAGES).collect()}
+    for d, text in rows:
+        before, held, after = place[d]
+        words, left = text.split(), got[d]["text"].split()
+        if d % 100 == 0:
+            assert left == words
+            continue
+        assert got[d]["first_ids"][0] == d // 100 * 100
+        # What goes lies within the passage, all but the edges of it.
+        gone = len(words) - len(left)
+        assert left[:before] == words[:before] and left[len(left) - after :] == words[len(words) - after :]
+        assert held - 31 <= gone <= held
+
+
+def test_spans_share_a_run_over_46_words():
+    import numpy as np
+    import pyarrow as pa
+
+    from tracerules.llm.sentence_spans import PASSAGES, runs
+    from tracerules.llm.words import chunks
+
+    rng = random.Random(5)
+    word = lambda: rng.choice("abcdefgh") * rng.randint(1, 3) + rng.choice(["", "", "", "", "", ".", ",", "\n"]) * (rng.random() < 0.4)
+    for _ in range(300):
+        shared = " ".join(word() for _ in range(46))
+        texts = [" ".join([*(word() for _ in range(rng.randint(0, 20))), shared, *(word() for _ in range(rng.randint(0, 20)))]) for _ in range(2)]
+        chunk = next(chunks(pa.array(texts)))
+        doc, _, _, hashes = runs(chunk, PASSAGES)
+        assert np.intersect1d(hashes[doc == 0], hashes[doc == 1]).size
+
+
 # 5: URL rules
 
 

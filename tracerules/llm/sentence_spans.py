@@ -2,7 +2,13 @@
 
 A text is cut in sentences (a word that ends in . ! or ?, or the end of a line,
 ends one); a sentence beyond ``part_words`` words is cut in parts of so many, so
-that prose without stops is covered too.  Every run of ``run`` consecutive
+that prose without stops is covered too.  With ``window`` the words themselves say
+where: of every ``window`` consecutive words of a sentence the one with the least
+hash begins a part, so that no part has more words than that and a passage is cut
+alike wherever it stands, but for ``window - 1`` words at either end of it.  With
+windows of 8 a first part begins within the first 15 words of a passage and a last
+one ends within the last 16, and two parts hold 16 words at most, so that 46 words
+in common always share a run of three.  Every run of ``run`` consecutive
 sentences with at least ``min_words`` words is hashed and posted once for each
 document.  With ``grow`` a run that holds fewer words takes further sentences in
 until it holds them: the shortest run from each sentence on and the shortest one
@@ -53,6 +59,8 @@ class SpanConfig:
     part_words: int = 16
     #: Short runs grow to ``min_words`` instead of being left out.
     grow: bool = False
+    #: If not 0, sentences are cut by the hashes of their words instead of every ``part_words``.
+    window: int = 0
 
     @property
     def step(self) -> int:
@@ -61,7 +69,7 @@ class SpanConfig:
 
 
 #: What the query removes.
-PASSAGES = SpanConfig(grow=True)
+PASSAGES = SpanConfig(grow=True, window=8)
 
 
 def _powers(base: int, n: int) -> np.ndarray:
@@ -70,6 +78,19 @@ def _powers(base: int, n: int) -> np.ndarray:
     return np.multiply.accumulate(out)
 
 
+def _least(words: np.ndarray, first: np.ndarray, window: int) -> np.ndarray:
+    """Numbers of the words with the least hash of some window within one sentence; among equals the earliest is least."""
+    n = len(words) - window + 1
+    if n <= 0:
+        return np.zeros(0, np.int64)
+    low = np.uint64(0xFFFFFFFF)
+    key = (mix(words + _SALT) & ~low) | np.arange(len(words), dtype=np.uint64)
+    least = key[:n].copy()
+    for k in range(1, window):
+        np.minimum(least, key[k : k + n], out=least)
+    return (least[first[:n] == first[window - 1 :]] & low).astype(np.int64)
+
+
 def sentences(chunk: Chunk, config: SpanConfig) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """First byte, number of words and hash of every sentence, and where each document's sentences begin."""
     starts, ends, cut = spans(chunk, NOT_BLANK)
@@ -83,10 +104,13 @@ def sentences(chunk: Chunk, config: SpanConfig) -> tuple[np.ndarray, np.ndarray,
     new[cut[:-1][cut[:-1] < n]] = True
     at = np.arange(n)
     first = np.maximum.accumulate(np.where(new, at, 0))
-    new |= (at - first) % config.part_words == 0
+    words = word_hashes(chunk.data, starts, ends)
+    if config.window:
+        new[_least(words, first, config.window)] = True
+    else:
+        new |= (at - first) % config.part_words == 0
     begin = np.flatnonzero(new)
     first = np.maximum.accumulate(np.where(new, at, 0))
-    words = word_hashes(chunk.data, starts, ends)
     words = words * _powers(_BASE, n) if config.grow else mix(words + _SALT * (at - first).astype(np.uint64))
     return starts[begin], np.diff(np.append(begin, n)), np.add.reduceat(words, begin), np.searchsorted(begin, cut)
 
