@@ -129,6 +129,22 @@ def test_contamination_edges_and_parts(spark, monkeypatch):
     assert decontaminate.contamination(docs.limit(0), items).count() == 0
 
 
+def test_contamination_judges_rows_alone_in_parts(spark, monkeypatch):
+    from tracerules.llm import decontaminate
+
+    bad = "alpha beta gamma delta"
+    rows = [(1, bad), (1, "a clean text of the same number"), (None, bad), (None, "nobody's clean text"), (2, f"{bad} zeta eta"), (2, "zeta eta theta"), (3, None), (3, bad), (3, bad)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    items = spark.createDataFrame([(1, "alpha beta"), (2, "gamma delta"), (3, "zeta eta")], "item_id long, text string")
+    row = lambda r: (str(r["doc_id"]), r["n_words"], r["n_hit"], r["items"], r["contaminated"])
+    one = sorted(map(row, decontaminate.contamination(docs, items).collect()))
+    kept = sorted(str(tuple(r)) for r in decontaminate.clean_documents(docs, items).collect())
+    assert len(one) == len(rows) and len(kept) == 3
+    monkeypatch.setattr(decontaminate, "MAX_PATTERN_BYTES", 10)
+    assert sorted(map(row, decontaminate.contamination(docs, items).collect())) == one
+    assert sorted(str(tuple(r)) for r in decontaminate.clean_documents(docs, items).collect()) == kept
+
+
 # 4: sentence spans
 
 

@@ -7,8 +7,8 @@ covers whole words, and word numbers map back to offsets of the original text.
 
 The patterns travel with the tasks, so their size is checked: beyond
 ``MAX_PATTERN_BYTES`` the windows are cut in parts of that size, each part has its
-own automaton and its own scan, and the parts' hits are united; results are the
-same for any number of parts.
+own automaton and its own scan, and the parts' hits are united by a key that every
+row is saved with; results are the same for any number of parts.
 
 Defined results: null or empty texts have no words and no hits; null or wordless
 items give no window; equal windows of several items count for all of them; hits
@@ -31,6 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tracerules.llm.words import ALNUM, LOWER, chunks
+from tracerules.sources.scratch import Scratch
 
 MAX_PATTERN_BYTES = 64 << 20
 #: Lower-cased word bytes, and a blank for every other byte.
@@ -119,6 +120,7 @@ def original_offsets(text: str, hit: list[tuple[int, int]]) -> list[tuple[int, i
 
 
 SPANS = "array<struct<first_word:long,end_word:long,start:long,end:long>>"
+FOUND = f"n_words long, spans {SPANS}, items array<string>"
 
 
 def _scan_part(patterns: dict[bytes, list[str]]):
@@ -156,16 +158,32 @@ def _united(spans_col: str):
 def contamination(docs: DataFrame, items: DataFrame, config: WindowConfig = WindowConfig(), id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """doc_id, n_words, n_hit, spans (word numbers and original character offsets), items (sorted ids), contaminated."""
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    schema = f"doc_id long, n_words long, spans {SPANS}, items array<string>"
     parts = list(windows(items, config, item_col, item_text_col)) or [{}]
     if len(parts) == 1:
-        found = own.mapInArrow(_scan_part(parts[0]), schema)
+        found = own.mapInArrow(_scan_part(parts[0]), f"doc_id long, {FOUND}")
     else:
-        scans = [own.select("doc_id", "text").mapInArrow(_scan_part(p), schema).withColumn("part", F.lit(k)) for k, p in enumerate(parts)]
-        every = scans[0]
-        for s in scans[1:]:
-            every = every.unionByName(s)
-        found = every.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), F.flatten(F.collect_list("spans")).alias("spans"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
+        keyed = _keyed(own)
+        found = _scan_parts(keyed, parts, "text").join(keyed.select("__row", "doc_id"), "__row").select("doc_id", "n_words", "spans", "items")
+    return _judged(found, config)
+
+
+def _keyed(rows: DataFrame) -> DataFrame:
+    """The rows with a number of their own, saved so that every scan finds the same one."""
+    return Scratch(rows.sparkSession, "windows").save(rows.withColumn("__row", F.monotonically_increasing_id()), "rows")
+
+
+def _scan_parts(keyed: DataFrame, parts: list[dict[bytes, list[str]]], text_col: str) -> DataFrame:
+    """__row, n_words, spans and items over all parts, for every row."""
+    rows = keyed.select(F.col("__row").alias("doc_id"), F.col(text_col).alias("text"))
+    scans = [rows.mapInArrow(_scan_part(p), f"doc_id long, {FOUND}") for p in parts]
+    every = scans[0]
+    for s in scans[1:]:
+        every = every.unionByName(s)
+    items = F.array_sort(F.array_distinct(F.flatten(F.collect_list("items"))))
+    return every.groupBy(F.col("doc_id").alias("__row")).agg(F.max("n_words").alias("n_words"), F.flatten(F.collect_list("spans")).alias("spans"), items.alias("items"))
+
+
+def _judged(found: DataFrame, config: WindowConfig) -> DataFrame:
     n_hit = _united("spans")
     return found.withColumn("n_hit", n_hit).withColumn("contaminated", (F.col("n_hit") > 0) & (config.per * F.col("n_hit") >= F.col("n_words")))
 
@@ -175,8 +193,9 @@ def clean_documents(docs: DataFrame, items: DataFrame, config: WindowConfig = Wi
     parts = list(windows(items, config, "item_id", "text")) or [{}]
     if len(parts) == 1:
         return docs.mapInArrow(_filter_part(parts[0], config, text_col), docs.schema)
-    bad = contamination(docs, items, config, id_col, text_col).where("contaminated").select(F.col("doc_id").alias("__id")).distinct()
-    return docs.join(bad, F.col(id_col).cast("long") == F.col("__id"), "left_anti").select(*docs.columns)
+    keyed = _keyed(docs)
+    bad = _judged(_scan_parts(keyed, parts, text_col), config).where("contaminated").select("__row")
+    return keyed.join(bad, "__row", "left_anti").select(*docs.columns)
 
 
 def _filter_part(patterns: dict[bytes, list[str]], config: WindowConfig, text_col: str):
