@@ -426,6 +426,26 @@ def test_near_duplicates_in_large_groups(spark, monkeypatch):
     assert got == brute.near(rows, 3, 85, 100)
 
 
+def test_open_lists_decide_on_whole_hashes(spark):
+    """Shingle hashes that are equal modulo 2^31 - 1 stay apart."""
+    from tracerules.llm.near_dedup import NearConfig, _open_links
+    from tracerules.sources.scratch import Scratch
+
+    config, prime = NearConfig(num=80, den=100), 2**31 - 1
+    low = [*range(1, 41)]
+    common = low + [x + prime for x in low]
+    cases = [(common + [*range(1000, 1010)], common + [*range(2000, 2010)], True), (low, [x + 3 * prime for x in low], False)]
+    for a, b, linked in cases:
+        frame = lambda rows, schema: spark.createDataFrame(rows, schema)
+        lists = frame([(1, 0), (2, 0)], "rep long, token long")
+        labels = frame([(1, 1, 0), (2, 2, 0)], "rep long, component long, central long")
+        prefixes = frame([(1, [0]), (2, [0])], "rep long, prefix array<long>")
+        signatures = frame([(k, [*range(config.coordinates)]) for k in (1, 2)], "rep long, signature array<long>")
+        sets = frame([(1, sorted(a)), (2, sorted(b))], "rep long, shingles array<long>")
+        got = _open_links(lists, labels, prefixes, signatures, sets, Scratch(spark, "near"), config).collect()
+        assert [tuple(r) for r in got] == [(1, 2)] * linked
+
+
 def test_near_duplicate_edges(spark):
     from tracerules.llm.near_dedup import NearConfig, deduplicated, near_duplicates
 

@@ -157,9 +157,8 @@ def _block_links(config: NearConfig):
     """Links of one (list, block, block) group, as many as join its components.
 
     A pair is tried if it agrees often enough and has this list's value first in
-    common; most agreements come first, and pairs already joined need no test.  Sets
-    travel here as 31-bit hashes; the few links found are confirmed on the full sets
-    afterwards."""
+    common; most agreements come first, and pairs already joined need no test.  The full
+    sets travel along, so that nothing but the similarity itself joins or rejects."""
     threshold, width = config.threshold, config.coordinates
 
     def run(table: pa.Table) -> pa.Table:
@@ -207,8 +206,8 @@ def _block_links(config: NearConfig):
                 continue
             for k in (i, j):
                 if k not in sets:
-                    sets[k] = np.unique(held[k].values.to_numpy())
-            m, n = len(held[i]), len(held[j])
+                    sets[k] = held[k].values.to_numpy()
+            m, n = len(sets[i]), len(sets[j])
             if config.den * min(m, n) < config.num * max(m, n):
                 continue
             both = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
@@ -261,7 +260,7 @@ def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col:
         labels = _joined(_confirmed(pairs, sets, config), labels, work, r + 1)
         work.drop(f"met{r - 1}", f"edges{r}")
     links = work.save(_open_links(lists, labels, prefixes, rep_sig, sets, work, config), "links")
-    labels = _joined(_confirmed(links, sets, config), labels, work, config.rounds + 1)
+    labels = _joined(links, labels, work, config.rounds + 1)
     group = classes.drop("signature").join(labels.withColumnRenamed("component", "found"), "rep", "left").select(*marks, F.coalesce("found", "rep").alias("component"))
     out = sketches.select("doc_id", *marks).join(group, marks, "left")
     component = F.coalesce("component", "doc_id")
@@ -285,7 +284,7 @@ def _open_links(lists: DataFrame, labels: DataFrame, prefixes: DataFrame, rep_si
     still = members.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).where("lo <> hi")
     still = still.select("token", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
     rows = work.save(members.join(still, "token").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")), "open")
-    wanted = prefixes.select("rep", "prefix").join(rows.select("rep").distinct(), "rep").join(rep_sig, "rep").join(sets.select("rep", F.transform("shingles", lambda x: F.pmod(x, F.lit(2147483647)).cast("int")).alias("shingles")), "rep")
+    wanted = prefixes.select("rep", "prefix").join(rows.select("rep").distinct(), "rep").join(rep_sig, "rep").join(sets, "rep")
     # Each member meets every block of its list once; (a, b) with a <= b names the meeting.
     met = rows.select("token", "rep", "component", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     met = met.select("token", "rep", "component", F.least("block", "other").alias("block_a"), F.greatest("block", "other").alias("block_b"), (F.col("block") > F.col("other")).cast("int").alias("side"))
