@@ -14,12 +14,16 @@ any store that Spark reaches are handled by it.
 
 Defined results: null text is the empty text and holds the end id only; an empty
 table gives a store without blocks; documents with a null id come first; rows
-with equal ids keep both, in either order; only id and text are read.
+with equal ids keep both, in either order, whatever their texts, and ``document``
+gives one of them; a text of any length is one frame; a text that spells an added
+token of the vocabulary has that token's id, as the library gives it; only id and
+text are read.
 """
 
 from __future__ import annotations
 
 import hashlib
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,24 +32,33 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tracerules.llm.linear import bounded_sample
-from tracerules.llm.tokens import crc, default_tokenizer_path, encoded
+from tracerules.llm.tokens import default_tokenizer_path, encoded
 
 #: Payload bytes after which a block ends.
 BLOCK_BYTES = 1 << 20
-#: Documents whose ids train the shared dictionary, ids taken of each, and the dictionary's size.
-TRAIN_DOCS, TRAIN_IDS, DICTIONARY_BYTES = 400, 2048, 64 << 10
+#: Documents that train the shared dictionary, characters and ids taken of each, and the dictionary's size.
+TRAIN_DOCS, TRAIN_CHARS, TRAIN_IDS, DICTIONARY_BYTES = 400, 16384, 2048, 64 << 10
 LEVEL = 1
 
-BLOCK_SCHEMA = "first_id long, shard int, inner long, dictionary_hash string, doc_ids array<long>, counts array<long>, frames array<long>, payload binary"
+BLOCK_SCHEMA = "first_id long, last_id long, shard int, inner long, dictionary_hash string, doc_ids array<long>, counts array<long>, frames array<long>, payload binary"
 
 
 def train_dictionary(docs: DataFrame, tokenizer: str, id_col: str, text_col: str) -> bytes:
-    """Dictionary trained on a bounded sample of documents, chosen by hashed id; empty where there is too little to learn."""
-    ids = bounded_sample(docs.where(F.length(text_col) > 0).select(F.col(id_col).alias("i")), "i", TRAIN_DOCS)
-    rows = docs.join(F.broadcast(ids.dropDuplicates()), F.col(id_col) == F.col("i")).select("i", F.substring(text_col, 1, 8 * TRAIN_IDS).alias("t"))
-    sample = rows.toPandas().sort_values(["i", "t"]).head(TRAIN_DOCS)
-    parts = [ids[:TRAIN_IDS].tobytes() for _, ids in encoded(pa.array(sample["t"].tolist(), pa.string()), tokenizer)]
+    """Dictionary trained on windows of the ids of a bounded number of documents; empty where there is too little to learn.
+
+    Documents are chosen by hashed id and text, and so is the window's place in a text, so
+    that late parts of long texts teach too.  The bound is the same for any table: it
+    limits what the dictionary knows, thus only how small the frames are."""
+    some = docs.where(F.length(text_col) > 0).select(F.col(id_col).alias("i"), F.xxhash64(id_col, text_col).alias("h"))
+    least = some.orderBy("h").limit(TRAIN_DOCS).agg(F.max("h").alias("h")).first()["h"]
+    if least is None:
+        return b""
+    mark = F.xxhash64(id_col, text_col)
+    room = F.greatest(F.length(text_col) - TRAIN_CHARS, F.lit(0)) + 1
+    rows = docs.where((F.length(text_col) > 0) & (mark <= least)).select(mark.alias("h"), F.substring(F.col(text_col), F.pmod(F.xxhash64(mark), room).cast("int") + 1, F.lit(TRAIN_CHARS)).alias("t"))
+    # Rows that repeat an id and a text have one hash; one of each is enough.
+    sample = rows.dropDuplicates(["h"]).orderBy("h").limit(TRAIN_DOCS).collect()
+    parts = [t.of(i)[:TRAIN_IDS].tobytes() for t in encoded(pa.array([r["t"] for r in sample], pa.string()), tokenizer) for i in range(t.size)]
     try:
         return zstandard.train_dictionary(DICTIONARY_BYTES, parts, level=LEVEL).as_bytes()
     except zstandard.ZstdError:
@@ -60,11 +73,15 @@ def _writer(tokenizer: str, dictionary: bytes):
     name = dictionary_hash(dictionary)
 
     def block(shard: int, inner: int, ids: list, counts: list[int], frames: list[bytes]) -> pa.RecordBatch:
-        offsets = np.concatenate([[0], np.cumsum([len(f) for f in frames])]).tolist()
-        first = next((x for x in ids if x is not None), None)
-        row = [[first], [shard], [inner], [name], [ids], [counts], [offsets], [b"".join(frames)]]
-        kinds = [pa.int64(), pa.int32(), pa.int64(), pa.string(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary()]
-        return pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(row, kinds, strict=True)], ["first_id", "shard", "inner", "dictionary_hash", "doc_ids", "counts", "frames", "payload"])
+        offsets = np.append(0, np.cumsum([len(f) for f in frames]))
+        own = pa.array(ids, pa.int64())
+        ends = [next((x for x in order if x is not None), None) for order in (ids, reversed(ids))]
+        row = [*ends, shard, inner, name]
+        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.string()]
+        one = lambda v: pa.ListArray.from_arrays(pa.array([0, len(v)], pa.int32()), v)
+        columns = [pa.array([v], k) for v, k in zip(row, kinds, strict=True)]
+        columns += [one(own), one(pa.array(counts, pa.int64())), one(pa.array(offsets, pa.int64())), pa.array([b"".join(frames)], pa.binary())]
+        return pa.RecordBatch.from_arrays(columns, ["first_id", "last_id", "shard", "inner", "dictionary_hash", "doc_ids", "counts", "frames", "payload"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         packer = zstandard.ZstdCompressor(level=LEVEL, dict_data=zstandard.ZstdCompressionDict(dictionary) if dictionary else None)
@@ -72,15 +89,18 @@ def _writer(tokenizer: str, dictionary: bytes):
         for batch in batches:
             names = batch.column("doc_id").to_pylist()
             shard = batch.column("shard")[0].as_py() if batch.num_rows else shard
-            for i, own in encoded(batch.column("text"), tokenizer):
-                ids.append(names[i])
-                counts.append(len(own))
-                frames.append(packer.compress(own.tobytes()))
-                size += len(frames[-1])
-                if size >= BLOCK_BYTES:
-                    yield block(shard, inner, ids, counts, frames)
-                    inner += sum(counts)
-                    ids, counts, frames, size = [], [], [], 0
+            for t in encoded(batch.column("text"), tokenizer):
+                raw = memoryview(t.ids).cast("B")
+                at = t.bounds.tolist()
+                for i in range(t.size):
+                    ids.append(names[t.first + i])
+                    counts.append(at[i + 1] - at[i])
+                    frames.append(packer.compress(raw[4 * at[i] : 4 * at[i + 1]]))
+                    size += len(frames[-1])
+                    if size >= BLOCK_BYTES:
+                        yield block(shard, inner, ids, counts, frames)
+                        inner += sum(counts)
+                        ids, counts, frames, size = [], [], [], 0
         if ids:
             yield block(shard, inner, ids, counts, frames)
 
@@ -130,7 +150,7 @@ class TokenStore:
     def document(self, doc_id: int) -> list[int] | None:
         """Ids of one document: its block by the index, its frame alone."""
         name, dictionary = self.dictionary()
-        rows = self.spark.read.schema(BLOCK_SCHEMA).parquet(f"{self.location}/blocks").where(F.col("first_id") <= doc_id).where(F.array_contains("doc_ids", doc_id))
+        rows = self.spark.read.schema(BLOCK_SCHEMA).parquet(f"{self.location}/blocks").where((F.col("first_id") <= doc_id) & (F.col("last_id") >= doc_id)).where(F.array_contains("doc_ids", doc_id))
         at = F.array_position("doc_ids", F.lit(doc_id)).cast("int")
         row = rows.select(F.element_at("frames", at).alias("a"), F.element_at("frames", at + 1).alias("b"), "payload").select(F.expr("substring(payload, a + 1, b - a)").alias("frame")).first()
         return None if row is None else np.frombuffer(_unpacker(dictionary).decompress(bytes(row["frame"])), "<u4").tolist()
@@ -145,21 +165,18 @@ def _reader(name: str, dictionary: bytes, with_ids: bool):
         unpack = _unpacker(dictionary)
         for batch in batches:
             for k in range(batch.num_rows):
-                at = {c: batch.column(c)[k].as_py() for c in ("dictionary_hash", "doc_ids", "counts", "frames", "payload", "start")}
-                if at["dictionary_hash"] != name:
-                    raise ValueError(f"a block was written with dictionary {at['dictionary_hash']}")
-                starts = at["start"] + np.concatenate([[0], np.cumsum(at["counts"])[:-1]]).astype(np.int64)
-                sums, values = [], []
-                for i in range(len(at["doc_ids"])):
-                    ids = np.frombuffer(unpack.decompress(at["payload"][at["frames"][i] : at["frames"][i + 1]]), "<u4")
-                    sums.append(crc(ids))
-                    if with_ids:
-                        values.append(pa.array(ids.astype(np.int64)))
-                columns = [pa.array(at["doc_ids"], pa.int64()), pa.array(starts), pa.array(at["counts"], pa.int64()), pa.array(sums, pa.int64())]
+                if (held := batch.column("dictionary_hash")[k].as_py()) != name:
+                    raise ValueError(f"a block was written with dictionary {held}")
+                doc_ids, counts = batch.column("doc_ids")[k].values, batch.column("counts")[k].values
+                payload, frames = memoryview(batch.column("payload")[k].as_buffer()), batch.column("frames")[k].values.to_pylist()
+                start = batch.column("start")[k].as_py()
+                bounds = np.append(0, np.cumsum(counts.to_numpy()))
+                bodies = [unpack.decompress(payload[a:b]) for a, b in zip(frames, frames[1:], strict=False)]
+                columns = [doc_ids, pa.array(start + bounds[:-1]), counts, pa.array([zlib.crc32(b) for b in bodies], pa.int64())]
                 names = ["doc_id", "start", "n_tokens", "ids_crc32"]
                 if with_ids:
-                    bounds = np.concatenate([[0], np.cumsum(at["counts"])]).astype(np.int32)
-                    columns.append(pa.ListArray.from_arrays(pa.array(bounds), pa.concat_arrays(values)))
+                    values = np.frombuffer(b"".join(bodies), "<u4").astype(np.int64)
+                    columns.append(pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(values)))
                     names.append("ids")
                 yield pa.RecordBatch.from_arrays(columns, names)
 
