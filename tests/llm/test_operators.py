@@ -46,9 +46,35 @@ def test_digest_index_goes_on(spark, tmp_path):
     two = DigestIndex(spark, at, 4)
     assert {(r["doc_id"], r["keep_id"], r["kept"]) for r in two.ingest(rows((9, "a"), (10, "c"))).collect()} == {(9, 3, False), (10, 10, True)}
     assert two.rows().count() == 3
-    plan = two.unseen(rows((1, "a")).selectExpr("text as text_sha256"))._jdf.queryExecution().executedPlan().toString()
-    assert "SortMergeJoin" in plan
+    # Two files in every bucket.
+    for lo in (100, 200):
+        two.ingest(rows(*[(i, f"t{i}") for i in range(lo, lo + 60)])).count()
+    plan = lambda: two.unseen(rows((1, "a")).selectExpr("text as text_sha256"))._jdf.queryExecution().executedPlan().toString()
+    before = plan()
+    assert "SortMergeJoin" in before and before.count("Exchange") == 1
+    two.compact()
+    assert two.rows().count() == 123
+    after = plan()
+    # One exchange and one sort are left, those of the new rows.
+    assert after.count("Exchange") == 1 and after.count("Sort [") == before.count("Sort [") - 1
+    assert {(r["doc_id"], r["keep_id"], r["kept"]) for r in two.ingest(rows((12, "d"), (11, "c"))).collect()} == {(11, 10, False), (12, 12, True)}
     two.close()
+    three = DigestIndex(spark, at, 4)
+    assert three.generation == 1 and three.rows().count() == 124
+    three.close()
+
+
+def test_exact_dedup_of_a_crowd_and_of_clashing_names(spark):
+    from tracerules.llm.exact_dedup import exact_duplicates, unique_documents
+
+    texts = ["crowd"] * 900 + [f"t{i}" for i in range(2100)] + ["pair", "pair"]
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string").repartition(6)
+    got = {r["doc_id"]: (r["keep_id"], r["group_size"], r["kept"]) for r in exact_duplicates(docs).collect()}
+    assert len(got) == len(texts) and got[0] == (899, 900, False) and got[899] == (899, 900, True) and got[3000] == (3001, 2, False) and got[900] == (900, 1, True)
+    named = spark.createDataFrame([(1, "a", "x", 1, "p"), (2, "a", "y", 2, "q"), (3, "b", "z", 3, "r")], "doc_id long, text string, __id string, __own int, row string")
+    assert sorted(tuple(r) for r in unique_documents(named).collect()) == [(2, "a", "y", 2, "q"), (3, "b", "z", 3, "r")]
+    own = spark.createDataFrame([(1, "a", True, 5)], "`my id` long, `a.text` string, kept boolean, text_sha256 int")
+    assert unique_documents(own, "my id", "a.text").collect()[0] == (1, "a", True, 5)
 
 
 # 2: token store
@@ -59,9 +85,7 @@ def library():
     from tokenizers import Tokenizer
     from tracerules.llm.tokens import default_tokenizer_path
 
-    t = Tokenizer.from_file(default_tokenizer_path())
-    t.encode_special_tokens = True
-    return t
+    return Tokenizer.from_file(default_tokenizer_path())
 
 
 def test_pieces_equal_the_library(library):
@@ -72,10 +96,53 @@ def test_pieces_equal_the_library(library):
     alphabet = [*"ab1 2'  \n\t.!,sdmtrvelé \u0085²Ⅷ٣\r", "'s", "'re", "'ll ", " '", "\n\n ", "中", "\U0001f600", "<|endoftext|>"]
     texts = ["".join(rng.choice(alphabet[: rng.choice([20, 30, 40])]) for _ in range(rng.randint(0, 40))) for _ in range(4000)]
     texts += [*map(chr, range(1, 0x3000))]
-    got = {i: ids[:-1].tolist() for i, ids in encoded(pa.array(texts), default_tokenizer_path())}
+    texts += ["a<|endoftext|>b", "<|endoftext|>", "x" * 15, "x" * 16, " " + "y" * 15, "z" * 40 + " " + "z" * 40, "7" * 8, "é" * 8, "\0", "\0\0"]
+    got = {t.first + i: t.of(i)[:-1].tolist() for t in encoded(pa.array(texts), default_tokenizer_path()) for i in range(t.size)}
     assert [i for i, e in enumerate(library.encode_batch(texts, add_special_tokens=False)) if got[i] != e.ids] == []
 
 
+def test_piece_table_finds_what_it_holds():
+    import numpy as np
+    from tracerules.llm.tokens import PieceTable
+
+    rng = np.random.default_rng(3)
+    keys = np.unique(rng.integers(0, 1 << 63, (3000, 2)).astype(np.uint64) & np.uint64(0xFF), axis=0)
+    table = PieceTable(64)
+    for lo in range(0, len(keys), 700):
+        part = keys[lo : lo + 700]
+        assert (table.find(part[:, 0], part[:, 1]) == -1).all()
+        table.add(part[:, 0], part[:, 1], np.arange(lo, lo + len(part), dtype=np.int32))
+    assert (table.find(keys[:, 0], keys[:, 1]) == np.arange(len(keys))).all()
+    assert (table.find(keys[:, 0], keys[:, 1] + np.uint64(1 << 40)) == -1).all()
+
+
+def test_encoder_forgets_and_goes_on(library, monkeypatch):
+    import pyarrow as pa
+    from tracerules.llm import tokens
+
+    monkeypatch.setattr(tokens, "KNOWN_PIECES", 50)
+    monkeypatch.setattr(tokens, "TEXT_BYTES", 200)
+    monkeypatch.setattr(tokens, "_ENCODERS", {})
+    rng = random.Random(5)
+    texts = [" ".join("".join(rng.choices("abcdefgh", k=rng.randint(1, 20))) for _ in range(30)) for _ in range(60)]
+    got = [t.of(i)[:-1].tolist() for t in tokens.encoded(pa.array(texts), tokens.default_tokenizer_path()) for i in range(t.size)]
+    assert got == [library.encode(t, add_special_tokens=False).ids for t in texts]
+
+
+def test_token_store_query_is_the_library(spark, library):
+    import zlib
+
+    import numpy as np
+
+    got = {r["doc_id"]: (r["start"], r["n_tokens"], r["ids_crc32"]) for r in queries.op2_token_store(spark, SF).collect()}
+    start, want = 0, {}
+    for d, t in sorted(pairs(docs_of(spark))):
+        ids = np.array([*library.encode(t or "", add_special_tokens=False).ids, 2], "<u4")
+        want[d] = (start, len(ids), zlib.crc32(ids.tobytes()))
+        start += len(ids)
+    assert got == want
+
+
 def test_token_store_round_trip(spark, library, tmp_path):
     import zlib
 
@@ -83,6 +150,7 @@ def test_token_store_round_trip(spark, library, tmp_path):
     from tracerules.llm.token_store import TokenStore
 
     docs = brute.edge_docs(spark).where("doc_id is not null").dropDuplicates(["doc_id"])
+    docs = docs.unionByName(spark.createDataFrame([(40, "a<|endoftext|>b")], "doc_id long, text string"), allowMissingColumns=True)
     store = TokenStore(spark, f"file://{tmp_path}/store").write(docs)
     start = 0
     got = {r["doc_id"]: r for r in store.read().collect()}
@@ -172,6 +240,19 @@ def test_spans_edges(spark):
     assert without_repeats(brute.edge_docs(spark).limit(0)).count() == 0
 
 
+def test_spans_of_rows_that_share_an_id(spark):
+    """Places belong to a row, not to an id; null ids come after all others."""
+    from tracerules.llm.sentence_spans import without_repeats
+
+    passage = " ".join(f"The {k} sentence has some words of its own." for k in range(6))
+    other = " ".join(f"Quite another text {k} stands here alone." for k in range(6))
+    twice = f"{other.replace('Quite', 'Surely')} {other.replace('Quite', 'Surely')}"
+    rows = [(1, passage), (2, f"A short start. {passage}"), (2, "Only a word."), (2, f"Second row. {passage} And an end."), (2, f"Second row. {passage} And an end."), (None, f"Nobody. {passage}"), (None, twice), (5, f"{other} Five."), (5, other)]
+    got = sorted((str(r["doc_id"]), r["text"].strip(), tuple(r["first_ids"])) for r in without_repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    once = other.replace("Quite", "Surely")
+    assert got == sorted([("1", passage, ()), ("2", "A short start.", (1,)), ("2", "Only a word.", ()), ("2", "Second row. And an end.", (1,)), ("2", "Second row. And an end.", (1,)), ("None", "Nobody.", (1,)), ("None", once, (None,)), ("5", f"{other} Five.", ()), ("5", other, ())])
+
+
 def test_spans_grow_over_short_lines(spark):
     from tracerules.llm.sentence_spans import PASSAGES, without_repeats
 
@@ -380,20 +461,62 @@ def test_packing_edges(spark, library):
     check_packing(rows, pairs(docs), library)
     assert packed(brute.edge_docs(spark)).count() > len(brute.EDGE)
     assert packed(docs.limit(0)).count() == 0
+    # Rows without an id, rows that share one, and equal rows are all packed.
+    rows = [(None, "a b"), (None, "c"), (3, "a b"), (3, "c d e"), (3, "c d e")]
+    got = packed(spark.createDataFrame(rows, "doc_id long, text string"), PackConfig(block_pieces=2)).collect()
+    assert sorted((str(r["doc_id"]), r["length"]) for r in got) == [("3", 3), ("3", 4), ("3", 4), ("None", 2), ("None", 3)]
+    assert len({(r["sequence_id"], r["offset"]) for r in got}) == 5
+
+
+def test_packing_over_blocks_is_no_worse_than_within(spark):
+    """Part-filled bins of many blocks are packed once more."""
+    from tracerules.llm.packing import PackConfig, packed
+
+    rng = random.Random(8)
+    docs = spark.createDataFrame([(i, "a " * rng.randint(1, 1500)) for i in range(400)], "doc_id long, text string")
+    used = {}
+    for n in (0, 1, 2):
+        rows = packed(docs, PackConfig(block_pieces=16, regroupings=n)).collect()
+        assert sorted((r["doc_id"], r["piece"]) for r in rows) == sorted({(r["doc_id"], r["piece"]) for r in rows})
+        used[n] = len({r["sequence_id"] for r in rows})
+    assert used[2] <= used[1] < used[0]
+
+
+@pytest.mark.parametrize("seed", [1, 2, 3])
+def test_evolution_beats_best_fit_on_triplets(seed):
+    """Three lengths fill each bin exactly in the best packing; best-fit decreasing is far from it."""
+    from tracerules.llm.packing import PackConfig, best_fit, evolved, exact_fit
+
+    rng, lengths = random.Random(seed), []
+    for _ in range(300):
+        a = rng.randint(380, 490)
+        b = rng.randint(250, (1000 - a) // 2)
+        lengths += [a, b, 1000 - a - b]
+    config = PackConfig(capacity=1000)
+    plain = best_fit(sorted(lengths, reverse=True), 1000)
+    islands = [evolved(lengths, [], config, s) for s in range(2)]
+    best = min((evolved(lengths, [*one, other[0]], config, 7)[0] for one, other in (islands, islands[::-1])), key=len)
+    assert len(best) <= 0.88 * len(plain) and len(best) < len(exact_fit(lengths, 1000))
+    # Neither first form is a must: from best-fit alone crossover and exchange gain too.
+    assert len(evolved(lengths, [plain, plain], PackConfig(capacity=1000, generations=30), 5)[0]) <= 0.97 * len(plain)
 
 
 def test_genetic_steps_keep_every_length():
     from collections import Counter
 
-    from tracerules.llm.packing import PackConfig, best_fit, crossed, evolved, mutated
+    from tracerules.llm.packing import PackConfig, best_fit, crossed, evolved, mutated, restricted
 
     rng = random.Random(1)
     lengths = [rng.randint(1, 1024) for _ in range(300)]
     a, b = best_fit(sorted(lengths, reverse=True), 1024), best_fit(lengths, 1024)
     for child in (crossed(a, b, 1024, rng), crossed(b, a, 1024, rng), mutated(b, 1024, rng)):
         assert Counter(n for x in child for n in x) == Counter(lengths) and all(sum(x) <= 1024 for x in child)
-    best = evolved(lengths, [], PackConfig(generations=6), 3)[0]
-    assert len(best) <= len(a)
+    some = rng.sample(lengths, 100)
+    assert Counter(n for x in restricted(b, some, 1024, rng) for n in x) == Counter(some)
+    for core in (16, 400):
+        people = evolved(lengths, [], PackConfig(generations=6, core_bins=core), 3)
+        assert len(people[0]) <= len(a)
+        assert all(Counter(n for x in p for n in x) == Counter(lengths) and all(sum(x) <= 1024 for x in p) for p in people)
 
 
 # 10: near duplicates

@@ -7,6 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from tracerules.operators.held import held, holding
 from tracerules.operators.ranks import ordered_sum
 from tracerules.spec import Numeric
 
@@ -28,15 +29,42 @@ def spike_of(f: Numeric, std: float | None = None) -> Column | None:
 
 
 def std_values(df: DataFrame, features: Sequence[Numeric]) -> dict[str, float]:
-    """Features whose most common value is the median and held by enough jobs: the standard request."""
-    out = {}
-    for f in features:
-        if f.std_share is None:
-            continue
-        x = F.col(f.name).cast("double")
-        row = df.where(x.isNotNull()).agg(F.percentile(x, F.lit(0.5)).alias("m"), F.count(F.lit(1)).alias("n")).first()
-        if row["n"] and df.where(x == row["m"]).count() >= f.std_share * row["n"]:
-            out[f.name] = row["m"]
+    """Features whose median is held by enough jobs: the standard request."""
+    asked = [f for f in features if f.std_share is not None]
+    if not asked:
+        return {}
+    medians = exact_quantiles(df, [(f.name, F.col(f.name).cast("double"), [0.5]) for f in asked])
+    found = [f for f in asked if medians[f.name]]
+    if not found:
+        return {}
+    x = lambda f: F.col(f.name).cast("double")
+    counts = [c for k, f in enumerate(found) for c in (F.count_if(x(f) == F.lit(medians[f.name][0])).alias(f"at{k}"), F.count(x(f)).alias(f"n{k}"))]
+    row = df.agg(*counts).first()
+    return {f.name: medians[f.name][0] for k, f in enumerate(found) if row[f"at{k}"] >= f.std_share * row[f"n{k}"]}
+
+
+def exact_quantiles(df: DataFrame, columns: Sequence[tuple[str, Column, Sequence[float]]]) -> dict[str, list[float]]:
+    """Exact interpolated quantiles of (name, values, shares) for any number of columns of any size; [] where all is null.
+
+    One pass turns all columns into (column, value) pairs, which are counted before the
+    shuffle, range-partitioned, and summed in order: no task holds a column.  The driver gets
+    one total a partition and the values at the wanted places."""
+    pairs = F.array(*[F.struct(F.lit(k).alias("k"), x.cast("double").alias("x")) for k, (_, x, _) in enumerate(columns)])
+    counts = df.select(F.inline(pairs)).where("x is not null").groupBy("k", "x").agg(F.count(F.lit(1)).alias("c"))
+    with holding():
+        placed = held(ordered_sum(counts, ["k", "x"], F.col("c"), "before"))
+        sizes = {r["k"]: (r["base"], r["n"]) for r in placed.groupBy("k").agg(F.min("before").alias("base"), F.sum("c").alias("n")).collect()}
+        at = {k: [(sizes[k][1] - 1) * s for s in columns[k][2]] for k in sizes}
+        wanted = sorted({sizes[k][0] + min(sizes[k][1] - 1, int(p) + d) for k in at for p in at[k] for d in (0, 1)})
+        there = F.exists(F.array(*[F.lit(p).cast("long") for p in wanted]), lambda p: (F.col("before") <= p) & (p < F.col("before") + F.col("c")))
+        rows = [(r["before"], r["c"], r["x"]) for r in placed.where(there).collect()] if wanted else []
+    value = {p: x for before, c, x in rows for p in wanted if before <= p < before + c}
+    out: dict[str, list[float]] = {name: [] for name, _, _ in columns}
+    for k, places in at.items():
+        base, n = sizes[k]
+        for p in places:
+            low, high = value[base + int(p)], value[base + min(n - 1, int(p) + 1)]
+            out[columns[k][0]].append(low if p == int(p) or low == high else (int(p) + 1 - p) * low + (p - int(p)) * high)
     return out
 
 
@@ -47,37 +75,35 @@ def edge_values(f: Numeric, std: dict[str, float]) -> Column:
     return x if spike is None or f.edges == "all" else F.when(spike.isNull(), x)
 
 
+def _shares(f: Numeric) -> list[float]:
+    return [k / f.bins for k in range(1, f.bins)]
+
+
 def freq_edges(df: DataFrame, features: Sequence[Numeric], std: dict[str, float] | None = None, accuracy: int | None = None) -> DataFrame:
-    """(feature, edges) of equal-frequency bins, all features in one aggregation.
+    """(feature, edges) of equal-frequency bins by the aggregate functions, all features in one aggregation.
 
-    Exact by default; with ``accuracy`` a mergeable sketch of bounded size, off by
-    at most a share of 1/accuracy of the rows.
+    Exact without ``accuracy``, but one task then holds the distinct values of every
+    column, so for small tables only; with it, a mergeable sketch of bounded size, off by
+    at most a share of 1/accuracy of the rows.  ``exact_edges`` is exact for any size.
     """
     std = std or {}
-    cuts = {b: [k / b for k in range(1, b)] for b in {f.bins for f in features}}
-    of = lambda f: (F.percentile_approx(edge_values(f, std), cuts[f.bins], accuracy) if accuracy else F.percentile(edge_values(f, std), F.array(*map(F.lit, cuts[f.bins]))))
+
+    def of(f: Numeric) -> Column:
+        x = edge_values(f, std)
+        return F.percentile_approx(x, _shares(f), accuracy) if accuracy else F.percentile(x, F.array(*map(F.lit, _shares(f))))
+
     row = df.agg(*[of(f).cast("array<double>").alias(f.name) for f in features])
     return row.select(F.inline(F.array(*[F.struct(F.lit(f.name).alias("feature"), F.col(f"`{f.name}`").alias("edges")) for f in features])))
 
 
+def exact_edges(df: DataFrame, features: Sequence[Numeric], std: dict[str, float] | None = None) -> dict[str, list[float]]:
+    """Edges of equal-frequency bins by ``exact_quantiles``, all features in one pass."""
+    return exact_quantiles(df, [(f.name, edge_values(f, std or {}), _shares(f)) for f in features])
+
+
 def ranked_edges(df: DataFrame, f: Numeric, std: dict[str, float] | None = None) -> list[float]:
-    """Exact interpolated quantiles of one column of any size: values are counted, range-partitioned and summed in order.
-
-    Unlike an exact percentile aggregate, no task holds all distinct values."""
-    x = edge_values(f, std or {})
-    counts = df.select(x.alias("x")).where("x is not null").groupBy("x").agg(F.count(F.lit(1)).alias("c"))
-    placed = ordered_sum(counts, ["x"], F.col("c"), "before").persist()
-    n = placed.agg(F.sum("c")).first()[0]
-    if not n:
-        return []
-    at = [(n - 1) * k / f.bins for k in range(1, f.bins)]
-    wanted = sorted({int(p) for p in at} | {min(n - 1, int(p) + 1) for p in at})
-    test = F.lit(False)
-    for p in wanted:
-        test = test | ((F.col("before") <= p) & (F.col("before") + F.col("c") > p))
-    rows = [(r["before"], r["c"], r["x"]) for r in placed.where(test).collect()]
-    value = lambda p: next(x for b, c, x in rows if b <= p < b + c)
-    return [value(int(p)) if p == int(p) or value(int(p)) == value(int(p) + 1) else (int(p) + 1 - p) * value(int(p)) + (p - int(p)) * value(int(p) + 1) for p in at]
+    """The exact edges of one column."""
+    return exact_edges(df, [f], std)[f.name]
 
 
 def width_edges(df: DataFrame, features: Sequence[Numeric]) -> DataFrame:
@@ -97,7 +123,7 @@ def bin_number(value: Column, edges: Sequence[float]) -> Column:
 
 def ntile_bins(df: DataFrame, f: Numeric, key: str) -> DataFrame:
     """Equal counts by global rank (equal values may be split): adds ``bin``; ties go by ``key``."""
-    placed = ordered_sum(df.where(F.col(f.name).isNotNull()), [f.name, key], F.lit(1).cast("long"), "__before").persist()
+    placed = ordered_sum(df.where(F.col(f.name).isNotNull()), [f.name, key], F.lit(1).cast("long"), "__before")
     n = placed.count()
     size, extra = divmod(n, f.bins)
     edge = extra * (size + 1)

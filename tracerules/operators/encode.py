@@ -7,8 +7,9 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracerules.operators.bins import bin_item, freq_edges, ntile_bins, std_values, width_edges
+from tracerules.operators.bins import bin_item, exact_edges, freq_edges, ntile_bins, std_values, width_edges
 from tracerules.operators.groups import activity_classes, category_item, common_values
+from tracerules.operators.held import held
 from tracerules.spec import DEFAULT, Activity, Category, Config, Numeric, Trace
 
 
@@ -34,21 +35,21 @@ class Encoded:
 
 
 def edges_of(jobs: DataFrame, features: tuple[Numeric, ...], std: dict[str, float], accuracy: int | None = None) -> dict[str, list[float]]:
-    """Edges as numbers on the driver (a few for each feature), so that plans hold literals."""
+    """Edges as numbers on the driver (a few for each feature), so that plans hold literals; exact, or by sketches of ``accuracy``."""
     out: dict[str, list[float]] = {}
     freq, width = [f for f in features if f.method == "freq"], [f for f in features if f.method == "width"]
     if freq:
-        out |= {r["feature"]: r["edges"] or [] for r in freq_edges(jobs, freq, std, accuracy).collect()}
+        out |= {r["feature"]: r["edges"] or [] for r in freq_edges(jobs, freq, std, accuracy).collect()} if accuracy else exact_edges(jobs, freq, std)
     if width:
         out |= {r["feature"]: r["edges"] or [] for r in width_edges(jobs, width).collect()}
     return {k: [e for e in v if e is not None] for k, v in out.items()}
 
 
-def items_long(jobs: DataFrame, trace: Trace) -> tuple[DataFrame, dict[str, list[float]]]:
+def items_long(jobs: DataFrame, trace: Trace, config: Config = DEFAULT) -> tuple[DataFrame, dict[str, list[float]]]:
     """job_id and ``found``: the array of item names of every job; also the edges used."""
     numeric = tuple(f for f in trace.features if isinstance(f, Numeric))
     std = std_values(jobs, numeric)
-    edges = edges_of(jobs, numeric, std)
+    edges = edges_of(jobs, numeric, std, config.edge_accuracy)
     for f in numeric:
         if f.method == "ntile":
             jobs = jobs.join(ntile_bins(jobs, f, "job_id").select("job_id", F.col("bin").alias(f"__nt_{f.name}")), "job_id", "left")
@@ -84,11 +85,11 @@ def encode(jobs: DataFrame, trace: Trace, config: Config = DEFAULT) -> Encoded:
     """Discretise, group, count, drop ubiquitous items and number the rest.
 
     Order: edges and classes come from the given jobs, so a subset is encoded anew."""
-    jobs = jobs.persist()
-    items, edges = items_long(jobs, trace)
-    items = items.persist()
+    jobs = held(jobs)
+    items, edges = items_long(jobs, trace, config)
+    items = held(items)
     n = items.count()
-    words = dictionary(items, n, config).persist()
+    words = held(dictionary(items, n, config))
     names = [r["item"] for r in words.where(~F.col("dropped")).orderBy("item").select("item").collect()]
     # The dictionary has as many rows as there are items: bins and classes, not values.
     number = F.create_map(*[F.lit(x) for i, item in enumerate(names) for x in (item, i)]) if names else F.lit(None).cast("map<string,int>")

@@ -7,6 +7,7 @@ from collections.abc import Mapping
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tracerules.operators.held import held
 from tracerules.operators.ranks import row_numbers
 from tracerules.spec import Activity, Category
 
@@ -45,7 +46,7 @@ def activity_classes(df: DataFrame, f: Activity) -> DataFrame:
     counts, at most the root of twice the jobs); values are ranked in the two
     boundary groups alone, by a distributed row number.
     """
-    counts = df.where(F.col(f.name).isNotNull()).groupBy(F.col(f.name).alias("value")).agg(F.count(F.lit(1)).alias("n")).persist()
+    counts = held(df.where(F.col(f.name).isNotNull()).groupBy(F.col(f.name).alias("value")).agg(F.count(F.lit(1)).alias("n")))
     groups = counts.groupBy("n").agg(F.count(F.lit(1)).alias("values")).withColumn("jobs", F.col("n") * F.col("values"))
     down = Window.orderBy(F.col("n").desc()).rowsBetween(Window.unboundedPreceding, -1)
     up = Window.orderBy(F.col("n")).rowsBetween(Window.unboundedPreceding, -1)
@@ -56,7 +57,7 @@ def activity_classes(df: DataFrame, f: Activity) -> DataFrame:
     last = F.greatest(F.lit(0), F.floor((F.lit(room_bottom) - F.col("below")) / F.col("n"))) if f.bottom else F.lit(0)
     quota = summed.select("n", F.least(first, F.col("values")).cast("long").alias("first"), F.least(last, F.col("values")).cast("long").alias("last"), "values")
     # As many rows as different counts: small by arithmetic, whatever the data.
-    joined = counts.join(F.broadcast(quota), "n").persist()
+    joined = held(counts.join(F.broadcast(quota), "n"))
     out = []
     for label, take in ((f.labels[0], "first"), (f.labels[1], "last")):
         whole = joined.where(F.col(take) == F.col("values")).select("value")

@@ -15,6 +15,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tracerules.operators.held import held
+
 #: Distinct prefixes of one suffix that a task may hold.
 MOST = 200_000
 
@@ -96,13 +98,14 @@ def mine(tx: DataFrame, n_items: int, n: int, least: int, max_len: int) -> DataF
     for depth in range(1, max_len):
         # One suffix item more: the prefix before each position, with equal ones summed.
         step = cond.select("suffix", "prefix", "w", F.posexplode("prefix").alias("p", "x"))
-        cond = step.groupBy(F.concat("suffix", F.array("x")).alias("suffix"), F.slice("prefix", F.lit(1), F.col("p")).alias("prefix")).agg(F.sum("w").alias("w")).persist()
-        sizes = cond.groupBy("suffix").agg(F.sum("w").alias("cnt"), F.count(F.lit(1)).alias("rows")).where(F.col("cnt") >= least).persist()
+        grown, before = F.concat("suffix", F.array("x")).alias("suffix"), F.slice("prefix", F.lit(1), F.col("p")).alias("prefix")
+        cond = held(step.groupBy(grown, before).agg(F.sum("w").alias("w")))
+        sizes = held(cond.groupBy("suffix").agg(F.sum("w").alias("cnt"), F.count(F.lit(1)).alias("rows")).where(F.col("cnt") >= least))
         if depth > 1:
             found = found.unionByName(sizes.select(F.col("suffix").alias("ranks"), "cnt"))
         small = cond.join(sizes.where(F.col("rows") <= MOST).select("suffix"), "suffix")
         found = found.unionByName(small.where(F.size("prefix") > 0).groupBy("suffix").applyInArrow(_miner(least, max_len), "ranks array<int>, cnt long"))
-        large = sizes.where(F.col("rows") > MOST).select("suffix").persist()
+        large = held(sizes.where(F.col("rows") > MOST).select("suffix"))
         if not large.limit(1).count():
             break
         cond = cond.join(large, "suffix")

@@ -5,12 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tracerules.operators.held import held
 from tracerules.operators.mining.vertical import as_frame, count, joined
 
 
 def mine(tx: DataFrame, n_items: int, n: int, least: int, max_len: int, keyword: int) -> DataFrame:
     """Itemsets holding the keyword are mined on its own jobs alone; their keyword-free parts are counted on all."""
-    own = tx.where(F.array_contains("items", keyword)).persist()
+    own = held(tx.where(F.array_contains("items", keyword)))
     level = [s for s, _ in count(own, n_items, [(i,) for i in range(n_items) if i != keyword], least)]
     have = own.count()
     found = [((keyword,), have)] if have >= least else []

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tracerules.operators.held import held
+
 
 def ordered_sum(df: DataFrame, order: list[str | Column], weight: Column, out: str) -> DataFrame:
     """Adds the sum of ``weight`` over all rows before this one in the global order of ``order``.
@@ -12,7 +14,7 @@ def ordered_sum(df: DataFrame, order: list[str | Column], weight: Column, out: s
     Rows are range-partitioned by the order; only one total for each partition
     visits the driver.  ``order`` should be unique.
     """
-    ranged = df.withColumn("__w", weight).repartitionByRange(*order).withColumn("__p", F.spark_partition_id()).persist()
+    ranged = held(df.withColumn("__w", weight).repartitionByRange(*order).withColumn("__p", F.spark_partition_id()))
     totals = sorted((r["__p"], r["s"]) for r in ranged.groupBy("__p").agg(F.sum("__w").alias("s")).collect())
     before, at = [], 0
     for p, s in totals:

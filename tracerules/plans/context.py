@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from tracerules.operators import mining
 from tracerules.operators.encode import Encoded, encode
+from tracerules.operators.held import held, release
 from tracerules.operators.prune import prune
 from tracerules.operators.rules import generate_rules
 from tracerules.spec import DEFAULT, Config, Trace
@@ -21,17 +22,17 @@ class Mined:
 
     @cached_property
     def jobs(self) -> DataFrame:
-        return self.trace.jobs(self.spark, self.sf_dir).persist()
+        return held(self.trace.jobs(self.spark, self.sf_dir))
 
     @cached_property
     def enc(self) -> Encoded:
         enc = encode(self.jobs, self.trace, self.config)
-        enc.tx = enc.tx.persist()
+        enc.tx = held(enc.tx)
         return enc
 
     @cached_property
     def itemsets(self) -> DataFrame:
-        return mining.named(mining.mine(self.enc, self.config), self.enc.names).persist()
+        return held(mining.named(mining.mine(self.enc, self.config), self.enc.names))
 
     def rules(self, keyword: str) -> DataFrame:
         """Empty where the keyword is not in the mining database (dropped, rare or absent)."""
@@ -52,11 +53,6 @@ def mined(spark: SparkSession, sf_dir: str, trace: Trace, config: Config = DEFAU
 
 
 def forget() -> None:
-    """Drop everything shared, so that a timing starts from the tables."""
-    for m in _MADE.values():
-        for name in ("itemsets", "jobs"):
-            if name in m.__dict__:
-                m.__dict__[name].unpersist()
-        if "enc" in m.__dict__:
-            m.enc.tx.unpersist()
+    """Drop everything shared and all that operators persisted, so that a timing starts from the tables."""
     _MADE.clear()
+    release()

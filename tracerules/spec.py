@@ -85,6 +85,8 @@ class Config:
     #: Items that are never dropped as ubiquitous.
     protect: tuple[str, ...] = ()
     method: str = "vertical"
+    #: None: exact bin edges; a number: sketches of bounded size, off by at most a share of 1/edge_accuracy of the jobs.
+    edge_accuracy: int | None = None
     extra: dict = field(default_factory=dict, hash=False, compare=False)
 
     def min_count(self, n: int) -> int:
