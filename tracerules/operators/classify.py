@@ -2,21 +2,38 @@
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+from dataclasses import replace
+
 from pyspark.ml.classification import DecisionTreeClassifier, LinearSVC, MultilayerPerceptronClassifier
 from pyspark.ml.clustering import KMeans
 from pyspark.ml.functions import array_to_vector
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from tracerules.operators import mining
 from tracerules.operators.encode import Encoded
+from tracerules.operators.held import held
+from tracerules.operators.prune import prune
+from tracerules.operators.rules import generate_rules
+from tracerules.spec import DEFAULT, Config
+
+
+#: Rules that one row may be tested against.
+MOST_RULES = 10_000
+
+
+def is_held_out(job: Column) -> Column:
+    """A quarter of the jobs, by the first digit of the hash of the job's name."""
+    return F.substring(F.md5(job.cast("string").cast("binary")), 1, 1).isin("0", "1", "2", "3")
 
 
 def labelled(enc: Encoded, keyword: str) -> DataFrame:
-    """tid, items without the keyword and its sister items, label, and whether the row is held out (a quarter, by hash)."""
+    """tid, items without the keyword and its sister items, label, and whether the row is held out."""
     feature = keyword.split(" = ")[0]
     sisters = [i for i, x in enumerate(enc.names) if x.split(" = ")[0] == feature]
-    held = F.pmod(F.crc32(F.col("tid").cast("string").cast("binary")), F.lit(4)) == 0
-    return enc.tx.select("tid", F.array_except("items", F.array(*map(F.lit, sisters))).alias("items"), F.array_contains("items", enc.id_of(keyword)).cast("double").alias("label"), held.alias("held_out"))
+    items = F.array_except("items", F.array(*map(F.lit, sisters)))
+    return enc.tx.select("tid", items.alias("items"), F.array_contains("items", enc.id_of(keyword)).cast("double").alias("label"), is_held_out(F.col("tid")).alias("held_out"))
 
 
 def vectors(rows: DataFrame, n: int) -> DataFrame:
@@ -35,7 +52,9 @@ def quality(rows: DataFrame, prediction: str = "prediction") -> DataFrame:
 def predict_by_rules(rows: DataFrame, rules: DataFrame, names: list[str]) -> DataFrame:
     """The keyword is foretold where any antecedent of the rules holds; the surest rule that does gives the confidence.
 
-    Rules after pruning are few, and their number doesn't follow the jobs'."""
+    Rules after pruning are few, and their number doesn't follow the jobs'; that is checked."""
+    if rules.count() > MOST_RULES:
+        raise ValueError(f"more than {MOST_RULES} rules: prune or raise the least support")
     number = F.create_map(*[F.lit(x) for i, item in enumerate(names) for x in (item, i)])
     all_rules = rules.agg(F.collect_list(F.struct(F.transform("antecedent", lambda x: number[x]).alias("ids"), "confidence")).alias("all_rules"))
     fit = F.filter("all_rules", lambda r: F.forall(r["ids"], lambda x: F.array_contains("items", x)))
@@ -43,8 +62,18 @@ def predict_by_rules(rows: DataFrame, rules: DataFrame, names: list[str]) -> Dat
     return rows.join(F.broadcast(all_rules)).withColumn("confidence", best).withColumn("prediction", (F.col("confidence") > 0).cast("double")).drop("all_rules")
 
 
-def evaluate_rules(m, keyword: str) -> DataFrame:
-    causes = m.kept(keyword).where(F.col("consequent") == F.array(F.lit(keyword)))
+def cause_rules(enc: Encoded, keyword: str, known: Sequence[str], config: Config = DEFAULT) -> DataFrame:
+    """Pruned rules from items of the features ``known`` when a job is submitted to the keyword, mined on the rows that are not held out."""
+    use = [i for i, x in enumerate(enc.names) if x.split(" = ")[0] in known or x == keyword]
+    train = held(enc.tx.where(~is_held_out(F.col("tid"))).select("tid", F.array_intersect("items", F.array(*map(F.lit, use))).alias("items")))
+    own = replace(enc, tx=train, n=train.count())
+    found = generate_rules(mining.named(mining.mine(own, config), enc.names), own.n, config, keyword)
+    return prune(found, config).where(F.col("consequent") == F.array(F.lit(keyword)))
+
+
+def evaluate_rules(m, keyword: str, known: Sequence[str]) -> DataFrame:
+    """Precision, recall and F1 on the held-out rows."""
+    causes = cause_rules(m.enc, keyword, known, m.config)
     return quality(predict_by_rules(labelled(m.enc, keyword).where("held_out"), causes, m.enc.names))
 
 

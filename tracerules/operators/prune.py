@@ -14,6 +14,9 @@ from collections.abc import Iterable
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tracerules.operators.components import components
+from tracerules.operators.held import held
+from tracerules.operators.ranks import row_numbers
 from tracerules.operators.rules import exact, key
 from tracerules.sources.scratch import Scratch
 from tracerules.spec import DEFAULT, Config
@@ -69,18 +72,18 @@ def prune(rules: DataFrame, config: Config = DEFAULT, conditions: Iterable[int]
 
     simultaneous: every pair is judged on the unpruned set, so order plays no part
     and a chain of ever stronger rules may vanish as a whole; ``rescue`` then keeps
-    the strongest rule of a wholly dropped group.  stepwise: pairs are judged pass
+    the strongest rule of each group of rules, tied by verdicts, that is wholly dropped.  stepwise: pairs are judged pass
     by pass, by length gap and then by the short rule's length, and a rule dropped
     in an earlier pass is no longer a witness.
     """
     conditions = tuple(conditions)
     if not conditions:
         return rules
-    rules = rules.persist()
+    rules = held(rules)
     verdicts = judged(nested_pairs(rules), config, conditions)
     if mode == "simultaneous":
         kept = rules.join(verdicts.select("rule_id").distinct(), "rule_id", "left_anti")
-        return kept.unionByName(rescued(rules, verdicts)) if rescue else kept
+        return kept.unionByName(rescued(rules, held(verdicts))) if rescue else kept
     if mode != "stepwise":
         raise ValueError(mode)
     # Every pass reads the one before it twice, so each is written; the tables hold rule ids alone.
@@ -97,13 +100,23 @@ def prune(rules: DataFrame, config: Config = DEFAULT, conditions: Iterable[int]
 
 
 def rescued(rules: DataFrame, verdicts: DataFrame) -> DataFrame:
-    """Of rules that only dropped rules dropped, the strongest of each role and shared consequent or antecedent."""
-    gone = verdicts.select("rule_id").distinct()
-    held = verdicts.join(gone.select(F.col("rule_id").alias("witness_id")), "witness_id", "left_anti").select("rule_id").distinct()
-    lost = rules.join(gone, "rule_id").join(held, "rule_id", "left_anti")
-    shared = F.when(F.col("role") == "C", key(F.col("consequent"))).otherwise(key(F.col("antecedent")))
-    best = Window.partitionBy("role", shared).orderBy(F.col("lift").desc(), F.col("n_xy").desc(), "rule_id")
-    return lost.withColumn("__r", F.row_number().over(best)).where("__r = 1").drop("__r")
+    """Of each group of rules that verdicts tie together and of which none stays, the rule with the highest lift.
+
+    Ties go by support and then by the rule's text."""
+    work = Scratch(rules.sparkSession, "rescue")
+    number = work.save(row_numbers(rules.select("rule_id"), ["rule_id"], "node"), "number")
+    to = lambda name, node: number.select(F.col("rule_id").alias(name), F.col("node").alias(node))
+    ties = verdicts.select("rule_id", "witness_id").join(to("rule_id", "a"), "rule_id").join(to("witness_id", "b"), "witness_id")
+    edges = work.save(ties.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
+    # The least node of a component is its root and has no row of its own.
+    found = components(edges, work, "group")
+    found = found.unionByName(found.select(F.col("root").alias("node"), "root").distinct())
+    root = found.join(number, "node").select("rule_id", "root")
+    gone = verdicts.select("rule_id").distinct().withColumn("gone", F.lit(1))
+    grouped = rules.join(root, "rule_id").join(gone, "rule_id", "left")
+    dead = grouped.groupBy("root").agg(F.count(F.lit(1)).alias("n"), F.count("gone").alias("n_gone")).where("n = n_gone").select("root")
+    best = Window.partitionBy("root").orderBy(F.round("lift", 9).desc(), F.col("n_xy").desc(), "rule_id")
+    return grouped.join(dead, "root").withColumn("__r", F.row_number().over(best)).where("__r = 1").select(*rules.columns)
 
 
 def explain_pruning(rules: DataFrame, config: Config = DEFAULT) -> DataFrame:
@@ -113,7 +126,8 @@ def explain_pruning(rules: DataFrame, config: Config = DEFAULT) -> DataFrame:
 
 def ablation(rules: DataFrame, config: Config = DEFAULT, slacks: Iterable[tuple[int, int]] = ((1, 1), (5, 4), (3, 2), (2, 1))) -> DataFrame:
     """Number of rules kept by each condition alone, by all, and by none, over a grid of both slacks on one table of pairs."""
-    pairs = nested_pairs(rules.persist()).persist()
+    rules = held(rules)
+    pairs = held(nested_pairs(rules))
     n = rules.count()
     out = None
     for lift in slacks:

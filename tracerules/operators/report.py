@@ -22,6 +22,12 @@ def prune_effect(rules: DataFrame, kept: DataFrame, width: float = 0.5) -> DataF
     return marked.groupBy("role", bucket.alias("lift_bucket")).agg(F.count(F.lit(1)).alias("n_before"), F.count("stays").alias("n_after"))
 
 
+def prune_points(rules: DataFrame, kept: DataFrame) -> DataFrame:
+    """Every rule with its measures and whether it stays: the points of a picture of support against lift."""
+    marked = rules.join(kept.select("rule_id", F.lit(True).alias("stays")), "rule_id", "left")
+    return marked.select("rule_id", "role", "support", "confidence", "lift", F.coalesce("stays", F.lit(False)).alias("kept"))
+
+
 def ecdf(df: DataFrame, value: Column, points: list[float]) -> DataFrame:
     """Share of rows at or below each point, in one aggregation: no sort of all values."""
     counts = df.agg(*[F.count(F.when(value <= F.lit(p), 1)).alias(f"c{k}") for k, p in enumerate(points)], F.count(value).alias("n"))
@@ -35,10 +41,9 @@ def status_shares(df: DataFrame, status: str) -> DataFrame:
     return counts.join(F.broadcast(counts.agg(F.sum("n").alias("all_rows")))).select("status", "n", (F.col("n").cast("double") / F.col("all_rows").cast("double")).alias("share"))
 
 
-def overview(df: DataFrame, name: str, start: Column, end: Column, user: str, device: Column | None = None) -> DataFrame:
-    """Period in days, jobs, users and devices."""
-    devices = F.count_distinct(device) if device is not None else F.lit(0).cast("long")
-    return df.agg(F.lit(name).alias("trace"), F.count(F.lit(1)).alias("jobs"), F.count_distinct(user).alias("users"), devices.alias("devices"), (F.max(end) - F.min(start)).alias("days"))
+def overview(jobs: DataFrame, name: str, user: str) -> DataFrame:
+    """Jobs and users of a trace."""
+    return jobs.agg(F.lit(name).alias("trace"), F.count(F.lit(1)).alias("jobs"), F.count_distinct(F.col(f"`{user}`")).alias("users"))
 
 
 def common_causes(rule_sets: list[tuple[str, DataFrame]]) -> DataFrame:

@@ -9,11 +9,13 @@ from tracerules.functions.measures import create_views, register_functions
 from tracerules.operators import classify
 from tracerules.operators.assemble import DAY_US, asof_join, cents, interval_join, micros, sessions, summarise_series
 from tracerules.operators.groups import activity_classes
+from tracerules.operators.mining import preview
+from tracerules.plans import oracle
 from tracerules.plans.context import mined
 from tracerules.plans.trace_queries import ORACLES, QUERIES, register, sql
 from tracerules.plans.traces import DOCL, EVT, ORD
 from tracerules.sources.tables import table
-from tracerules.spec import Activity
+from tracerules.spec import DEFAULT, Activity
 from tracerules.streaming import jobs as streams
 
 __all__ = ["ORACLES", "QUERIES"]
@@ -60,12 +62,14 @@ register("session_jobs_evt", lambda s, d: sessions(table(s, d, "events").select(
 
 def brute_pairs(s, d):
     """Nested antecedents by comparing all rules of one consequent: what the equi-join replaces; for small sets only."""
-    r = mined(s, d, EVT).rules("status = Failed").where("role = 'C' and size(consequent) = 1")
-    a, b = r.select(F.col("rule_id").alias("short_id"), F.col("antecedent").alias("xs"), F.col("consequent").alias("ys")), r.select(F.col("rule_id").alias("long_id"), F.col("antecedent").alias("xl"), F.col("consequent").alias("yl"))
-    return a.crossJoin(b).where((F.col("ys") == F.col("yl")) & (F.size("xs") < F.size("xl")) & F.forall("xs", lambda x: F.array_contains("xl", x))).select("short_id", "long_id")
+    r = mined(s, d, ORD).rules(K).where("role = 'C' and size(consequent) = 1")
+    a = r.select(F.col("rule_id").alias("short_id"), F.col("antecedent").alias("xs"), F.col("consequent").alias("ys"))
+    b = r.select(F.col("rule_id").alias("long_id"), F.col("antecedent").alias("xl"), F.col("consequent").alias("yl"))
+    inside = (F.size("xs") < F.size("xl")) & F.forall("xs", lambda x: F.array_contains("xl", x))
+    return a.crossJoin(b).where((F.col("ys") == F.col("yl")) & inside).select("short_id", "long_id")
 
 
-register("nested_pairs_bruteforce", brute_pairs, sql(EVT, "SELECT short_id, long_id FROM pairs WHERE side = 'antecedent' AND role = 'C' AND NOT contains(split_part(short_id, ' => ', 2), '|')", "status = Failed"))
+register("nested_pairs_bruteforce", brute_pairs, sql(ORD, "SELECT short_id, long_id FROM pairs WHERE side = 'antecedent' AND role = 'C' AND NOT contains(split_part(short_id, ' => ', 2), '|')", K))
 
 # Aggregation over several groupings.
 _status = lambda s, d: mined(s, d, EVT).jobs.select("status", "band", "dur")
@@ -82,7 +86,15 @@ def grouping_sets(s, d):
 register("grouping_sets_items", grouping_sets, _evt("SELECT status, band, count(*) AS n FROM jobs GROUP BY GROUPING SETS ((status), (band), ())"))
 register("percentiles_by_status", lambda s, d: _status(s, d).groupBy("status").agg(F.round(F.percentile("dur", F.lit(0.5)), 4).alias("p50"), F.round(F.percentile("dur", F.lit(0.9)), 4).alias("p90")), _evt("SELECT status, round(quantile_cont(dur, 0.5), 4) AS p50, round(quantile_cont(dur, 0.9), 4) AS p90 FROM jobs GROUP BY status"))
 register("distinct_counts", lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.count_distinct("user_id").alias("users")), "SELECT event_type, count(DISTINCT user_id) AS users FROM events GROUP BY event_type")
-register("approx_distinct", lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users")))
+
+
+def approx_users(s, d, error=0.05):
+    """Users of each event type by a sketch, held against the exact number: within three times its standard error."""
+    counts = table(s, d, "events").groupBy("event_type").agg(F.count_distinct("user_id").alias("users"), F.approx_count_distinct("user_id", error).alias("about"))
+    return counts.select("event_type", "users", (F.abs(F.col("about") - F.col("users")) <= 3 * error * F.col("users") + 1).alias("within"))
+
+
+register("approx_distinct", approx_users, "SELECT event_type, count(DISTINCT user_id) AS users, TRUE AS within FROM events GROUP BY event_type")
 register("conditional_counts", lambda s, d: table(s, d, "events").agg(F.count_if(F.col("event_type") == "error").alias("errors"), F.count_if(F.col("value") > 100).alias("large"), F.count(F.lit(1)).alias("n")), "SELECT count(*) FILTER (WHERE event_type = 'error') AS errors, count(*) FILTER (WHERE value > 100) AS large, count(*) AS n FROM events")
 
 # Windows and order.
@@ -111,7 +123,33 @@ register("string_words", lambda s, d: mined(s, d, ORD).enc.dictionary.select("it
 register("date_bands", lambda s, d: table(s, d, "events").groupBy(F.floor(F.hour("ts") / 6).cast("int").alias("band"), F.dayofweek("ts").alias("dow")).agg(F.count(F.lit(1)).alias("n")), "SELECT CAST(hour(ts) // 6 AS INTEGER) AS band, CAST(dayofweek(ts) + 1 AS INTEGER) AS dow, count(*) AS n FROM events GROUP BY ALL")
 register("array_ops_items", lambda s, d: mined(s, d, EVT).rules("status = Failed").select("rule_id", F.size(F.array_union("antecedent", "consequent")).alias("n_union"), F.size(F.array_intersect("antecedent", "consequent")).alias("n_both"), F.exists("antecedent", lambda x: x.startswith("user")).alias("has_user")), sql(EVT, "SELECT x || ' => ' || y AS rule_id, CAST(len(antecedent) + len(consequent) AS INTEGER) AS n_union, 0 AS n_both, len(list_filter(antecedent, lambda v: starts_with(v, 'user'))) > 0 AS has_user FROM rules", "status = Failed"))
 register("map_lookup", lambda s, d: table(s, d, "orders").groupBy(F.create_map(F.lit("F"), F.lit("failed"), F.lit("O"), F.lit("open"))[F.col("o_orderstatus")].alias("name")).agg(F.count(F.lit(1)).alias("n")), "SELECT CASE o_orderstatus WHEN 'F' THEN 'failed' WHEN 'O' THEN 'open' END AS name, count(*) AS n FROM orders GROUP BY 1")
-register("hash_sample_jobs", lambda s, d: mined(s, d, ORD).jobs.where(F.pmod(F.crc32(F.col("job_id").cast("string").cast("binary")), F.lit(10)) == 0).agg((F.count(F.lit(1)) > 0).alias("some")), "SELECT TRUE AS some")
+
+
+# Sampling: a preview of itemsets of up to three items on a sixteenth of the jobs, counted on all.
+PREVIEW_SHARE, PREVIEW_LEN = 0.15, 3
+
+
+def preview_itemsets(s, d):
+    enc = mined(s, d, ORD).enc
+    found = preview.mine(enc.tx, len(enc.names), PREVIEW_SHARE, PREVIEW_LEN)
+    names = F.array(*map(F.lit, enc.names))
+    text = F.array_join(F.array_sort(F.transform("itemset", lambda i: F.element_at(names, i + 1))), "|")
+    return found.select(text.alias("itemset"), F.col("k").cast("int").alias("k"), F.col("preview").cast("long").alias("preview"), F.col("cnt").cast("long").alias("cnt"))
+
+
+def _preview_sql():
+    floor = f"(SELECT greatest(1, ceil({round(PREVIEW_SHARE * 10_000)} * count(*) / 10000.0)) FROM jobs WHERE {{0}})"
+    mine = "substr(md5(CAST({0}.job_id AS VARCHAR)), 1, 1) = '0'"
+    parts = []
+    for k in range(1, PREVIEW_LEN + 1):
+        names = " || '|' || ".join(f"i{j}.item" for j in range(1, k + 1))
+        rows = "t i1 " + " ".join(f"JOIN t i{j} ON i{j}.job_id = i1.job_id AND i{j}.item > i{j - 1}.item" for j in range(2, k + 1))
+        parts.append(f"SELECT {names} AS itemset, {k} AS k, count(*) FILTER (WHERE {mine.format('i1')}) AS preview, count(*) AS cnt FROM {rows} GROUP BY 1")
+    own = f"SELECT * FROM ({' UNION ALL '.join(parts)}) WHERE preview >= {floor.format(mine.format('jobs'))}"
+    return sql(ORD, f"SELECT * FROM (WITH t AS MATERIALIZED (SELECT job_id, item FROM items JOIN dict USING (item) WHERE NOT dropped) {own})")
+
+
+register("hash_sample_jobs", preview_itemsets, _preview_sql())
 
 
 # SQL surface.
@@ -138,13 +176,49 @@ _folder = lambda d: f"{d}/events.parque[t]"
 register("stream_tumbling_share", lambda s, d: streams.run_to_table(s, _folder(d), streams.tumbling_share, "update", "tumbling", ["start_s"]), "SELECT (epoch_us(ts) // 604800000000) * 604800 AS start_s, count(*) AS n, CAST(count(*) FILTER (WHERE event_type IN ('click', 'view')) AS BIGINT) AS active FROM events GROUP BY 1")
 register("stream_sliding_share", lambda s, d: streams.run_to_table(s, _folder(d), streams.sliding_share, "update", "sliding", ["start_s"]), "SELECT start_s, count(*) AS n, CAST(count(*) FILTER (WHERE event_type IN ('click', 'view')) AS BIGINT) AS active FROM (SELECT event_type, (epoch_us(ts) // 604800000000 - k) * 604800 AS start_s FROM events, (SELECT unnest([0, 1]) AS k)) GROUP BY 1")
 register("stream_item_counts", lambda s, d: streams.run_to_table(s, _folder(d), streams.item_counts, "update", "items", ["item"]), "SELECT 'event = ' || event_type AS item, count(*) AS n FROM events GROUP BY 1")
-register("stream_session_jobs", lambda s, d: streams.run_to_table(s, _folder(d), streams.session_jobs, "append", "sessions", ["user_id", "start_s"]))
+# A session that the last watermark (a day behind the latest event) hasn't passed is still open and not written.
+SESSIONS_SQL = """WITH e AS (SELECT user_id, epoch_us(ts) AS us, event_type FROM events),
+  marked AS (SELECT *, CASE WHEN us - lag(us) OVER w < 21600000000 THEN 0 ELSE 1 END AS starts FROM e WINDOW w AS (PARTITION BY user_id ORDER BY us)),
+  numbered AS (SELECT *, sum(starts) OVER (PARTITION BY user_id ORDER BY us ROWS UNBOUNDED PRECEDING) AS number FROM marked)
+SELECT user_id, min(us) // 1000000 AS start_s, count(*) AS n, CASE WHEN bool_or(event_type = 'error') THEN 'Failed' ELSE 'Passed' END AS status
+FROM numbered GROUP BY user_id, number HAVING max(us) + 21600000000 <= (SELECT max(us) - 86400000000 FROM e)"""
+register("stream_session_jobs", lambda s, d: streams.run_to_table(s, _folder(d), streams.session_jobs, "append", "sessions", ["user_id", "start_s"]), SESSIONS_SQL)
 register("stream_rule_monitor", lambda s, d: streams.run_to_table(s, _folder(d), lambda e: streams.rule_monitor(e, s.createDataFrame([("error", "watch"), ("purchase", "good")], "event_type string, label string")), "update", "monitor", ["label"]), "SELECT CASE event_type WHEN 'error' THEN 'watch' ELSE 'good' END AS label, count(*) AS n FROM events WHERE event_type IN ('error', 'purchase') GROUP BY 1")
 register("stream_without_repeats", lambda s, d: streams.run_to_table(s, _folder(d), streams.without_repeats, "append", "once", ["event_id"]).select("event_id", "user_id"), "SELECT event_id, user_id FROM events")
 register("stream_late_counts", lambda s, d: streams.late_counts(s, table(s, d, "events").select((F.col("event_id") % 4).alias("batch"), micros("ts").alias("us")), DAY_US * 30), "WITH e AS (SELECT event_id % 4 AS batch, epoch_us(ts) AS us FROM events), t AS (SELECT batch, max(max(us)) OVER (ORDER BY batch ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS seen FROM e GROUP BY batch) SELECT e.batch, count(*) FILTER (WHERE us < seen - 2592000000000) AS late, count(*) AS n FROM e JOIN t ON e.batch = t.batch GROUP BY e.batch")
 
 # Extension: predictors that the method's text only names.
-register("rule_classifier_eval", lambda s, d: classify.evaluate_rules(mined(s, d, EVT), "status = Failed"))
+# What is known of a document before anybody has judged it.
+KNOWN = ("lang", "source", "n_chars", "n_lines", "n_words", "uniq_share", "word_len", "digits")
+
+
+def _classifier_sql(keyword):
+    """Rules are mined on the jobs that aren't held out, from known items and the keyword; the held-out ones are foretold."""
+    own, done = [], False
+    train = "substr(md5(CAST(job_id AS VARCHAR)), 1, 1) NOT IN ('0', '1', '2', '3')"
+    for name, body in oracle.steps(DOCL, DEFAULT, keyword):
+        if done:
+            body = body.replace("total", "train_total")
+        if name == "p1":
+            features = ", ".join(f"'{f}'" for f in KNOWN)
+            own.append(("train", f"SELECT items.job_id, item, item_id FROM items JOIN dict USING (item) WHERE NOT dropped AND {train} AND (items.feature IN ({features}) OR item = '{keyword}')"))
+            own.append(("train_total", f"SELECT count(*) AS n FROM jobs WHERE {train}"))
+            num, den = DEFAULT.min_support
+            own.append(("common", f"SELECT item FROM train, train_total GROUP BY item HAVING count(*) * {den} >= {num} * max(n)"))
+            body, done = "SELECT job_id, item_id AS i1 FROM train JOIN common USING (item)", True
+        own.append((name, body))
+    own.append(("causes", f"SELECT x || ' => ' || y AS rule_id, antecedent FROM kept WHERE y = '{keyword}'"))
+    own.append(("parts", "SELECT rule_id, len(antecedent) AS size, unnest(antecedent) AS item FROM causes"))
+    own.append(("held_items", f"SELECT job_id, item FROM items WHERE NOT ({train}) AND feature IN (SELECT feature FROM items WHERE feature <> '{keyword.split(' = ')[0]}')"))
+    own.append(("hits", "SELECT DISTINCT job_id FROM (SELECT job_id, rule_id FROM held_items JOIN parts USING (item) GROUP BY job_id, rule_id, size HAVING count(*) = size)"))
+    own.append(("told", f"SELECT job_id IN (SELECT job_id FROM hits) AS said, job_id IN (SELECT job_id FROM items WHERE item = '{keyword}') AS truth FROM jobs WHERE NOT ({train})"))
+    tp = "count(*) FILTER (WHERE said AND truth)"
+    ratio = lambda a, b: f"coalesce(CAST({a} AS DOUBLE) / nullif({b}, 0), 0.0)"
+    said, truth = "count(*) FILTER (WHERE said)", "count(*) FILTER (WHERE truth)"
+    return oracle.query(own, f"SELECT count(*) AS n, {ratio(tp, said)} AS precision, {ratio(tp, truth)} AS recall, {ratio('2 * ' + tp, f'({said} + {truth})')} AS f1 FROM told")
+
+
+register("rule_classifier_eval", lambda s, d: classify.evaluate_rules(mined(s, d, DOCL), "quality = q0", KNOWN), _classifier_sql("quality = q0"))
 register("tree_baseline_eval", lambda s, d: classify.evaluate_tree(mined(s, d, EVT), "status = Failed"))
 register("svm_baseline_eval", lambda s, d: classify.evaluate_svm(mined(s, d, EVT), "status = Failed"))
 register("perceptron_baseline_eval", lambda s, d: classify.evaluate_perceptron(mined(s, d, EVT), "status = Failed"))

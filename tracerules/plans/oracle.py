@@ -133,6 +133,21 @@ def stepwise(config: Config) -> list[tuple[str, str]]:
     return [*out, ("live", f"SELECT rule_id FROM live{at}")]
 
 
+def rescue() -> list[tuple[str, str]]:
+    """``stays``: the rules that stay, and of every group without one the rule with the highest lift."""
+    ties = "SELECT rule_id AS a, witness_id AS b FROM verdicts UNION SELECT witness_id, rule_id FROM verdicts"
+    alive = "SELECT x || ' => ' || y AS rule_id FROM kept"
+    reached = "WITH RECURSIVE r(rule_id) AS (SELECT rule_id FROM alive UNION SELECT b FROM r JOIN ties ON a = rule_id) SELECT rule_id FROM r"
+    lost = "SELECT DISTINCT rule_id FROM verdicts WHERE rule_id NOT IN (SELECT rule_id FROM reached)"
+    grouped = """SELECT rule_id, min(root) AS root FROM (
+  WITH RECURSIVE g(rule_id, root) AS (SELECT rule_id, rule_id FROM lost UNION SELECT b, root FROM g JOIN ties ON a = rule_id) SELECT * FROM g) GROUP BY rule_id"""
+    best = """SELECT rule_id FROM (
+  SELECT rule_id, row_number() OVER (PARTITION BY root ORDER BY round(lift, 9) DESC, n_xy DESC, rule_id) AS place
+  FROM grouped JOIN rules ON x || ' => ' || y = rule_id) WHERE place = 1"""
+    stays = "SELECT rule_id FROM alive UNION ALL SELECT rule_id FROM best"
+    return [("ties", ties), ("alive", alive), ("reached", reached), ("lost", lost), ("grouped", grouped), ("best", best), ("stays", stays)]
+
+
 def query(ctes: list[tuple[str, str]], last: str) -> str:
     """Only the steps that ``last`` needs are kept, in order."""
     import re

@@ -46,7 +46,16 @@ def _for(trace: Trace) -> None:
 
     union = " UNION ALL ".join(f"SELECT '{f.name}' AS feature, {k} AS k, round(\"e_{f.name}\"[{k}], 4) AS edge FROM e WHERE \"e_{f.name}\" IS NOT NULL" for f in numeric for k in range(1, f.bins))
     register(f"edges_freq_{t}", edges, sql(trace, union))
-    register(f"items_long_{t}", lambda s, d: mined(s, d, trace).enc.tx.select(F.col("tid").cast("string").alias("job_id"), F.explode(F.transform("items", lambda i: F.element_at(F.array(*map(F.lit, mined(s, d, trace).enc.names)), i + 1))).alias("item")), sql(trace, "SELECT CAST(job_id AS VARCHAR) AS job_id, item FROM items JOIN dict USING (item) WHERE NOT dropped"))
+    def items(s, d):
+        enc = mined(s, d, trace).enc
+        names = F.array(*map(F.lit, enc.names))
+        rows = enc.tx.select(F.col("tid").cast("string").alias("job_id"), F.explode("items").alias("i"))
+        found = rows.select("job_id", F.element_at(names, F.col("i") + 1).alias("item"))
+        # A row a job, so that whole tables compare in reasonable time.
+        return found.groupBy("job_id").agg(F.count(F.lit(1)).alias("n"), F.array_join(F.sort_array(F.collect_list("item")), "|").alias("items"))
+
+    own_items = "SELECT CAST(job_id AS VARCHAR) AS job_id, item FROM items JOIN dict USING (item) WHERE NOT dropped"
+    register(f"items_long_{t}", items, sql(trace, f"SELECT job_id, count(*) AS n, string_agg(item, '|' ORDER BY item) AS items FROM ({own_items}) GROUP BY job_id"))
     register(f"dictionary_{t}", lambda s, d: mined(s, d, trace).enc.dictionary.withColumn("item_id", F.coalesce("item_id", F.lit(-1)).cast("long")), sql(trace, "SELECT coalesce(item_id, -1) AS item_id, item, feature, n, share, dropped, reason FROM dict"))
     for method in ("fpgrowth_ml", "fptree", "apriori", "vertical"):
         register(f"itemsets_{method}_{t}", lambda s, d, m=method: flat(mining.named(mining.mine((x := mined(s, d, trace)).enc, x.config, m), x.enc.names)), sql(trace, SET_SQL))
@@ -61,6 +70,8 @@ def _for(trace: Trace) -> None:
     register(f"prune_all_{t}", lambda s, d: mined(s, d, trace).kept(key).select(RULE_COLUMNS), sql(trace, f"SELECT {RULE_SQL} FROM kept", key))
     steps = [*oracle.steps(trace, DEFAULT, key), *oracle.stepwise(DEFAULT)]
     register(f"prune_stepwise_{t}", lambda s, d: mined(s, d, trace).kept(key, mode="stepwise").select(RULE_COLUMNS), oracle.query(steps, f"SELECT {RULE_SQL} FROM rules WHERE x || ' => ' || y IN (SELECT rule_id FROM live)"))
+    rescued = oracle.query([*oracle.steps(trace, DEFAULT, key), *oracle.rescue()], f"SELECT {RULE_SQL} FROM rules WHERE x || ' => ' || y IN (SELECT rule_id FROM stays)")
+    register(f"prune_rescue_{t}", lambda s, d: mined(s, d, trace).kept(key, rescue=True).select(RULE_COLUMNS), rescued)
     for f in trace.features:
         if isinstance(f, Activity):
             from tracerules.operators.groups import activity_classes

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from tracerules.operators import mining, prune, report, rules
 from tracerules.operators.assemble import micros
-from tracerules.operators.bins import freq_edges, ntile_bins, ranked_edges, std_values, width_edges
+from tracerules.operators.bins import bin_number, exact_edges, freq_edges, ntile_bins, ranked_edges, std_values, width_edges
 from tracerules.operators.encode import KeywordLost, collapse, masks, one_hot
 from tracerules.plans.context import mined
 from tracerules.plans.trace_queries import ORACLES as _O
@@ -42,19 +42,26 @@ _workload("w8_docl_family", DOCL, "lang = de")
 _workload("w9_evt_killed", EVT, "status = Open")
 _workload("w10_ord_multi_long", ORD_MULTI, "suppliers = many")
 
-# W11: itemsets by least support over all traces.
-LEVELS = [5, 8, 10, 15, 20, 30]
+# W11: itemsets by least support over all traces, mined once at the lowest.
+LEVELS = [2, 3, 5, 8, 10, 15, 20, 30]
+LOWEST = replace(DEFAULT, min_support=(LEVELS[0], 100))
 
 
 def w11(s, d):
     out = None
     for t in TRACES.values():
-        own = mining.support_sweep(mined(s, d, t).itemsets, mined(s, d, t).enc.n, LEVELS).select(F.lit(t.name).alias("trace"), "percent", "n_itemsets")
+        m = mined(s, d, t, LOWEST)
+        own = mining.support_sweep(m.itemsets, m.enc.n, LEVELS).select(F.lit(t.name).alias("trace"), "percent", "n_itemsets")
         out = own if out is None else out.unionByName(own)
     return out
 
 
-register("w11_support_sweep", w11, " UNION ALL ".join(f"SELECT '{t.name}' AS trace, percent, n_itemsets FROM ({_O[f'support_sweep_{t.name}']})" for t in TRACES.values()))
+def _sweep(t):
+    counted = f"SELECT p, count(cnt) AS n_itemsets FROM (SELECT unnest({LEVELS}) AS p) LEFT JOIN (SELECT cnt, n FROM itemsets, total) ON cnt * 100 >= p * n GROUP BY p"
+    return f"SELECT '{t.name}' AS trace, CAST(p AS INTEGER) AS percent, n_itemsets FROM ({sql(t, counted, None, LOWEST)})"
+
+
+register("w11_support_sweep", w11, " UNION ALL ".join(_sweep(t) for t in TRACES.values()))
 
 # W12: spread of confidence and lift by trace.
 IDLE = ((ORD, "return_share = 0%"), (EVT, "active_share = 0%"), (EVTW, "active_mean = Bin1"), (DOCL, "quality = q0"))
@@ -81,6 +88,13 @@ EFFECT_SQL = "SELECT role, CAST(floor(lift / 0.5) AS BIGINT) AS lift_bucket, cou
 for _t, _k in IDLE[:3]:
     register(f"w13_prune_effect_{_t.name}", lambda s, d, t=_t, k=_k: report.prune_effect(mined(s, d, t).rules(k), mined(s, d, t).kept(k)), sql(_t, EFFECT_SQL, _k))
 
+
+# The points of the picture: every rule with its support and lift, and whether pruning keeps it.
+POINT_SQL = """SELECT x || ' => ' || y AS rule_id, role, support, confidence, lift,
+  x || ' => ' || y NOT IN (SELECT rule_id FROM verdicts) AS kept FROM rules"""
+for _t, _k in IDLE:
+    register(f"prune_points_{_t.name}", lambda s, d, t=_t, k=_k: report.prune_points(mined(s, d, t).rules(k), mined(s, d, t).kept(k)), sql(_t, POINT_SQL, _k))
+
 # W14, W15, W16: distribution of the idle metric, status shares, overview.
 POINTS = [0.0, 0.1, 0.25, 0.5, 0.75, 0.9, 1.0]
 for _name, _t, _c in (("return_share", ORD, "return_share"), ("active_share", EVT, "active_share"), ("active_mean", EVTW, "active_mean")):
@@ -89,15 +103,43 @@ for _name, _t, _c in (("ord", ORD, "status"), ("evt", EVT, "status"), ("docl", D
     register(f"w15_status_shares_{_name}", lambda s, d, t=_t, c=_c: report.status_shares(mined(s, d, t).jobs, c), sql(_t, f"SELECT {_c} AS status, count(*) AS n, CAST(count(*) AS DOUBLE) / (SELECT count(*) FROM jobs) AS share FROM jobs GROUP BY {_c}"))
 
 
+DAYS = 86_400_000_000
+
+
 def w16(s, d):
-    orders = table(s, d, "orders").select("o_custkey", F.floor(micros("o_orderdate") / 86_400_000_000).cast("long").alias("day"))
-    events = table(s, d, "events").select("user_id", "event_type", F.floor(micros("ts") / 86_400_000_000).cast("long").alias("day"))
-    one = report.overview(orders, "ord", F.col("day"), F.col("day"), "o_custkey")
-    return one.unionByName(report.overview(events, "evt", F.col("day"), F.col("day"), "user_id", F.col("event_type")))
+    """Jobs of every trace, its users, machines (suppliers of an order's lines; the other tables name none) and days."""
+    period = lambda name, c: table(s, d, name).agg((F.max(F.floor(micros(c) / DAYS)) - F.min(F.floor(micros(c) / DAYS))).cast("long").alias("days"))
+    none = s.range(1).select(F.lit(0).cast("long").alias("days"))
+    machines = table(s, d, "lineitem").agg(F.count_distinct("l_suppkey").alias("devices"))
+    nothing = s.range(1).select(F.lit(0).cast("long").alias("devices"))
+    about = ((ORD, "user", period("orders", "o_orderdate"), machines), (EVT, "user", period("events", "ts"), nothing), (EVTW, "user", period("events", "ts"), nothing), (DOC, "source", none, nothing), (DOCL, "source", none, nothing))
+    out = None
+    for t, user, days, devices in about:
+        # Each side is one row.
+        own = report.overview(mined(s, d, t).jobs, t.name, user).join(F.broadcast(devices)).join(F.broadcast(days))
+        out = own if out is None else out.unionByName(own)
+    return out
+
 
+def _overview(t, user, days="CAST(0 AS BIGINT)", devices="CAST(0 AS BIGINT)"):
+    own = sql(t, f'SELECT count(*) AS jobs, count(DISTINCT "{user}") AS users FROM jobs')
+    return f"SELECT '{t.name}' AS trace, jobs, users, {devices} AS devices, {days} AS days FROM ({own})"
 
-register("w16_overview", w16, """SELECT 'ord' AS trace, count(*) AS jobs, count(DISTINCT o_custkey) AS users, CAST(0 AS BIGINT) AS devices, max(epoch_us(o_orderdate) // 86400000000) - min(epoch_us(o_orderdate) // 86400000000) AS days FROM orders
-UNION ALL SELECT 'evt', count(*), count(DISTINCT user_id), count(DISTINCT event_type), max(epoch_us(ts) // 86400000000) - min(epoch_us(ts) // 86400000000) FROM events""")
+
+_period = lambda name, c: f"(SELECT max(epoch_us({c}) // {DAYS}) - min(epoch_us({c}) // {DAYS}) FROM {name})"
+register(
+    "w16_overview",
+    w16,
+    " UNION ALL ".join(
+        (
+            _overview(ORD, "user", _period("orders", "o_orderdate"), "(SELECT count(DISTINCT l_suppkey) FROM lineitem)"),
+            _overview(EVT, "user", _period("events", "ts")),
+            _overview(EVTW, "user", _period("events", "ts")),
+            _overview(DOC, "source"),
+            _overview(DOCL, "source"),
+        )
+    ),
+)
 
 
 # W17: all miners give one result.
@@ -123,39 +165,49 @@ def _rebinned(trace, bins, method):
 GRID = [(2, "freq"), (4, "freq"), (8, "freq"), (4, "width")]
 
 
-def w18(s, d):
-    out = None
-    for bins, method in GRID:
-        m = mined(s, d, _rebinned(EVT, bins, method))
-        own = m.rules("status = Failed").agg(F.lit(bins).alias("bins"), F.lit(method).alias("method"), F.lit(len(m.enc.names)).cast("long").alias("n_items"), F.count(F.lit(1)).alias("n_rules"))
-        out = own if out is None else out.unionByName(own)
-    return out
+def _binning(trace, keyword):
+    def plan(s, d):
+        out = None
+        for bins, method in GRID:
+            m = mined(s, d, _rebinned(trace, bins, method))
+            how = (F.lit(bins).alias("bins"), F.lit(method).alias("method"), F.lit(len(m.enc.names)).cast("long").alias("n_items"))
+            own = m.rules(keyword).agg(*how, F.count(F.lit(1)).alias("n_rules"), F.round(F.max("lift"), 7).alias("largest_lift"))
+            out = own if out is None else out.unionByName(own)
+        return out
 
+    counts = "SELECT (SELECT count(*) FROM dict WHERE NOT dropped) AS n_items, count(*) AS n_rules, round(max(lift), 7) AS largest_lift FROM rules"
+    text = " UNION ALL ".join(f"SELECT {b} AS bins, '{m}' AS method, n_items, n_rules, largest_lift FROM ({sql(_rebinned(trace, b, m), counts, keyword)})" for b, m in GRID)
+    return plan, text
 
-register("w18_binning_ablation", w18, " UNION ALL ".join(f"SELECT {b} AS bins, '{m}' AS method, n_items, n_rules FROM ({sql(_rebinned(EVT, b, m), 'SELECT (SELECT count(*) FROM dict WHERE NOT dropped) AS n_items, count(*) AS n_rules FROM rules', 'status = Failed')})" for b, m in GRID))
 
-VALUE = (Numeric("value"), Numeric("value", method="width"))
+register("w18_binning_ablation", *_binning(EVT, "status = Failed"))
+register("w18_binning_ablation_ord", *_binning(ORD, "return_share = 0%"))
 
 
-def bin_sizes(s, d):
-    events = table(s, d, "events").select("value")
-    out = None
-    for f, edges in ((VALUE[0], freq_edges(events, [VALUE[0]])), (VALUE[1], width_edges(events, [VALUE[1]]))):
-        cuts = edges.first()["edges"]
-        number = F.lit(1)
-        for e in cuts:
-            number = number + F.when(F.col("value") >= e, 1).otherwise(0)
-        own = events.groupBy(number.alias("bin")).agg(F.count(F.lit(1)).alias("n")).select(F.lit(f.method).alias("method"), "bin", "n")
-        out = own if out is None else out.unionByName(own)
-    return out
+def _bin_sizes(name, column):
+    """Rows in each bin of a long-tailed column, by both kinds of edges."""
+    freq, width = Numeric(column), Numeric(column, method="width")
+
+    def plan(s, d):
+        rows = table(s, d, name).select(F.col(column).cast("double").alias(column))
+        cuts = {"freq": exact_edges(rows, [freq])[column], "width": width_edges(rows, [width]).first()["edges"]}
+        out = None
+        for method, edges in cuts.items():
+            own = rows.groupBy(bin_number(F.col(column), edges).alias("bin")).agg(F.count(F.lit(1)).alias("n")).select(F.lit(method).alias("method"), "bin", "n")
+            out = own if out is None else out.unionByName(own)
+        return out
 
+    def sizes(method, edges):
+        number = " + ".join(["1", *[f"CASE WHEN x >= e[{k}] THEN 1 ELSE 0 END" for k in (1, 2, 3)]])
+        rows = f"SELECT CAST({column} AS DOUBLE) AS x FROM {name}"
+        return f"SELECT '{method}' AS method, CAST({number} AS INTEGER) AS bin, count(*) AS n FROM ({rows}), (SELECT {edges} AS e FROM ({rows})) GROUP BY ALL"
 
-def _sizes(method, edges):
-    number = " + ".join(["1", *[f"CASE WHEN value >= e[{k}] THEN 1 ELSE 0 END" for k in (1, 2, 3)]])
-    return f"SELECT '{method}' AS method, CAST({number} AS INTEGER) AS bin, count(*) AS n FROM events, (SELECT {edges} AS e FROM events) GROUP BY ALL"
+    at = ", ".join(f"min(x) + (max(x) - min(x)) * {k}.0 / 4.0" for k in (1, 2, 3))
+    return plan, sizes("freq", "quantile_cont(x, [0.25, 0.5, 0.75])") + " UNION ALL " + sizes("width", f"[{at}]")
 
 
-register("bins_width_value", bin_sizes, _sizes("freq", "quantile_cont(value, [0.25, 0.5, 0.75])") + " UNION ALL " + _sizes("width", "[min(value) + (max(value) - min(value)) * 1.0 / 4.0, min(value) + (max(value) - min(value)) * 2.0 / 4.0, min(value) + (max(value) - min(value)) * 3.0 / 4.0]"))
+register("bins_width_value", *_bin_sizes("events", "value"))
+register("bins_width_extendedprice", *_bin_sizes("lineitem", "l_extendedprice"))
 
 # W19: with and without the ubiquity cut; W20 is the one DEFAULT that all of the above share.
 for _t, _k in ((DOC, "quality = q0"), (DOCL, "quality = q0")):
@@ -176,9 +228,21 @@ def _k_sweep(s, d):
 
 register("bins_ntile_ablation", lambda s, d: ntile_bins(mined(s, d, ORD).jobs.select("job_id", "n_lines"), Numeric("n_lines"), "job_id").groupBy("n_lines", "bin").agg(F.count(F.lit(1)).alias("n")), sql(ORD, "SELECT n_lines, CAST(bin AS INTEGER) AS bin, count(*) AS n FROM (SELECT n_lines, ntile(4) OVER (ORDER BY CAST(n_lines AS DOUBLE), job_id) AS bin FROM jobs) GROUP BY ALL"))
 register("edges_ranked_ord", lambda s, d: s.createDataFrame([(k + 1, round(e, 4)) for k, e in enumerate(ranked_edges(mined(s, d, ORD).jobs, Numeric("total")))], "k int, edge double"), sql(ORD, " UNION ALL ".join(f"SELECT {k} AS k, round(\"e_total\"[{k}], 4) AS edge FROM e" for k in (1, 2, 3))))
-register("edges_approx_ord", lambda s, d: freq_edges(mined(s, d, ORD).jobs, [Numeric("total"), Numeric("spend")], accuracy=10_000))
 
 
+def approx_edges(s, d, accuracy=1000):
+    """Edges by bounded sketches: whether each lies within the promised share of the rows around its place."""
+    jobs, features = mined(s, d, ORD).jobs, [Numeric("total"), Numeric("spend")]
+    edges = {r["feature"]: r["edges"] for r in freq_edges(jobs, features, accuracy=accuracy).collect()}
+    tests = [(f.name, k + 1, F.count_if(F.col(f.name) < F.lit(e)), F.count_if(F.col(f.name) <= F.lit(e))) for f in features for k, e in enumerate(edges[f.name])]
+    n = F.count(F.lit(1))
+    slack = n / accuracy + 1
+    rows = [F.struct(F.lit(name).alias("feature"), F.lit(k).alias("k"), ((below <= n * k / 4 + slack) & (through >= n * k / 4 - slack)).alias("within")) for name, k, below, through in tests]
+    return jobs.agg(F.array(*rows).alias("rows")).select(F.inline("rows"))
+
+
+register("edges_approx_ord", approx_edges, " UNION ALL ".join(f"SELECT '{f}' AS feature, {k} AS k, TRUE AS within" for f in ("total", "spend") for k in (1, 2, 3)))
+
 
 def spike_mode(s, d):
     """The standard request: lines of at most one tax value made the mode, as a column with a spike at its median."""
@@ -262,17 +326,29 @@ register("keyword_protected_doc", lambda s, d: mined(s, d, DOC, PROTECT).enc.dic
 register("prune_verdicts", lambda s, d: prune.explain_pruning(mined(s, d, ORD).rules(KEY)), sql(ORD, "SELECT rule_id, condition, outcome, witness_id FROM verdicts", KEY))
 
 
+SLACKS = ((1, 1), (5, 4), (3, 2), (2, 1))
+
+
 def slack_sweep(s, d):
-    return prune.ablation(mined(s, d, ORD).rules(KEY), DEFAULT, ((1, 1), (3, 2), (2, 1)))
+    return prune.ablation(mined(s, d, ORD).rules(KEY), DEFAULT, SLACKS)
 
 
-def _slack(lift, supp):
-    own = replace(DEFAULT, c_lift=lift, c_supp=supp)
-    kept = ", ".join(f"(SELECT count(*) FROM rules) - (SELECT count(DISTINCT rule_id) FROM verdicts WHERE condition = {c}) AS kept_{c}" for c in (1, 2, 3, 4))
-    return sql(ORD, f"SELECT CAST({lift[0] / lift[1]} AS DOUBLE) AS c_lift, CAST({supp[0] / supp[1]} AS DOUBLE) AS c_supp, (SELECT count(*) FROM rules) AS n_rules, {kept}, (SELECT count(*) FROM rules) - (SELECT count(DISTINCT rule_id) FROM verdicts) AS kept_all", KEY, own)
+def _slack_sql():
+    """All pairs against all settings: which rules each condition drops, counted."""
+    grid = ", ".join(f"({ln}, {ld}, {sn}, {sd})" for ln, ld in SLACKS for sn, sd in SLACKS)
+    beats = lambda a, b: f"CAST({a}_xy AS HUGEINT) * {b}_n * ln >= CAST({b}_xy AS HUGEINT) * {a}_n * ld"
+    condition = "CASE WHEN side = 'antecedent' THEN CASE WHEN role = 'C' THEN 1 ELSE 4 END ELSE CASE WHEN role = 'C' THEN 3 ELSE 2 END END"
+    held = f"SELECT ln, ld, sn, sd, short_id, long_id, {condition} AS c, {beats('s', 'g')} AS short_holds, {beats('g', 's')} AS long_holds, g_xy * sn >= s_xy * sd AS enough FROM pairs, (VALUES {grid}) AS grid(ln, ld, sn, sd)"
+    gone = f"""SELECT ln, ld, sn, sd, c, CASE
+      WHEN c <> 2 AND short_holds THEN long_id WHEN c = 1 AND enough THEN short_id
+      WHEN c = 2 AND NOT long_holds THEN long_id WHEN c = 2 AND enough THEN short_id END AS rule_id FROM ({held})"""
+    all_rules = "(SELECT count(*) FROM rules)"
+    kept = ", ".join(f"{all_rules} - count(DISTINCT CASE WHEN c = {c} THEN rule_id END) AS kept_{c}" for c in (1, 2, 3, 4))
+    last = f"SELECT ln / CAST(ld AS DOUBLE) AS c_lift, sn / CAST(sd AS DOUBLE) AS c_supp, {all_rules} AS n_rules, {kept}, {all_rules} - count(DISTINCT rule_id) AS kept_all FROM ({gone}) GROUP BY ln, ld, sn, sd"
+    return sql(ORD, last, KEY)
 
 
-register("prune_slack_sweep", slack_sweep, " UNION ALL ".join(f"SELECT * FROM ({_slack(a, b)})" for a in ((1, 1), (3, 2), (2, 1)) for b in ((1, 1), (3, 2), (2, 1))))
+register("prune_slack_sweep", slack_sweep, _slack_sql())
 register("prune_none_ord", lambda s, d: mined(s, d, ORD).kept(KEY, conditions=()).select(RULE_COLUMNS), sql(ORD, f"SELECT {RULE_SQL} FROM rules", KEY))
 
 # Across traces.
