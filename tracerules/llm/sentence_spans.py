@@ -16,20 +16,23 @@ up to each sentence are posted, so that ``run`` sentences or more with
 ``min_words`` words or more always lie under posted runs from their first to their
 last; such a run is known by its words alone, wherever its sentences end.
 
-One aggregation finds the least document of each run's hash, a join tells every
-other holder, and sentences under any run that is not the first of its kind are
-removed: the first is the one in the least doc_id, and there the earliest.
+Runs are shuffled once, by hash; there they are sorted by hash and doc_id, so that each
+run's first holder is known when the others pass, and sentences under any run that is
+not the first of its kind are removed: the first is the one in the least doc_id, and
+there the earliest.  Texts are joined with what is to be removed only at the end.
 
-Shuffled are hashes, ids and positions; a hash with a third of all rows is
-combined before the shuffle and its join partition is split at run time.  Runs are
-made twice, for the aggregation and for the join, as a table of them takes more
-disk than that takes time.  Texts are joined with what is to be removed only at the
-end.
+Runs that a large part of the documents hold would all meet in one task.  A sample of
+the documents names them, at most ``MOST_COMMON``; they are not shuffled but saved, their
+first holders come from an aggregation that is combined before its shuffle, and these few
+are broadcast.  What the sample says bears on the way alone, never on the result.
 
 Defined results: null and empty texts have no sentences; texts with fewer
-sentences than a run are left alone; rows that repeat a doc_id count as one
-holder; rows with a null id lose only repeats within their own text; an empty table
-gives an empty result; only id and text are read.
+sentences than a run are left alone; a text of any length is cut whole.  Rows that
+share a doc_id are one holder, whatever their texts: what only they hold stays in
+each of them, and each row loses only what repeats in its own text or is first held
+by a lesser id.  Rows with a null id are one such holder after all ids.  Rows that
+share id and text are treated alike; an empty table gives an empty result; only id
+and text are read.
 """
 
 from __future__ import annotations
@@ -39,14 +42,19 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tracerules.llm.words import NOT_BLANK, Chunk, chunks, mix, spans, word_hashes
+from tracerules.sources.scratch import Scratch
 
 _STOP = np.zeros(256, bool)
 _STOP[[33, 46, 63]] = True
 _SALT = np.uint64(0x9E3779B97F4A7C15)
+#: One of so many documents is in the sample that names common runs.
+SAMPLED = 64
+#: A run is common if more than one of so many sampled documents hold it, and no fewer than ``LEAST_SEEN``.
+COMMON_PARTS, LEAST_SEEN, MOST_COMMON = 500, 8, 1000
 #: Odd, so that it has an inverse: hashes of words are summed times its powers.
 _BASE = 0xD1342543DE82EF95
 _UNBASE = pow(_BASE, -1, 1 << 64)
@@ -151,27 +159,69 @@ def _grown_runs(words: np.ndarray, hashes: np.ndarray, cut: np.ndarray, doc: np.
     return doc[first], first - cut[doc[first]], last - first, mix(total + _SALT * (word[last] - word[first]).astype(np.uint64))
 
 
-def _poster(config: SpanConfig):
+def _poster(config: SpanConfig, common: np.ndarray, wanted: bool):
+    """Runs of every text: the common ones (hashes in a sorted array), or all others."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = batch.column("doc_id")
+            ids, keys = batch.column("doc_id"), batch.column("key")
             for chunk in chunks(batch.column("text")):
                 doc, place, size, hashes = runs(chunk, config)
+                if len(common):
+                    at = np.minimum(np.searchsorted(common, hashes), len(common) - 1)
+                    mine = np.flatnonzero((common[at] == hashes) == wanted)
+                    doc, place, size, hashes = doc[mine], place[mine], size[mine], hashes[mine]
                 order = np.lexsort((place, hashes, doc))
                 again = np.zeros(len(doc), bool)
                 a, b = order[1:], order[:-1]
                 again[a] = (doc[a] == doc[b]) & (hashes[a] == hashes[b])
-                yield pa.RecordBatch.from_arrays([ids.take(pa.array(doc + chunk.first)), pa.array(place * config.step + size), pa.array(hashes.view(np.int64)), pa.array(again)], ["doc_id", "span", "hash", "again"])
+                at = pa.array(doc + chunk.first)
+                # One number for the place, the size and whether the text has the run before.
+                span = 2 * (place * config.step + size) + again
+                yield pa.RecordBatch.from_arrays([ids.take(at), keys.take(at), pa.array(span), pa.array(hashes.view(np.int64))], ["doc_id", "key", "span", "hash"])
 
     return run
 
 
+POSTED = "doc_id long, key long, span long, hash long"
+
+
+def _rows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """doc_id, text and a key that tells rows of one doc_id apart by their texts."""
+    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{text_col}`"), F.lit("")).alias("text"))
+    return own.withColumn("key", F.xxhash64("text"))
+
+
+def common_runs(rows: DataFrame, config: SpanConfig) -> np.ndarray:
+    """Hashes of runs that a sample finds in a large part of its documents, sorted; most common first where there are too many."""
+    sample = rows.where(F.pmod(F.xxhash64("key", "doc_id"), F.lit(SAMPLED)) == 0)
+    n = sample.count()
+    posted = sample.mapInArrow(_poster(config, np.zeros(0, np.uint64), False), POSTED)
+    often = posted.groupBy("hash").agg(F.count(F.lit(1)).alias("held")).where((F.col("held") >= LEAST_SEEN) & (F.col("held") * COMMON_PARTS > n))
+    found = [r["hash"] for r in often.orderBy(F.desc("held"), "hash").limit(MOST_COMMON).collect()]
+    return np.sort(np.array(found, np.int64).view(np.uint64))
+
+
 def repeated_runs(docs: DataFrame, config: SpanConfig, id_col: str, text_col: str) -> DataFrame:
-    """doc_id, span (first sentence times ``step``, plus their number), first_id and again (also earlier in its own text) of every run that is not the first of its kind."""
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    posted = own.mapInArrow(_poster(config), "doc_id long, span long, hash long, again boolean")
-    held = posted.groupBy("hash").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("held")).where("held > 1").select("hash", "first_id")
-    return posted.join(held, "hash").where(F.col("again") | (F.col("first_id") < F.col("doc_id"))).select("doc_id", "span", "first_id", "again")
+    """doc_id, key, span (first sentence times ``step``, plus their number), first_id and again (also earlier in its own text) of every run that is not the first of its kind."""
+    rows = _rows(docs, id_col, text_col)
+    common = common_runs(rows, config)
+    posted = rows.mapInArrow(_poster(config, common, False), POSTED)
+    # Null ids come last; the frame grows row by row, so it needs no more than its first row.
+    held = posted.withColumn("first_id", F.first("doc_id").over(Window.partitionBy("hash").orderBy(F.asc_nulls_last("doc_id")).rowsBetween(Window.unboundedPreceding, Window.currentRow)))
+    found = _later(held)
+    if len(common):
+        crowd = Scratch(docs.sparkSession, "spans").save(rows.mapInArrow(_poster(config, common, True), POSTED), "common")
+        # Least ids pass over nulls.
+        first = crowd.groupBy("hash").agg(F.min("doc_id").alias("first_id"))
+        found = found.unionByName(_later(crowd.join(F.broadcast(first), "hash")))
+    return found
+
+
+def _later(held: DataFrame) -> DataFrame:
+    again = F.col("span") % 2 == 1
+    later = F.col("first_id").isNotNull() & (F.col("doc_id").isNull() | (F.col("first_id") < F.col("doc_id")))
+    return held.where(again | later).select("doc_id", "key", F.shiftright("span", 1).alias("span"), "first_id", again.alias("again"))
 
 
 def _cutter(config: SpanConfig):
@@ -205,8 +255,11 @@ def without_repeats(docs: DataFrame, config: SpanConfig = SpanConfig(), id_col:
     """doc_id, text (what is left), n_sentences (before), removed (their numbers) and first_ids (who holds them first)."""
     found = repeated_runs(docs, config, id_col, text_col)
     # A document that repeats itself is among the holders.
-    own_id = F.when(F.max("again"), F.array(F.col("doc_id"))).otherwise(F.array().cast("array<long>"))
-    by_doc = found.groupBy("doc_id").agg(F.collect_set("span").alias("spans"), F.sort_array(F.array_union(F.collect_set("first_id"), own_id)).alias("first_ids")).withColumnRenamed("doc_id", "__id")
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    joined = own.join(by_doc, F.col("doc_id") == F.col("__id"), "left").select("doc_id", "text", "spans", F.coalesce("first_ids", F.array().cast("array<long>")).alias("first_ids"))
+    none = F.array().cast("array<long>")
+    own_id = F.when(F.max("again"), F.array(F.col("doc_id"))).otherwise(none)
+    holders = F.sort_array(F.array_union(F.collect_set("first_id"), own_id)).alias("first_ids")
+    by_row = found.groupBy("doc_id", "key").agg(F.collect_set("span").alias("spans"), holders)
+    own = _rows(docs, id_col, text_col).alias("own")
+    match = (F.col("own.key") == F.col("by.key")) & F.col("own.doc_id").eqNullSafe(F.col("by.doc_id"))
+    joined = own.join(by_row.alias("by"), match, "left").select("own.doc_id", "own.text", "spans", F.coalesce("first_ids", none).alias("first_ids"))
     return joined.mapInArrow(_cutter(config), "doc_id long, text string, n_sentences long, removed array<int>, first_ids array<long>")
