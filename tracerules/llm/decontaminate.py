@@ -5,15 +5,18 @@ of ``window`` consecutive words of an item, or the whole of a shorter item, is a
 pattern.  Document texts are normalised the same way and scanned once; a match
 covers whole words, and word numbers map back to offsets of the original text.
 
-The patterns travel with the tasks, so their size is checked: beyond
-``MAX_PATTERN_BYTES`` the windows are cut in parts of that size, each part has its
-own automaton and its own scan, and the parts' hits are united by a key that every
-row is saved with; results are the same for any number of parts.
+The patterns travel with the tasks and an automaton takes some forty bytes for each
+of theirs, so their size is checked: beyond ``MAX_PATTERN_BYTES`` the windows are cut in
+parts of that size, of which the driver holds one at a time, and each part has its own
+automaton and scan.  The first scan tells every row's hits, the others the hits of rows
+that have any, which are added to all rows of the same id and text; a row's result
+doesn't depend on the number of parts.  Every further part costs one more scan.
 
 Defined results: null or empty texts have no words and no hits; null or wordless
 items give no window; equal windows of several items count for all of them; hits
-that overlap count each word once; an empty benchmark hits nothing; repeated rows
-are judged one by one.  Only id and text are read.
+that overlap count each word once; an empty benchmark hits nothing; a text of any
+length is scanned whole; rows are judged one by one, whether or not they share an id
+or have none.  Only id and text are read; other columns may have any name.
 """
 
 from __future__ import annotations
@@ -27,13 +30,12 @@ from dataclasses import dataclass
 import ahocorasick
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tracerules.llm.words import ALNUM, LOWER, chunks
-from tracerules.sources.scratch import Scratch
 
-MAX_PATTERN_BYTES = 64 << 20
+MAX_PATTERN_BYTES = 8 << 20
 #: Lower-cased word bytes, and a blank for every other byte.
 NORMAL = np.where(ALNUM, LOWER, np.uint8(32)).astype(np.uint8)
 WORDS = re.compile(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+")
@@ -56,7 +58,7 @@ def windows(items: DataFrame, config: WindowConfig, id_col: str, text_col: str)
     The test sets are read through an iterator, one partition at a time."""
     part: dict[bytes, list[str]] = defaultdict(list)
     size = 0
-    for row in items.select(F.col(id_col).cast("string").alias("i"), F.col(text_col).alias("t")).toLocalIterator():
+    for row in items.select(F.col(f"`{id_col}`").cast("string").alias("i"), F.col(f"`{text_col}`").alias("t")).toLocalIterator():
         words = normal_words(row["t"])
         for k in range(max(1, len(words) - config.window + 1) if words else 0):
             key = b" " + b" ".join(words[k : k + config.window]) + b" "
@@ -123,12 +125,28 @@ SPANS = "array<struct<first_word:long,end_word:long,start:long,end:long>>"
 FOUND = f"n_words long, spans {SPANS}, items array<string>"
 
 
-def _scan_part(patterns: dict[bytes, list[str]]):
-    name = hashlib.sha256(b"\0".join(k + repr(v).encode() for k, v in sorted(patterns.items()))).hexdigest()
+SPAN_TYPE = pa.list_(pa.struct([(x, pa.int64()) for x in ("first_word", "end_word", "start", "end")]))
+
+
+class Part:
+    """One automaton's windows, broadcast, and a name that a worker knows its scanner by."""
+
+    def __init__(self, docs: DataFrame, patterns: dict[bytes, list[str]]) -> None:
+        self.name = hashlib.sha256(b"\0".join(k + repr(v).encode() for k, v in sorted(patterns.items()))).hexdigest()
+        self.patterns = docs.sparkSession.sparkContext.broadcast(patterns)
+
+
+def _parts(docs: DataFrame, items: DataFrame, config: WindowConfig, item_col: str, item_text_col: str) -> list[Part]:
+    return [Part(docs, p) for p in windows(items, config, item_col, item_text_col)] or [Part(docs, {})]
+
+
+def _scan_part(part: Part, hits_only: bool = False):
+    name, patterns = part.name, part.patterns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        scanner = Scanner.of(name, patterns)
+        scanner = None
         for batch in batches:
+            scanner = scanner or Scanner.of(name, patterns.value)
             counts, hits, owners = [], [], []
             for chunk in chunks(batch.column("text")):
                 body = chunk.data.tobytes()
@@ -139,8 +157,10 @@ def _scan_part(patterns: dict[bytes, list[str]]):
                     counts.append(n)
                     hits.append([{"first_word": a, "end_word": b, "start": s, "end": e} for (a, b), (s, e) in zip(hit, where, strict=True)])
                     owners.append(sorted(items))
-            spans = pa.list_(pa.struct([(x, pa.int64()) for x in ("first_word", "end_word", "start", "end")]))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(counts, pa.int64()), pa.array(hits, spans), pa.array(owners, pa.list_(pa.string()))], ["doc_id", "n_words", "spans", "items"])
+            names = [c for c in batch.schema.names if c != "text"]
+            found = [pa.array(counts, pa.int64()), pa.array(hits, SPAN_TYPE), pa.array(owners, pa.list_(pa.string()))]
+            out = pa.RecordBatch.from_arrays([*(batch.column(c) for c in names), *found], [*names, "n_words", "spans", "items"])
+            yield out.filter(pa.array([bool(h) for h in hits], pa.bool_())) if hits_only else out
 
     return run
 
@@ -157,30 +177,36 @@ def _united(spans_col: str):
 
 def contamination(docs: DataFrame, items: DataFrame, config: WindowConfig = WindowConfig(), id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """doc_id, n_words, n_hit, spans (word numbers and original character offsets), items (sorted ids), contaminated."""
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    parts = list(windows(items, config, item_col, item_text_col)) or [{}]
-    if len(parts) == 1:
-        found = own.mapInArrow(_scan_part(parts[0]), f"doc_id long, {FOUND}")
-    else:
-        keyed = _keyed(own)
-        found = _scan_parts(keyed, parts, "text").join(keyed.select("__row", "doc_id"), "__row").select("doc_id", "n_words", "spans", "items")
-    return _judged(found, config)
+    parts = _parts(docs, items, config, item_col, item_text_col)
+    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
+    return _judged(_found(own, parts), config).select("doc_id", "n_words", "spans", "items", "n_hit", "contaminated")
+
 
+#: With the id, what tells rows apart whose results differ.
+KEYS = ("key_a", "key_b")
 
-def _keyed(rows: DataFrame) -> DataFrame:
-    """The rows with a number of their own, saved so that every scan finds the same one."""
-    return Scratch(rows.sparkSession, "windows").save(rows.withColumn("__row", F.monotonically_increasing_id()), "rows")
 
+def _key(text: Column) -> list[Column]:
+    return [F.xxhash64(text).alias("key_a"), F.hash(text).alias("key_b")]
 
-def _scan_parts(keyed: DataFrame, parts: list[dict[bytes, list[str]]], text_col: str) -> DataFrame:
-    """__row, n_words, spans and items over all parts, for every row."""
-    rows = keyed.select(F.col("__row").alias("doc_id"), F.col(text_col).alias("text"))
-    scans = [rows.mapInArrow(_scan_part(p), f"doc_id long, {FOUND}") for p in parts]
-    every = scans[0]
-    for s in scans[1:]:
-        every = every.unionByName(s)
-    items = F.array_sort(F.array_distinct(F.flatten(F.collect_list("items"))))
-    return every.groupBy(F.col("doc_id").alias("__row")).agg(F.max("n_words").alias("n_words"), F.flatten(F.collect_list("spans")).alias("spans"), items.alias("items"))
+
+def _found(own: DataFrame, parts: list[Part]) -> DataFrame:
+    """doc_id, n_words, spans and items of every row (and its keys, if there are several parts)."""
+    if len(parts) == 1:
+        return own.mapInArrow(_scan_part(parts[0]), f"doc_id long, {FOUND}")
+    schema = f"doc_id long, key_a long, key_b int, {FOUND}"
+    keyed = own.select("doc_id", *_key(F.col("text")), "text")
+    every = keyed.mapInArrow(_scan_part(parts[0]), schema)
+    more = None
+    for p in parts[1:]:
+        scan = keyed.mapInArrow(_scan_part(p, hits_only=True), schema)
+        more = scan if more is None else more.unionByName(scan)
+    # Rows of one id and text have equal hits, so sets of them are those of one row.
+    others = more.groupBy("doc_id", *KEYS).agg(F.flatten(F.collect_set("spans")).alias("more_spans"), F.flatten(F.collect_set("items")).alias("more_items"))
+    match = [F.col(f"a.{k}") == F.col(f"b.{k}") for k in KEYS] + [F.col("a.doc_id").eqNullSafe(F.col("b.doc_id"))]
+    both = every.alias("a").join(others.alias("b"), match, "left")
+    joined = lambda x, y: F.concat(x, F.coalesce(y, F.array().cast(dict(every.dtypes)[x])))
+    return both.select("a.doc_id", *[f"a.{k}" for k in KEYS], "n_words", joined("spans", F.col("more_spans")).alias("spans"), F.array_sort(F.array_distinct(joined("items", F.col("more_items")))).alias("items"))
 
 
 def _judged(found: DataFrame, config: WindowConfig) -> DataFrame:
@@ -188,22 +214,25 @@ def _judged(found: DataFrame, config: WindowConfig) -> DataFrame:
     return found.withColumn("n_hit", n_hit).withColumn("contaminated", (F.col("n_hit") > 0) & (config.per * F.col("n_hit") >= F.col("n_words")))
 
 
-def clean_documents(docs: DataFrame, items: DataFrame, config: WindowConfig = WindowConfig(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def clean_documents(docs: DataFrame, items: DataFrame, config: WindowConfig = WindowConfig(), text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """Rows of ``docs`` that are not contaminated, with all their columns."""
-    parts = list(windows(items, config, "item_id", "text")) or [{}]
+    parts = _parts(docs, items, config, item_col, item_text_col)
     if len(parts) == 1:
         return docs.mapInArrow(_filter_part(parts[0], config, text_col), docs.schema)
-    keyed = _keyed(docs)
-    bad = _judged(_scan_parts(keyed, parts, text_col), config).where("contaminated").select("__row")
-    return keyed.join(bad, "__row", "left_anti").select(*docs.columns)
+    # The text alone decides; a row travels as one column, so no name can clash.
+    text = F.col(f"`{text_col}`")
+    own = docs.select(F.lit(None).cast("long").alias("doc_id"), text.alias("text"))
+    bad = _judged(_found(own, parts), config).where("contaminated").select(*KEYS)
+    held = docs.select(F.struct("*").alias("row"), *_key(text))
+    return held.join(bad, list(KEYS), "left_anti").select("row.*")
 
 
-def _filter_part(patterns: dict[bytes, list[str]], config: WindowConfig, text_col: str):
-    scan = _scan_part(patterns)
+def _filter_part(part: Part, config: WindowConfig, text_col: str):
+    scan = _scan_part(part)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            one = pa.RecordBatch.from_arrays([pa.nulls(batch.num_rows, pa.int64()), batch.column(text_col)], ["doc_id", "text"])
+            one = pa.RecordBatch.from_arrays([batch.column(text_col)], ["text"])
             found = next(scan(iter([one])))
             keep = []
             for n, spans in zip(found.column("n_words").to_pylist(), found.column("spans").to_pylist(), strict=True):
