@@ -75,19 +75,46 @@ def interval_join(samples: DataFrame, jobs: DataFrame, node: str, at: str, start
     return left.join(right, [node, "__b"]).where((F.col(at) >= F.col(start)) & (F.col(at) <= F.col(end))).drop("__b")
 
 
-def asof_join(left: DataFrame, right: DataFrame, key: str, left_at: str, right_at: str, value: str, out: str) -> DataFrame:
-    """The last value on the right at or before each row on the left: one sort of both together, no pairs."""
+def _carried(buckets: DataFrame, key: str, value: Column, out: str) -> DataFrame:
+    """``value`` over the buckets of a key before each: a row a bucket, so no key's rows meet in one task."""
+    before = Window.partitionBy(key).orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)
+    return buckets.select(F.col(key).alias("__k"), F.col("__b").alias("__c"), value.over(before).alias(out))
+
+
+def _with_carried(rows: DataFrame, carried: DataFrame, key: str) -> DataFrame:
+    return rows.join(carried, F.col(key).eqNullSafe(F.col("__k")) & (F.col("__b") == F.col("__c")), "left").drop("__k", "__c")
+
+
+def asof_join(left: DataFrame, right: DataFrame, key: str, left_at: str, right_at: str, value: str, out: str, width: int = DAY_US) -> DataFrame:
+    """The last value on the right at or before each row on the left, without pairs.
+
+    Both sides are sorted together within a key's stretch of ``width``; what no earlier row
+    of the stretch tells is carried over from the stretches before, of which each is one
+    row.  So a key with a third of all rows is many tasks' work."""
     none = F.lit(None)
     kinds = dict(left.dtypes)
     rows = left.withColumn("__v", none.cast(dict(right.dtypes)[value])).withColumn("__t", F.col(left_at)).withColumn("__side", F.lit(1))
     base = right.select(*[(F.col(key) if c == key else none.cast(kinds[c])).alias(c) for c in left.columns], F.col(value).alias("__v"), F.col(right_at).alias("__t"), F.lit(0).alias("__side"))
-    run = Window.partitionBy(key).orderBy("__t", "__side").rowsBetween(Window.unboundedPreceding, 0)
-    both = rows.unionByName(base).withColumn(out, F.last("__v", ignorenulls=True).over(run))
-    return both.where("__side = 1").drop("__v", "__t", "__side")
-
-
-def sessions(df: DataFrame, key: str, at: str, gap: int) -> DataFrame:
-    """Adds ``session``: rows of a key stay together while at most ``gap`` lies between neighbours."""
-    order = Window.partitionBy(key).orderBy(at)
-    new = (F.col(at) - F.lag(at).over(order) > gap).cast("int")
-    return df.withColumn("session", F.sum(F.coalesce(new, F.lit(0))).over(order.rangeBetween(Window.unboundedPreceding, 0)))
+    both = rows.unionByName(base).withColumn("__b", F.floor(F.col("__t") / F.lit(width)).cast("long"))
+    run = Window.partitionBy(key, "__b").orderBy("__t", "__side").rowsBetween(Window.unboundedPreceding, 0)
+    inside = both.withColumn("__in", F.last("__v", ignorenulls=True).over(run)).where("__side = 1")
+    last = both.groupBy(key, "__b").agg(F.max_by("__v", F.when(F.col("__v").isNotNull(), F.col("__t"))).alias("__last"))
+    joined = _with_carried(inside, _carried(last, key, F.last("__last", ignorenulls=True), "__before"), key)
+    return joined.withColumn(out, F.coalesce("__in", "__before")).drop("__v", "__t", "__side", "__b", "__in", "__before")
+
+
+def sessions(df: DataFrame, key: str, at: str, gap: int, width: int = DAY_US) -> DataFrame:
+    """Adds ``session``: rows of a key stay together while at most ``gap`` lies between neighbours.
+
+    Rows are sorted within a key's stretch of ``width``; the time of the row before a stretch
+    and the number of sessions begun before it are carried over from the stretches before."""
+    rows = df.withColumn("__b", F.floor(F.col(at) / F.lit(width)).cast("long"))
+    order = Window.partitionBy(key, "__b").orderBy(at)
+    top = rows.groupBy(key, "__b").agg(F.max(at).alias("__top"))
+    known = _with_carried(rows, _carried(top, key, F.max("__top"), "__seen"), key)
+    before = F.coalesce(F.lag(at).over(order), F.col("__seen"))
+    marked = known.withColumn("__new", F.coalesce((F.col(at) - before > gap).cast("long"), F.lit(0).cast("long")))
+    begun = marked.groupBy(key, "__b").agg(F.sum("__new").alias("__n"))
+    counted = _with_carried(marked, _carried(begun, key, F.sum("__n"), "__begun"), key)
+    inside = F.sum("__new").over(order.rangeBetween(Window.unboundedPreceding, 0))
+    return counted.withColumn("session", F.coalesce("__begun", F.lit(0)) + inside).drop("__b", "__seen", "__new", "__begun")
