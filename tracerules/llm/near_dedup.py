@@ -11,20 +11,31 @@ value) pairs; two classes at the wanted similarity agree on at least
   among the first K - threshold + 1; only this prefix is posted, and of it only
   the values that others hold too.
 
+A pair that meets in a prefix list is counted on: the agreements of both classes
+on all K coordinates, and only pairs at or above the threshold go to the full
+shingle sets, which confirm a link.  Merging skips what can't add a link: a list
+whose members are all in one component is passed over, and so are the members that
+share the component of whom they would meet.
+
 Posting lists never yield all their pairs.  In each of a few rounds every list
 names one hub (first the member whose values are held most, later the first in a
-hashed order of that round), pairs of hub and member are confirmed on the full
-shingle sets, and confirmed links join components.  A list whose members are then all in one component has nothing
-left to find.  In the lists still open, members of different components are
-compared in blocks: agreements are counted coordinate by coordinate, a pair is
-taken only in the list of its first common prefix value, and pairs at or above
-the threshold are confirmed on full sets there, unless joined by then.  No pair,
-list or candidate is capped.
+hashed order of that round), which meets the members of other components; links
+join components.  In the lists still open after that, members of different
+components meet in blocks: first with their coordinates alone, which tells the
+members that have any partner at or above the threshold in another component, then
+only these with their full sets.  A pair is taken only in the list of its first
+common prefix value.  No pair, list or candidate is capped.
+
+Lists that hold a large part of all postings are few by arithmetic; their hubs are
+broadcast to their members (``crowds``), so that no task gets such a list.
 
 Defined results: null and empty texts have an empty set, stand alone and are
 kept; a text with fewer words than a shingle is one shingle of all its words;
 rows that repeat a doc_id with the same text are one document; an empty table
-gives an empty result.  Only id and text are read.
+gives an empty result; a text of any length is one set.  Rows that share a doc_id but
+not the text are linked each by its own set, and the id is then in the group of each.
+A null id is linked like any other, but is the least of its group only where all ids
+are null.  Only id and text are read; other columns may have any name.
 """
 
 from __future__ import annotations
@@ -38,6 +49,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tracerules.llm import crowds
 from tracerules.llm.components import components
 from tracerules.llm.exact_dedup import without
 from tracerules.llm.words import LOWER, NOT_BLANK, Chunk, chunks, mix, spans, word_hashes
@@ -153,28 +165,70 @@ def _set_maker(config: NearConfig):
     return run
 
 
+class _Meeting:
+    """Members of one (list, block, block) group and the pairs of them that agree often enough.
+
+    A pair counts if it is of two components and has this list's value first in common."""
+
+    def __init__(self, table: pa.Table, config: NearConfig) -> None:
+        token = np.int64(table.column("token")[0].as_py()).view(np.uint64)
+        self.config = config
+        self.side = table.column("side").to_numpy()
+        self.one_block = table.column("block_a")[0].as_py() == table.column("block_b")[0].as_py()
+        self.reps = table.column("rep").to_numpy()
+        self.names, self.own, counts = np.unique(table.column("component").to_numpy(), return_inverse=True, return_counts=True)
+        self.most = self.own == np.argmax(counts)
+        self.sig = table.column("signature").combine_chunks().flatten().to_numpy().view(np.uint64).reshape(-1, config.coordinates)
+        prefix = table.column("prefix").combine_chunks()
+        tag = mix(np.arange(len(self.reps), dtype=np.uint64))
+        tags = np.repeat(tag, prefix.value_lengths().to_numpy())
+        self.in_prefix = np.isin(self.sig ^ tag[:, None], prefix.flatten().to_numpy().view(np.uint64) ^ tags)
+        self.is_token = self.sig == token
+
+    def _between(self, a: np.ndarray, b: np.ndarray) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        out = []
+        step = max(1, (8 << 20) // max(1, len(b) * self.config.coordinates))
+        for lo in range(0, len(a), step):
+            rows = a[lo : lo + step]
+            same = self.sig[rows][:, None, :] == self.sig[b][None, :, :]
+            i, j = np.nonzero((same.sum(axis=2) >= self.config.threshold) & (self.own[rows][:, None] != self.own[b][None, :]))
+            # The first common prefix value must be this list's.
+            common = same[i, j] & self.in_prefix[rows[i]] & self.in_prefix[b[j]]
+            mine = self.is_token[rows[i], common.argmax(axis=1)] & common.any(axis=1)
+            i, j = i[mine], j[mine]
+            out.append((same[i, j].sum(axis=1), rows[i], b[j]))
+        return out
+
+    def pairs(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Agreements and both members of every pair; members of the largest component don't meet each other."""
+        a = np.flatnonzero(self.side == 0)
+        b = a if self.one_block else np.flatnonzero(self.side == 1)
+        found = self._between(a[~self.most[a]], b) + self._between(a[self.most[a]], b[~self.most[b]])
+        return tuple(np.concatenate([f[k] for f in found]) if found else np.zeros(0, np.int64) for k in range(3))
+
+
+def _block_partners(config: NearConfig):
+    """Of one group, the members in any pair."""
+
+    def run(table: pa.Table) -> pa.Table:
+        meeting = _Meeting(table, config)
+        _, i, j = meeting.pairs()
+        at = pa.array(np.unique(np.concatenate([i, j])), pa.int64())
+        return table.select(["token", "block_a", "block_b", "side", "component", "rep"]).take(at)
+
+    return run
+
+
 def _block_links(config: NearConfig):
-    """Links of one (list, block, block) group, as many as join its components.
+    """Links of one group, as many as join its components.
 
-    A pair is tried if it agrees often enough and has this list's value first in
-    common; most agreements come first, and pairs already joined need no test.  The full
-    sets travel along, so that nothing but the similarity itself joins or rejects."""
-    threshold, width = config.threshold, config.coordinates
+    Most agreements come first, and pairs already joined need no test.  The full sets
+    travel along, so that nothing but the similarity itself joins or rejects."""
 
     def run(table: pa.Table) -> pa.Table:
-        token = table.column("token")[0].as_py()
-        side = table.column("side").to_numpy()
-        reps, comps = table.column("rep").to_numpy(), table.column("component").to_numpy()
-        sig = table.column("signature").combine_chunks().flatten().to_numpy().view(np.uint64).reshape(-1, width)
-        prefix = table.column("prefix").combine_chunks()
-        tag = mix(np.arange(len(reps), dtype=np.uint64))
-        own_tags = np.repeat(tag, prefix.value_lengths().to_numpy())
-        in_prefix = np.isin(sig ^ tag[:, None], prefix.flatten().to_numpy().view(np.uint64) ^ own_tags)
-        is_token = sig == np.int64(token).view(np.uint64)
+        meeting = _Meeting(table, config)
         held = table.column("shingles").combine_chunks()
-        names, own, counts = np.unique(comps, return_inverse=True, return_counts=True)
-        most = own == np.argmax(counts)
-        root = list(range(len(names)))
+        root = list(range(len(meeting.names)))
 
         def find(x: int) -> int:
             while root[x] != x:
@@ -182,26 +236,11 @@ def _block_links(config: NearConfig):
                 x = root[x]
             return x
 
-        def matched(a: np.ndarray, b: np.ndarray) -> list[tuple[int, int, int]]:
-            out = []
-            step = max(1, (8 << 20) // max(1, len(b) * width))
-            for lo in range(0, len(a), step):
-                own = a[lo : lo + step]
-                same = sig[own][:, None, :] == sig[b][None, :, :]
-                i, j = np.nonzero((same.sum(axis=2) >= threshold) & (comps[own][:, None] != comps[b][None, :]))
-                # The first common prefix value must be this list's.
-                common = same[i, j] & in_prefix[own[i]] & in_prefix[b[j]]
-                mine = is_token[own[i], common.argmax(axis=1)] & common.any(axis=1)
-                i, j = i[mine], j[mine]
-                out += zip(-same[i, j].sum(axis=1), own[i], b[j], strict=True)
-            return out
-
-        # Members of the largest component need no comparison with each other.
-        a = np.flatnonzero(side == 0)
-        b = a if table.column("block_a")[0].as_py() == table.column("block_b")[0].as_py() else np.flatnonzero(side == 1)
+        count, left, right = meeting.pairs()
         sets, out = {}, []
-        for _, i, j in sorted(matched(a[~most[a]], b) + matched(a[most[a]], b[~most[b]])):
-            x, y = find(own[i]), find(own[j])
+        for at in np.lexsort((right, left, -count)):
+            i, j = int(left[at]), int(right[at])
+            x, y = find(meeting.own[i]), find(meeting.own[j])
             if x == y:
                 continue
             for k in (i, j):
@@ -213,12 +252,20 @@ def _block_links(config: NearConfig):
             both = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
             if config.den * both >= config.num * (m + n - both):
                 root[x] = y
-                out.append((min(reps[i], reps[j]), max(reps[i], reps[j])))
+                out.append((min(meeting.reps[i], meeting.reps[j]), max(meeting.reps[i], meeting.reps[j])))
         return pa.table({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
 
     return run
 
 
+def _agreeing(pairs: DataFrame, coords: DataFrame, config: NearConfig) -> DataFrame:
+    """Pairs that agree on at least ``threshold`` coordinates."""
+    left = coords.select(F.col("rep").alias("a"), F.col("signature").alias("sig_a"))
+    right = coords.select(F.col("rep").alias("b"), F.col("signature").alias("sig_b"))
+    same = F.size(F.filter(F.zip_with("sig_a", "sig_b", lambda x, y: x == y), lambda s: s))
+    return pairs.join(left, "a").join(right, "b").where(same >= config.threshold).select("a", "b")
+
+
 def _confirmed(pairs: DataFrame, sets: DataFrame, config: NearConfig) -> DataFrame:
     """Pairs linked on their full sets."""
     left = sets.select(F.col("rep").alias("a"), F.col("shingles").alias("set_a"))
@@ -241,6 +288,7 @@ def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col:
     rep_sig = classes.select("rep", "signature")
     posted = rep_sig.select("rep", F.explode("signature").alias("token"))
     often = work.save(posted.groupBy("token").agg(F.count(F.lit(1)).alias("held")).where("held > 1"), "often")
+    # Both sides come straight from a table, so that a value with many holders is split at run time.
     shared = posted.join(often, "token")
     ranked = shared.groupBy("rep").agg(F.array_sort(F.collect_list(F.struct("held", "token"))).alias("all")).where(F.size("all") >= config.threshold)
     # Values held alone come first in the order, so the prefix has room for so many shared ones.
@@ -250,6 +298,7 @@ def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col:
     prefixes = work.save(ranked.select("rep", F.transform(F.slice("all", F.lit(1), room), lambda x: x["token"]).alias("prefix"), central.alias("central")), "prefixes")
     work.drop("often")
     lists = work.save(prefixes.select("rep", F.explode("prefix").alias("token")), "lists")
+    coords = work.save(prefixes.select("rep", "prefix").join(rep_sig, "rep"), "coords")
     wanted = prefixes.select("rep")
     wanted = F.broadcast(wanted) if prefixes.count() <= MOST_BROADCAST else wanted
     texts = own.join(wanted, F.col("doc_id") == F.col("rep")).select("rep", "text")
@@ -257,9 +306,9 @@ def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col:
     labels = work.save(prefixes.select("rep", F.col("rep").alias("component"), "central"), "labels0")
     for r in range(config.rounds):
         lists, pairs = _hub_pairs(lists, labels, r, work)
-        labels = _joined(_confirmed(pairs, sets, config), labels, work, r + 1)
-        work.drop(f"met{r - 1}", f"edges{r}")
-    links = work.save(_open_links(lists, labels, prefixes, rep_sig, sets, work, config), "links")
+        labels = _joined(_confirmed(_agreeing(pairs, coords, config), sets, config), labels, work, r + 1)
+        work.drop(f"met{r - 1}", f"members{r}", f"hubs{r}", f"edges{r}")
+    links = work.save(_open_links(lists, labels, coords, sets, work, config), "links")
     labels = _joined(links, labels, work, config.rounds + 1)
     group = classes.drop("signature").join(labels.withColumnRenamed("component", "found"), "rep", "left").select(*marks, F.coalesce("found", "rep").alias("component"))
     out = sketches.select("doc_id", *marks).join(group, marks, "left")
@@ -269,26 +318,33 @@ def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col:
 
 def _hub_pairs(lists: DataFrame, labels: DataFrame, r: int, work: Scratch) -> tuple[DataFrame, DataFrame]:
     """Lists still open, and pairs of their hub of this round with members of other components."""
-    members = lists.join(labels, "rep")
-    rank = F.xxhash64(F.lit(r), F.col("rep")) if r else -F.col("central")
-    hubs = members.groupBy("token").agg(F.min(F.struct(rank.alias("rank"), "rep", "component")).alias("hub"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi")
-    met = members.join(hubs.select("token", F.col("hub.rep").alias("hub"), F.col("hub.component").alias("hub_component")), "token")
+    members = work.save(lists.join(labels, "rep"), f"members{r}")
+    # One number, so that the aggregation stays one of fixed-size values; equal sums are told apart by a hash.
+    rank = F.xxhash64(F.lit(r), F.col("rep")) if r else F.pmod(F.xxhash64("rep"), F.lit(1 << 20)) - F.col("central") * (1 << 20)
+    hubs = members.groupBy("token").agg(F.min_by("rep", rank).alias("hub"), F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).where("lo <> hi")
+    hubs = work.save(hubs.join(labels.select(F.col("rep").alias("hub"), F.col("component").alias("hub_component")), "hub").select("token", "hub", "hub_component", "size"), f"hubs{r}")
+    met = crowds.joined(members, hubs, "token", crowds.is_crowd(F.col("size"), members.count()))
     met = work.save(met.select("rep", "token", "hub", (F.col("component") != F.col("hub_component")).alias("apart")), f"met{r}")
     pairs = met.where("apart").select(F.least("rep", "hub").alias("a"), F.greatest("rep", "hub").alias("b")).distinct()
     return met.select("rep", "token"), pairs
 
 
-def _open_links(lists: DataFrame, labels: DataFrame, prefixes: DataFrame, rep_sig: DataFrame, sets: DataFrame, work: Scratch, config: NearConfig) -> DataFrame:
+MEETING = ["token", "block_a", "block_b"]
+
+
+def _open_links(lists: DataFrame, labels: DataFrame, coords: DataFrame, sets: DataFrame, work: Scratch, config: NearConfig) -> DataFrame:
     """Links between components that still share a list, from comparing its members block by block."""
-    members = lists.join(labels, "rep")
+    members = work.save(lists.join(labels.select("rep", "component"), "rep"), "open_members")
     still = members.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).where("lo <> hi")
-    still = still.select("token", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
-    rows = work.save(members.join(still, "token").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")), "open")
-    wanted = prefixes.select("rep", "prefix").join(rows.select("rep").distinct(), "rep").join(rep_sig, "rep").join(sets, "rep")
+    still = work.save(still.select("token", "size", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks")), "open_lists")
+    rows = crowds.joined(members, still, "token", crowds.is_crowd(F.col("size"), members.count()))
+    rows = work.save(rows.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")), "open")
     # Each member meets every block of its list once; (a, b) with a <= b names the meeting.
     met = rows.select("token", "rep", "component", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     met = met.select("token", "rep", "component", F.least("block", "other").alias("block_a"), F.greatest("block", "other").alias("block_b"), (F.col("block") > F.col("other")).cast("int").alias("side"))
-    return met.join(wanted, "rep").groupBy("token", "block_a", "block_b").applyInArrow(_block_links(config), "a long, b long")
+    partners = met.join(coords, "rep").groupBy(*MEETING).applyInArrow(_block_partners(config), "token long, block_a int, block_b int, side int, component long, rep long")
+    partners = work.save(partners, "partners")
+    return partners.join(coords, "rep").join(sets, "rep").groupBy(*MEETING).applyInArrow(_block_links(config), "a long, b long")
 
 
 def _joined(links: DataFrame, labels: DataFrame, work: Scratch, r: int) -> DataFrame:
@@ -304,5 +360,5 @@ def _joined(links: DataFrame, labels: DataFrame, work: Scratch, r: int) -> DataF
 
 def deduplicated(docs: DataFrame, config: NearConfig = NearConfig(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` whose document stays, with all their columns; a repeated doc_id stays once."""
-    decided = near_duplicates(docs, config, id_col, text_col).select(F.col("doc_id").alias("__id"), "kept")
-    return without(docs, decided, [(F.col(id_col).cast("long"), "__id")])
+    decided = near_duplicates(docs, config, id_col, text_col)
+    return without(docs, decided, {"doc_id": F.col(f"`{id_col}`").cast("long")})
