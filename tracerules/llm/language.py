@@ -6,7 +6,8 @@ one machine for each pair of its languages votes, and summed margins break ties.
 All machines are linear in the shares, so a text's margins are sums over its
 words, and each distinct word of a batch is expanded to n-grams once.
 
-Trained on at most ``sample`` rows with a label; every whole text is predicted.
+Trained on about ``sample`` rows with a label, as many of each language, those with the
+least hashed ids (one text each, where ids repeat); every whole text is predicted.
 
 Defined results: texts without a letter (null and empty ones too) are ``und`` with
 score 0; one learned language is predicted for all others; without any label all
@@ -23,10 +24,10 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import regex
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tracerules.llm.linear import bounded_sample, linear_svm, sigmoid
+from tracerules.llm.linear import linear_svm, sigmoid
 from tracerules.llm.toxicity import LETTERS
 from tracerules.llm.words import LOWER, Chunk, chunks, mix, spans, unique_words
 
@@ -42,7 +43,10 @@ _SALT = np.uint64(0x9E3779B97F4A7C15)
 
 @dataclass(frozen=True)
 class LanguageConfig:
+    #: Rows that teach, about, dealt evenly to the languages; the least a language gets; the languages that are learned, most common first.
     sample: int = 3000
+    least: int = 20
+    languages: int = 200
     bits: int = 13
     sizes: tuple[int, ...] = (1, 2, 3)
     l2: float = 1e-5
@@ -151,8 +155,14 @@ class LanguageModel:
 def fit(docs: DataFrame, config: LanguageConfig = LanguageConfig(), use: Column | None = None, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id") -> LanguageModel:
     """``use``: which rows may teach; those with a null label never do."""
     rows = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull() & (use if use is not None else F.lit(True)))
-    rows = bounded_sample(rows.select(F.col(id_col).alias("__id"), F.col(lang_col).cast("string").alias("lang")), "__id", config.sample)
-    texts = docs.select(F.col(id_col).alias("__id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).join(F.broadcast(rows.dropDuplicates(["__id"])), "__id")
+    rows = rows.select(F.col(lang_col).cast("string").alias("lang"), F.xxhash64(id_col).alias("h"), F.col(text_col).alias("text"))
+    common = rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(config.languages).select("lang")
+    names = [r["lang"] for r in common.collect()]
+    # Every language gets its share of the sample, however rare it is.
+    share = max(config.least, config.sample // max(1, len(names)))
+    ranked = rows.select("lang", "h").withColumn("r", F.dense_rank().over(Window.partitionBy("lang").orderBy("h"))).where(F.col("r") <= share)
+    upto = ranked.where(F.col("lang").isin(names)).groupBy("lang").agg(F.max("h").alias("upto"))
+    texts = rows.join(F.broadcast(upto), "lang").where(F.col("h") <= F.col("upto")).groupBy("lang", "h").agg(F.min_by("text", F.xxhash64("text")).alias("text"))
     got = texts.select("lang", "text").mapInArrow(_share_rows(config), "lang string, shares binary").toArrow().sort_by([("lang", "ascending"), ("shares", "ascending")])
     lang = np.array(got.column("lang").to_pylist(), dtype=object)
     width = 1 << config.bits

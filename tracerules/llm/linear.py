@@ -17,6 +17,15 @@ def bounded_sample(rows: DataFrame, id_col: str, most: int) -> DataFrame:
     return rows.orderBy(F.xxhash64(id_col), id_col).limit(most)
 
 
+def taught(docs: DataFrame, chosen: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """One row for each id of the bounded ``chosen``: its columns and its text.
+
+    Of an id's several texts the one with the least hash teaches, so that rows that
+    repeat an id can't make the sample larger than its bound."""
+    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("__id"), F.coalesce(F.col(f"`{text_col}`"), F.lit("")).alias("text"))
+    return own.join(F.broadcast(chosen), "__id").groupBy(*chosen.columns).agg(F.min_by("text", F.xxhash64("text")).alias("text"))
+
+
 def sigmoid(z: np.ndarray) -> np.ndarray:
     return 1.0 / (1.0 + np.exp(-np.clip(z, -35, 35)))
 

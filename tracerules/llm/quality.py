@@ -11,8 +11,9 @@ Trained on the statistics of at most ``sample`` labelled rows; every text is sco
 
 Defined results: null is the empty text; empty texts have statistics and a score
 like any other; with one class in the sample every score is that class; without
-labels every score is 0.5; repeated rows score alike; only id, text and the label
-are read.
+labels every score is 0.5; repeated rows score alike; an id that repeats with several
+texts or labels teaches once (the text with the least hash, the larger label); a text of
+any length counts whole; only id, text and the label are read.
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tracerules.llm.linear import bounded_sample, sigmoid
+from tracerules.llm.linear import bounded_sample, sigmoid, taught
 from tracerules.llm.words import LOWER, NOT_BLANK, Chunk, chunks, spans, word_hashes
 
 _KINDS = {
@@ -167,7 +168,7 @@ def fit(docs: DataFrame, labels: DataFrame, config: QualityConfig = QualityConfi
     known = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isin(0, 1) & (use if use is not None else F.lit(True)))
     known = known.groupBy(F.col(id_col).cast("long").alias("__id")).agg(F.max(F.col(label_col).cast("int")).alias("label"))
     chosen = bounded_sample(known, "__id", config.sample)
-    rows = docs.select(F.col(id_col).cast("long").alias("__id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).join(F.broadcast(chosen), "__id")
+    rows = taught(docs, chosen, id_col, text_col)
     got = rows.select("label", "text").mapInArrow(_statistic_rows, "label int, row binary").toArrow().sort_by([("row", "ascending"), ("label", "ascending")])
     x = np.frombuffer(b"".join(got.column("row").to_pylist()), "<f8").reshape(-1, len(NAMES))
     return fit_arrays(x, got.column("label").to_numpy(), config)

@@ -13,7 +13,9 @@ Defined results: texts without any feature of the vocabulary (null, empty and
 wordless ones too) get the chain's bias-only probabilities and are never called
 toxic; a category with one class only in the
 sample gets that class's share for all; no labels at all give probability 0;
-repeated rows are scored alike; only id, text and the label columns are read.
+repeated rows are scored alike; an id that repeats with several texts or labels
+teaches once (the text with the least hash, the larger labels); a text of any length
+counts whole; only id, text and the label columns are read.
 """
 
 from __future__ import annotations
@@ -26,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracerules.llm.linear import bounded_sample, logistic, sigmoid
+from tracerules.llm.linear import bounded_sample, logistic, sigmoid, taught
 from tracerules.llm.words import LOWER, Chunk, chunks, mix, spans, word_hashes
 
 #: Letters and everything beyond ASCII.
@@ -41,7 +43,7 @@ class ChainConfig:
     sample: int = 5000
     vocabulary: int = 1024
     #: Standard errors by which a word's share must differ to be in the vocabulary.
-    z: float = 6.0
+    z: float = 4.0
     folds: int = 4
     l2: float = 3e-5
     steps: int = 200
@@ -95,7 +97,7 @@ def fit(docs: DataFrame, labels: DataFrame, config: ChainConfig = ChainConfig(),
     known = known.where("__id is not null and not exists(labels, x -> x is null)").groupBy("__id").agg(F.max("labels").alias("labels"))
     # The sample is bounded, so it may be broadcast; no text is shuffled.
     chosen = bounded_sample(known, "__id", config.sample)
-    rows = docs.select(F.col(id_col).cast("long").alias("__id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).join(F.broadcast(chosen), "__id")
+    rows = taught(docs, chosen, id_col, text_col)
     got = rows.select("labels", "text").mapInArrow(_distinct_words, "labels array<int>, words array<long>").toArrow()
     y = np.array(got.column("labels").to_pylist(), float).reshape(-1, len(config.categories))
     lists = got.column("words").combine_chunks()
@@ -151,8 +153,7 @@ def _vocabulary(words: np.ndarray, doc: np.ndarray, y: np.ndarray, config: Chain
         share = y[:, k].mean()
         with_k = np.bincount(back, y[doc, k], len(names))
         z = np.maximum(z, (with_k - total * share) / np.sqrt(total * share * (1 - share) + 1e-9))
-    # Small samples can't show as many standard errors.
-    often = np.flatnonzero((total >= 3) & (z >= config.z * min(1.0, len(y) / 2000) ** 0.15))
+    often = np.flatnonzero((total >= 3) & (z >= config.z))
     best = often[np.lexsort((names[often], -z[often]))][: config.vocabulary]
     return np.sort(names[best])
 
