@@ -183,7 +183,7 @@ def test_contamination_edges_and_parts(spark, monkeypatch):
     docs = brute.edge_docs(spark).where("doc_id is not null").dropDuplicates(["doc_id"])
     items = spark.createDataFrame([(1, "ONE, two; three-four"), (2, None), (3, ""), (4, "w w w w w"), (12, "one two three four five six seven eight nine ten eleven twelve thirteen FOURTEEN"), (5, "six seven")], "item_id long, text string")
     want = brute.contamination(pairs(docs), [(r["item_id"], r["text"]) for r in items.collect()])
-    for most in (64 << 20, 30):
+    for most in (8 << 20, 30):
         monkeypatch.setattr(decontaminate, "MAX_PATTERN_BYTES", most)
         got = decontaminate.contamination(docs, items).collect()
         assert sorted((r["doc_id"], r["n_words"], r["n_hit"], len(r["items"]), hashlib.sha256(",".join(r["items"]).encode()).hexdigest(), r["contaminated"]) for r in got) == sorted(want)
@@ -240,6 +240,19 @@ def test_spans_edges(spark):
     assert without_repeats(brute.edge_docs(spark).limit(0)).count() == 0
 
 
+def test_spans_do_not_depend_on_the_sample(spark, monkeypatch):
+    from tracerules.llm import sentence_spans
+
+    docs = docs_of(spark)
+    row = lambda r: (r["doc_id"], tuple(r["removed"]), tuple(r["first_ids"]), r["text"])
+    none = sorted(map(row, sentence_spans.without_repeats(docs).collect()))
+    monkeypatch.setattr(sentence_spans, "SAMPLED", 1)
+    monkeypatch.setattr(sentence_spans, "LEAST_SEEN", 2)
+    monkeypatch.setattr(sentence_spans, "MOST_COMMON", 40)
+    assert len(sentence_spans.common_runs(sentence_spans._rows(docs, "doc_id", "text"), sentence_spans.SpanConfig())) == 40
+    assert sorted(map(row, sentence_spans.without_repeats(docs).collect())) == none
+
+
 def test_spans_of_rows_that_share_an_id(spark):
     """Places belong to a row, not to an id; null ids come after all others."""
     from tracerules.llm.sentence_spans import without_repeats
@@ -415,6 +428,123 @@ def test_quality_edges(spark):
     assert quality.score(docs.limit(0), quality.fit(docs, labels)).count() == 0
 
 
+# Plain versions of the three models, from the same arrays
+
+
+def test_chain_is_wired_out_of_fold():
+    """Category by category: probabilities of rows come from models that haven't seen their fold."""
+    import numpy as np
+    from tracerules.llm.linear import logistic, sigmoid
+    from tracerules.llm.toxicity import ChainConfig, fit_rows
+    from tracerules.llm.words import mix
+
+    rng = np.random.default_rng(3)
+    config = ChainConfig(categories=("one", "two"), vocabulary=30, z=2.0, folds=3, steps=60)
+    names = mix(np.arange(1, 41, dtype=np.uint64))
+    has = rng.random((240, 40)) < 0.25
+    one = has[:, 0] | has[:, 1]
+    y = np.stack([one, one & has[:, 2]], axis=1).astype(float)
+    doc, word = np.nonzero(has)
+    model = fit_rows(names[word], doc, y, config)
+    v = list(model.vocabulary)
+    x = np.zeros((240, len(v)), np.float32)
+    for d, w in zip(doc, word):
+        if names[w] in v:
+            x[d, v.index(names[w])] = 1
+    mark = np.array([np.sum(mix(names[np.flatnonzero(row)]), dtype=np.uint64) for row in has])
+    order = np.lexsort((mark, *y.T))
+    x, y, mark, has = x[order], y[order], mark[order], has[order]
+    fold = (mix(mark + np.uint64(config.seed)) % np.uint64(3)).astype(int)
+    first = logistic(x, y[:, 0], config.l2, config.steps)
+    assert model.weights[0] == pytest.approx(first, abs=1e-6)
+    unseen = np.zeros((240, 1), np.float32)
+    for f in range(3):
+        w = logistic(x[fold != f], y[fold != f, 0], config.l2, config.steps)
+        unseen[fold == f, 0] = sigmoid(x[fold == f] @ w[:-1] + w[-1])
+    second = logistic(np.hstack([x, unseen]), y[:, 1], config.l2, config.steps)
+    assert model.weights[1] == pytest.approx(second, abs=1e-6)
+    # Scoring feeds the first model's own probability on.
+    d, w = np.nonzero(x)
+    p = model.probabilities(d, w, 240)
+    p0 = sigmoid(x @ first[:-1] + first[-1])
+    assert p[:, 0] == pytest.approx(p0, abs=1e-5)
+    assert p[:, 1] == pytest.approx(sigmoid(np.hstack([x, p0[:, None]]) @ second[:-1] + second[-1]), abs=1e-5)
+
+
+def test_languages_are_voted_for_by_pairs(spark):
+    """Family by the larger margin, then one vote a pair, from margins made text by text."""
+    import numpy as np
+    import pyarrow as pa
+    from tracerules.llm import language
+    from tracerules.llm.words import chunks
+
+    model = language.fit(docs_of(spark))
+    texts = [t for _, t in pairs(docs_of(spark)) if t][:60]
+    chunk = next(chunks(pa.array(texts), 1 << 30))
+    codes, words, cut = language._chunk_words(chunk)
+    langs, _ = model.predict(codes, words, cut)
+    names = list(model.families)
+    for i in range(len(texts)):
+        own = [words[c] for c in codes[cut[i] : cut[i + 1]]]
+        if not own:
+            continue
+        feature, first = language.word_ngrams(own, model.config)
+        x = np.bincount(feature, minlength=1 << model.config.bits) * (model.config.scale / len(feature))
+        margin = lambda w: float(x @ w[:-1] + w[-1])
+        family = names[int(np.argmax([margin(w) for w in model.family_weights]))]
+        votes = {lang: [0, 0.0] for lang in model.families[family]}
+        for (f, a, b), w in zip(model.pairs, model.pair_weights):
+            if f == family:
+                m = margin(w)
+                for lang, s in ((a, m), (b, -m)):
+                    votes[lang][0] += s > 0
+                    votes[lang][1] += s
+        assert langs[i] == max(model.families[family], key=lambda lang: (votes[lang][0], votes[lang][1]))
+
+
+def test_rare_languages_are_learned(spark):
+    from tracerules.llm import language
+
+    rows = [(i, f"the plain words of one tongue {i}", "en") for i in range(600)] + [(900 + i, f"qwxz vqqj zzxw kjqx {i}", "q") for i in range(4)]
+    rows += [(5, "the text that comes again", "en")] * 200
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = language.fit(docs, language.LanguageConfig(sample=60))
+    assert sorted(x for own in model.families.values() for x in own) == ["en", "q"]
+    got = {r["doc_id"]: r["lang_pred"] for r in language.predict(docs, model).collect()}
+    assert got[901] == "q" and got[7] == "en"
+
+
+def test_quality_is_the_difference_of_log_densities():
+    import numpy as np
+    from tracerules.llm.quality import QualityConfig, fit_arrays
+
+    rng = np.random.default_rng(5)
+    low, high = rng.normal(0, 1, (90, 4)) @ rng.normal(0, 1, (4, 4)), rng.normal(0.7, 1.5, (140, 4))
+    x, y = np.vstack([low, high]), np.repeat([0, 1], [90, 140])
+    config = QualityConfig()
+    got = fit_arrays(x, y, config).scores(x)
+    z = (x - x.mean(axis=0)) / x.std(axis=0)
+    within = [np.cov(z[y == k].T, bias=True) for k in (0, 1)]
+    pooled = (90 * within[0] + 140 * within[1]) / 230
+    logs = []
+    for k, n in ((0, 90), (1, 140)):
+        cov = (1 - config.to_pooled) * within[k] + config.to_pooled * pooled
+        cov = (1 - config.to_mean) * cov + config.to_mean * np.trace(cov) / 4 * np.eye(4)
+        gap = z - z[y == k].mean(axis=0)
+        far = np.einsum("ij,jk,ik->i", gap, np.linalg.inv(cov), gap)
+        logs.append(np.log(n / 230) - 0.5 * np.log(np.linalg.det(cov)) - 0.5 * far)
+    assert got == pytest.approx(1 / (1 + np.exp(logs[0] - logs[1])), abs=1e-9)
+
+
+def test_labelled_rows_that_repeat_an_id_teach_once(spark):
+    from tracerules.llm.linear import taught
+
+    docs = spark.createDataFrame([(1, "b")] * 50 + [(1, "a"), (2, "c"), (3, "d")], "doc_id long, text string")
+    chosen = spark.createDataFrame([(1, 1), (2, 0)], "__id long, label int")
+    rows = sorted(tuple(r) for r in taught(docs, chosen, "doc_id", "text").collect())
+    assert [r[:2] for r in rows] == [(1, 1), (2, 0)] and rows[0][2] in "ab" and rows[1][2] == "c"
+
+
 # 8: packing
 
 
@@ -528,6 +658,24 @@ def test_near_duplicates_are_brute_force(spark):
     assert got == brute.near(rows, 3, 85, 100)
 
 
+def test_near_duplicates_of_rows_that_share_an_id(spark):
+    from tracerules.llm.near_dedup import NearConfig, deduplicated, near_duplicates
+
+    base = [f"w{k}" for k in range(60)]
+    text = lambda *at: " ".join("x" if k in at else w for k, w in enumerate(base))
+    far = lambda c: " ".join(f"{c}{k}" for k in range(40))
+    # Id 2 has a near copy of id 1's text and a text of its own, which id 9 nearly repeats; some rows have no id.
+    rows = [(1, text()), (2, text(30)), (2, far("f")), (9, far("f") + " more"), (None, text(5)), (None, far("g")), (None, far("g") + " end"), (None, far("h")), (2, far("f")), (7, None), (8, ""), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    config = NearConfig(shingle=3, num=70, den=100)
+    got = sorted((str(r["doc_id"]), r["n_shingles"], str(r["component_id"]), r["kept"]) for r in near_duplicates(docs, config).collect())
+    want = [("1", 58, "1", True), ("2", 58, "1", False), ("2", 38, "2", True), ("2", 38, "2", True), ("9", 39, "2", False), ("None", 58, "1", False)]
+    want += [("None", 38, "None", True), ("None", 39, "None", True), ("None", 38, "None", True), ("7", 0, "7", True), ("8", 0, "8", True), ("None", 0, "None", True)]
+    assert got == sorted(want)
+    left = sorted((str(r["doc_id"]), str(r["text"])) for r in deduplicated(docs, config).collect())
+    assert left == sorted([("1", text()), ("2", far("f")), ("None", far("g")), ("None", far("g") + " end"), ("None", far("h")), ("7", "None"), ("8", ""), ("None", "None")])
+
+
 def test_near_duplicates_in_large_groups(spark, monkeypatch):
     """Chains and crowds of near copies, so that lists stay open and blocks meet."""
     from tracerules.llm import near_dedup

@@ -33,9 +33,10 @@ Defined results: null and empty texts have an empty set, stand alone and are
 kept; a text with fewer words than a shingle is one shingle of all its words;
 rows that repeat a doc_id with the same text are one document; an empty table
 gives an empty result; a text of any length is one set.  Rows that share a doc_id but
-not the text are linked each by its own set, and the id is then in the group of each.
-A null id is linked like any other, but is the least of its group only where all ids
-are null.  Only id and text are read; other columns may have any name.
+not the text are documents of their own, each in the group of its own set.  Rows with a
+null id are linked like any others; a group in which all ids are null has a null
+component, and all its rows stay.  Only id and text are read; other columns may have
+any name.
 """
 
 from __future__ import annotations
@@ -146,10 +147,10 @@ def _sketcher(config: NearConfig):
                 # Two independent sums of mixed hashes name the set.
                 total = [np.concatenate([[np.uint64(0)], np.cumsum(mix(sets ^ np.uint64(s)))]) for s in (0x5851F42D4C957F2D, 0x14057B7EF767814F)]
                 marks = [(t[bounds[1:]] - t[bounds[:-1]]).view(np.int64) for t in total]
-                ids = batch.column("doc_id").slice(chunk.first, chunk.size)
+                ids, keys = (batch.column(c).slice(chunk.first, chunk.size) for c in ("doc_id", "text_key"))
                 ends = np.arange(0, rows.size + 1, config.coordinates, dtype=np.int32)
                 values = pa.ListArray.from_arrays(pa.array(ends), pa.array(rows.reshape(-1).view(np.int64)))
-                yield pa.RecordBatch.from_arrays([ids, pa.array(np.diff(bounds)), *map(pa.array, marks), values], ["doc_id", "n_shingles", "mark_a", "mark_b", "signature"])
+                yield pa.RecordBatch.from_arrays([ids, keys, pa.array(np.diff(bounds)), *map(pa.array, marks), values], ["doc_id", "text_key", "n_shingles", "mark_a", "mark_b", "signature"])
 
     return run
 
@@ -277,14 +278,18 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, config: NearConfig) -> DataFra
 
 
 def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id and kept (doc_id = component_id) of every document."""
+    """doc_id, n_shingles, component_id, kept (doc_id = component_id) and text_key (a hash of the text) of every document."""
     spark = docs.sparkSession
     work = Scratch(spark, "near")
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    sketches = work.save(own.mapInArrow(_sketcher(config), "doc_id long, n_shingles long, mark_a long, mark_b long, signature array<long>"), "sketches")
+    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{text_col}`"), F.lit("")).alias("text"))
+    own = own.withColumn("text_key", F.xxhash64("text"))
+    sketches = work.save(own.mapInArrow(_sketcher(config), "doc_id long, text_key long, n_shingles long, mark_a long, mark_b long, signature array<long>"), "sketches")
     marks = ["n_shingles", "mark_a", "mark_b"]
     # Equal sets have equal signatures.
-    classes = work.save(sketches.where("n_shingles > 0").groupBy(*marks).agg(F.min("doc_id").alias("rep"), F.first("signature").alias("signature")), "classes")
+    # A class is known by a number of its own; one row of it, by id and text, is where its set is read.
+    pick = F.coalesce(F.min_by("text_key", "doc_id"), F.min("text_key")).alias("pick")
+    grouped = sketches.where("n_shingles > 0").groupBy(*marks).agg(F.min("doc_id").alias("least_id"), pick, F.first("signature").alias("signature"))
+    classes = work.save(grouped.withColumn("rep", F.monotonically_increasing_id()), "classes")
     rep_sig = classes.select("rep", "signature")
     posted = rep_sig.select("rep", F.explode("signature").alias("token"))
     often = work.save(posted.groupBy("token").agg(F.count(F.lit(1)).alias("held")).where("held > 1"), "often")
@@ -299,10 +304,14 @@ def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col:
     work.drop("often")
     lists = work.save(prefixes.select("rep", F.explode("prefix").alias("token")), "lists")
     coords = work.save(prefixes.select("rep", "prefix").join(rep_sig, "rep"), "coords")
-    wanted = prefixes.select("rep")
-    wanted = F.broadcast(wanted) if prefixes.count() <= MOST_BROADCAST else wanted
-    texts = own.join(wanted, F.col("doc_id") == F.col("rep")).select("rep", "text")
+    n_wanted = prefixes.count()
+    wanted = classes.join(prefixes.select("rep"), "rep").select("rep", "least_id", "pick")
+    wanted = F.broadcast(wanted) if n_wanted <= MOST_BROADCAST else wanted
+    texts = own.join(wanted, (F.col("text_key") == F.col("pick")) & F.col("doc_id").eqNullSafe(F.col("least_id"))).select("rep", "text")
     sets = work.save(texts.mapInArrow(_set_maker(config), "rep long, shingles array<long>"), "sets")
+    if sets.count() > n_wanted:
+        # Rows that repeat id and text give one set.
+        sets = work.save(sets.dropDuplicates(["rep"]), "sets_once")
     labels = work.save(prefixes.select("rep", F.col("rep").alias("component"), "central"), "labels0")
     for r in range(config.rounds):
         lists, pairs = _hub_pairs(lists, labels, r, work)
@@ -310,10 +319,13 @@ def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col:
         work.drop(f"met{r - 1}", f"members{r}", f"hubs{r}", f"edges{r}")
     links = work.save(_open_links(lists, labels, coords, sets, work, config), "links")
     labels = _joined(links, labels, work, config.rounds + 1)
-    group = classes.drop("signature").join(labels.withColumnRenamed("component", "found"), "rep", "left").select(*marks, F.coalesce("found", "rep").alias("component"))
-    out = sketches.select("doc_id", *marks).join(group, marks, "left")
-    component = F.coalesce("component", "doc_id")
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
+    found = classes.drop("signature", "pick").join(labels.select("rep", "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    least = found.groupBy("component").agg(F.min("least_id").alias("component_id"))
+    group = found.join(least, "component").select(*marks, "component_id")
+    out = sketches.drop("signature").join(group, marks, "left")
+    # Only empty sets have no class.
+    component = F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
+    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"), "text_key")
 
 
 def _hub_pairs(lists: DataFrame, labels: DataFrame, r: int, work: Scratch) -> tuple[DataFrame, DataFrame]:
@@ -359,6 +371,7 @@ def _joined(links: DataFrame, labels: DataFrame, work: Scratch, r: int) -> DataF
 
 
 def deduplicated(docs: DataFrame, config: NearConfig = NearConfig(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` whose document stays, with all their columns; a repeated doc_id stays once."""
+    """The rows of ``docs`` whose document stays, with all their columns; of rows that repeat id and text one stays."""
     decided = near_duplicates(docs, config, id_col, text_col)
-    return without(docs, decided, {"doc_id": F.col(f"`{id_col}`").cast("long")})
+    text_key = F.xxhash64(F.coalesce(F.col(f"`{text_col}`"), F.lit("")))
+    return without(docs, decided, {"doc_id": F.col(f"`{id_col}`").cast("long"), "text_key": text_key})
