@@ -23,9 +23,35 @@ K = "return_share = 0%"
 day = lambda c: F.floor(micros(c) / F.lit(DAY_US)).cast("long")
 
 # Scans and joins.
-register("scan_pruned", lambda s, d: table(s, d, "lineitem").where("l_quantity >= 45 and l_returnflag = 'R'").select("l_orderkey", "l_linenumber", "l_quantity"), "SELECT l_orderkey, l_linenumber, l_quantity FROM lineitem WHERE l_quantity >= 45 AND l_returnflag = 'R'")
-register("filter_jobs", lambda s, d: mined(s, d, ORD).jobs.where("n_lines between 2 and 4 and status in ('F', 'O') and priority like '%-%'").select("job_id", "n_lines", "status"), sql(ORD, "SELECT job_id, n_lines, status FROM jobs WHERE n_lines BETWEEN 2 AND 4 AND status IN ('F', 'O') AND priority LIKE '%-%'"))
-register("series_summary_ord", lambda s, d: summarise_series(table(s, d, "lineitem").select("l_orderkey", F.col("l_quantity").cast("long").alias("q")), ["l_orderkey"], {"q": F.col("q")}), "SELECT l_orderkey, count(*) AS n, CAST(sum(q) AS DOUBLE) / count(*) AS q_mean, CAST(count(*) * sum(q * q) - sum(q) * sum(q) AS DOUBLE) / (CAST(count(*) AS DOUBLE) * count(*)) AS q_var, min(q) AS q_min, max(q) AS q_max FROM (SELECT l_orderkey, CAST(l_quantity AS BIGINT) AS q FROM lineitem) GROUP BY l_orderkey")
+register(
+    "scan_pruned",
+    lambda s, d: (
+        table(s, d, "lineitem").where("l_quantity >= 45 and l_returnflag = 'R'")
+        .select("l_orderkey", "l_linenumber", "l_quantity")
+    ),
+    "SELECT l_orderkey, l_linenumber, l_quantity FROM lineitem WHERE l_quantity >= 45 AND l_returnflag = 'R'",
+)
+register(
+    "filter_jobs",
+    lambda s, d: (
+        mined(s, d, ORD).jobs.where("n_lines between 2 and 4 and status in ('F', 'O') and priority like '%-%'")
+        .select("job_id", "n_lines", "status")
+    ),
+    sql(
+        ORD,
+        """SELECT job_id, n_lines, status
+FROM jobs
+WHERE n_lines BETWEEN 2 AND 4 AND status IN ('F', 'O') AND priority LIKE '%-%'""",
+    ),
+)
+register(
+    "series_summary_ord",
+    lambda s, d: summarise_series(table(s, d, "lineitem").select("l_orderkey", F.col("l_quantity").cast("long").alias("q")), ["l_orderkey"], {"q": F.col("q")}),
+    """SELECT l_orderkey, count(*) AS n, CAST(sum(q) AS DOUBLE) / count(*) AS q_mean, CAST(count(*) * sum(q * q) - sum(q) * sum(q) AS DOUBLE) / (CAST(count(*) AS DOUBLE) * count(*)) AS q_var, min(q) AS q_min, max(q) AS q_max
+FROM (SELECT l_orderkey, CAST(l_quantity AS BIGINT) AS q
+FROM lineitem)
+GROUP BY l_orderkey""",
+)
 
 
 def resampled(s, d):
@@ -34,11 +60,62 @@ def resampled(s, d):
     return resample(table(s, d, "events").select("user_id", day("ts").alias("day"), cents("value").alias("v")), ["user_id"], F.col("day"), F.col("v"), "value")
 
 
-register("series_resample_evt", resampled, "SELECT user_id, min(m) AS value_min, max(m) AS value_max, count(*) AS n_windows FROM (SELECT user_id, epoch_us(ts) // 86400000000 AS day, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS DOUBLE) / count(*) AS m FROM events GROUP BY ALL) GROUP BY user_id")
-register("jobs_without_series", lambda s, d: table(s, d, "orders").join(table(s, d, "lineitem").select(F.col("l_orderkey").alias("o_orderkey")), "o_orderkey", "left_anti").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
-register("jobs_with_error", lambda s, d: table(s, d, "events").select("user_id").distinct().join(table(s, d, "events").where("event_type = 'error'").select("user_id"), "user_id", "left_semi"), "SELECT DISTINCT user_id FROM events WHERE event_type = 'error'")
-register("merge_full_outer", lambda s, d: table(s, d, "documents").select("doc_id", "lang").join(table(s, d, "labels").select("doc_id", "quality"), "doc_id", "full").select("doc_id", "lang", F.coalesce("quality", F.lit(-1)).alias("quality")), "SELECT coalesce(a.doc_id, b.doc_id) AS doc_id, lang, coalesce(quality, -1) AS quality FROM (SELECT doc_id, lang FROM documents) a FULL JOIN (SELECT doc_id, quality FROM labels) b ON a.doc_id = b.doc_id")
-register("merge_levels_dims", lambda s, d: table(s, d, "orders").join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).join(table(s, d, "nation"), F.col("c_nationkey") == F.col("n_nationkey")).join(table(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey")).groupBy("r_name", "o_orderstatus").agg(F.count(F.lit(1)).alias("n")), "SELECT r_name, o_orderstatus, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ALL")
+register(
+    "series_resample_evt",
+    resampled,
+    """SELECT user_id, min(m) AS value_min, max(m) AS value_max, count(*) AS n_windows
+FROM (SELECT user_id, epoch_us(ts) // 86400000000 AS day, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS DOUBLE) / count(*) AS m
+FROM events
+GROUP BY ALL)
+GROUP BY user_id""",
+)
+register(
+    "jobs_without_series",
+    lambda s, d: (
+        table(s, d, "orders").join(table(s, d, "lineitem").select(F.col("l_orderkey").alias("o_orderkey")), "o_orderkey", "left_anti")
+        .select("o_orderkey")
+    ),
+    "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)",
+)
+register(
+    "jobs_with_error",
+    lambda s, d: (
+        table(s, d, "events").select("user_id")
+        .distinct()
+        .join(table(s, d, "events").where("event_type = 'error'").select("user_id"), "user_id", "left_semi")
+    ),
+    "SELECT DISTINCT user_id FROM events WHERE event_type = 'error'",
+)
+register(
+    "merge_full_outer",
+    lambda s, d: (
+        table(s, d, "documents").select("doc_id", "lang")
+        .join(table(s, d, "labels").select("doc_id", "quality"), "doc_id", "full")
+        .select("doc_id", "lang", F.coalesce("quality", F.lit(-1)).alias("quality"))
+    ),
+    """SELECT coalesce(a.doc_id, b.doc_id) AS doc_id, lang, coalesce(quality, -1) AS quality
+FROM (SELECT doc_id, lang
+FROM documents) a
+FULL
+JOIN (SELECT doc_id, quality
+FROM labels) b ON a.doc_id = b.doc_id""",
+)
+register(
+    "merge_levels_dims",
+    lambda s, d: (
+        table(s, d, "orders").join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey"))
+        .join(table(s, d, "nation"), F.col("c_nationkey") == F.col("n_nationkey"))
+        .join(table(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+        .groupBy("r_name", "o_orderstatus")
+        .agg(F.count(F.lit(1)).alias("n"))
+    ),
+    """SELECT r_name, o_orderstatus, count(*) AS n
+FROM orders
+JOIN customer ON o_custkey = c_custkey
+JOIN nation ON c_nationkey = n_nationkey
+JOIN region ON n_regionkey = r_regionkey
+GROUP BY ALL""",
+)
 
 
 def intervals(s, d):
@@ -48,7 +125,15 @@ def intervals(s, d):
     return interval_join(e, jobs, "user_id", "at", "start", "end", DAY_US).select("event_id", "day")
 
 
-register("interval_join_samples", intervals, "WITH e AS (SELECT event_id, user_id, epoch_us(ts) AS us FROM events), j AS (SELECT DISTINCT user_id, us // 86400000000 AS day FROM e) SELECT event_id, day FROM e JOIN j ON e.user_id = j.user_id AND us BETWEEN day * 86400000000 + 21600000000 AND day * 86400000000 + 64800000000")
+register(
+    "interval_join_samples",
+    intervals,
+    """WITH e AS (SELECT event_id, user_id, epoch_us(ts) AS us
+FROM events), j AS (SELECT DISTINCT user_id, us // 86400000000 AS day
+FROM e) SELECT event_id, day
+FROM e
+JOIN j ON e.user_id = j.user_id AND us BETWEEN day * 86400000000 + 21600000000 AND day * 86400000000 + 64800000000""",
+)
 
 
 def asof(s, d):
@@ -56,8 +141,29 @@ def asof(s, d):
     return asof_join(e.where("event_type = 'error'").select("event_id", "user_id", "at"), e.where("event_type = 'purchase'").select("user_id", F.col("at").alias("bought")), "user_id", "at", "bought", "bought", "last_bought").select("event_id", F.coalesce("last_bought", F.lit(-1)).alias("last_bought"))
 
 
-register("asof_last_event", asof, "SELECT a.event_id, coalesce((SELECT max(epoch_us(b.ts)) FROM events b WHERE b.user_id = a.user_id AND b.event_type = 'purchase' AND b.ts <= a.ts), -1) AS last_bought FROM events a WHERE a.event_type = 'error'")
-register("session_jobs_evt", lambda s, d: sessions(table(s, d, "events").select("user_id", micros("ts").alias("at")), "user_id", "at", 21_600_000_000).groupBy("user_id", "session").agg(F.count(F.lit(1)).alias("n"), F.min("at").alias("start")).select("user_id", "n", "start"), "SELECT user_id, count(*) AS n, min(us) AS start FROM (SELECT user_id, us, sum(new) OVER (PARTITION BY user_id ORDER BY us RANGE UNBOUNDED PRECEDING) AS session FROM (SELECT user_id, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) > 21600000000 THEN 1 ELSE 0 END AS new FROM events)) GROUP BY user_id, session")
+register(
+    "asof_last_event",
+    asof,
+    """SELECT a.event_id, coalesce((SELECT max(epoch_us(b.ts))
+FROM events b
+WHERE b.user_id = a.user_id AND b.event_type = 'purchase' AND b.ts <= a.ts), -1) AS last_bought
+FROM events a
+WHERE a.event_type = 'error'""",
+)
+register(
+    "session_jobs_evt",
+    lambda s, d: (
+        sessions(table(s, d, "events").select("user_id", micros("ts").alias("at")), "user_id", "at", 21_600_000_000)
+        .groupBy("user_id", "session")
+        .agg(F.count(F.lit(1)).alias("n"), F.min("at").alias("start"))
+        .select("user_id", "n", "start")
+    ),
+    """SELECT user_id, count(*) AS n, min(us) AS start
+FROM (SELECT user_id, us, sum(new) OVER (PARTITION BY user_id ORDER BY us RANGE UNBOUNDED PRECEDING) AS session
+FROM (SELECT user_id, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) > 21600000000 THEN 1 ELSE 0 END AS new
+FROM events))
+GROUP BY user_id, session""",
+)
 
 
 def brute_pairs(s, d):
@@ -69,13 +175,39 @@ def brute_pairs(s, d):
     return a.crossJoin(b).where((F.col("ys") == F.col("yl")) & inside).select("short_id", "long_id")
 
 
-register("nested_pairs_bruteforce", brute_pairs, sql(ORD, "SELECT short_id, long_id FROM pairs WHERE side = 'antecedent' AND role = 'C' AND NOT contains(split_part(short_id, ' => ', 2), '|')", K))
+register(
+    "nested_pairs_bruteforce",
+    brute_pairs,
+    sql(
+        ORD,
+        """SELECT short_id, long_id
+FROM pairs
+WHERE side = 'antecedent' AND role = 'C' AND NOT contains(split_part(short_id, ' => ', 2), '|')""",
+        K,
+    ),
+)
 
 # Aggregation over several groupings.
 _status = lambda s, d: mined(s, d, EVT).jobs.select("status", "band", "dur")
 _evt = lambda text: sql(EVT, text)
-register("cube_status_activity", lambda s, d: _status(s, d).cube("status", "band").agg(F.count(F.lit(1)).alias("n")), _evt("SELECT status, band, count(*) AS n FROM jobs GROUP BY CUBE (status, band)"))
-register("rollup_date_status", lambda s, d: table(s, d, "orders").select(F.year("o_orderdate").alias("y"), "o_orderstatus").rollup("y", "o_orderstatus").agg(F.count(F.lit(1)).alias("n")).withColumn("y", F.coalesce("y", F.lit(-1))), "SELECT coalesce(y, -1) AS y, o_orderstatus, n FROM (SELECT CAST(year(o_orderdate) AS INTEGER) AS y, o_orderstatus, count(*) AS n FROM orders GROUP BY ROLLUP (1, 2))")
+register(
+    "cube_status_activity",
+    lambda s, d: _status(s, d).cube("status", "band").agg(F.count(F.lit(1)).alias("n")),
+    _evt("SELECT status, band, count(*) AS n FROM jobs GROUP BY CUBE (status, band)"),
+)
+register(
+    "rollup_date_status",
+    lambda s, d: (
+        table(s, d, "orders").select(F.year("o_orderdate").alias("y"), "o_orderstatus")
+        .rollup("y", "o_orderstatus")
+        .agg(F.count(F.lit(1)).alias("n"))
+        .withColumn("y", F.coalesce("y", F.lit(-1)))
+    ),
+    """SELECT coalesce(y, -1) AS y, o_orderstatus, n
+FROM (SELECT CAST(year(o_orderdate) AS INTEGER) AS y, o_orderstatus, count(*) AS n
+FROM orders
+GROUP BY ROLLUP (1, 2))""",
+)
 
 
 def grouping_sets(s, d):
@@ -84,8 +216,23 @@ def grouping_sets(s, d):
 
 
 register("grouping_sets_items", grouping_sets, _evt("SELECT status, band, count(*) AS n FROM jobs GROUP BY GROUPING SETS ((status), (band), ())"))
-register("percentiles_by_status", lambda s, d: _status(s, d).groupBy("status").agg(F.round(F.percentile("dur", F.lit(0.5)), 4).alias("p50"), F.round(F.percentile("dur", F.lit(0.9)), 4).alias("p90")), _evt("SELECT status, round(quantile_cont(dur, 0.5), 4) AS p50, round(quantile_cont(dur, 0.9), 4) AS p90 FROM jobs GROUP BY status"))
-register("distinct_counts", lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.count_distinct("user_id").alias("users")), "SELECT event_type, count(DISTINCT user_id) AS users FROM events GROUP BY event_type")
+register(
+    "percentiles_by_status",
+    lambda s, d: (
+        _status(s, d).groupBy("status")
+        .agg(F.round(F.percentile("dur", F.lit(0.5)), 4).alias("p50"), F.round(F.percentile("dur", F.lit(0.9)), 4).alias("p90"))
+    ),
+    _evt(
+        """SELECT status, round(quantile_cont(dur, 0.5), 4) AS p50, round(quantile_cont(dur, 0.9), 4) AS p90
+FROM jobs
+GROUP BY status""",
+    ),
+)
+register(
+    "distinct_counts",
+    lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.count_distinct("user_id").alias("users")),
+    "SELECT event_type, count(DISTINCT user_id) AS users FROM events GROUP BY event_type",
+)
 
 
 def approx_users(s, d, error=0.05):
@@ -95,11 +242,40 @@ def approx_users(s, d, error=0.05):
 
 
 register("approx_distinct", approx_users, "SELECT event_type, count(DISTINCT user_id) AS users, TRUE AS within FROM events GROUP BY event_type")
-register("conditional_counts", lambda s, d: table(s, d, "events").agg(F.count_if(F.col("event_type") == "error").alias("errors"), F.count_if(F.col("value") > 100).alias("large"), F.count(F.lit(1)).alias("n")), "SELECT count(*) FILTER (WHERE event_type = 'error') AS errors, count(*) FILTER (WHERE value > 100) AS large, count(*) AS n FROM events")
+register(
+    "conditional_counts",
+    lambda s, d: table(s, d, "events").agg(F.count_if(F.col("event_type") == "error").alias("errors"), F.count_if(F.col("value") > 100).alias("large"), F.count(F.lit(1)).alias("n")),
+    """SELECT count(*) FILTER (WHERE event_type = 'error') AS errors, count(*) FILTER (WHERE value > 100) AS large, count(*) AS n
+FROM events""",
+)
 
 # Windows and order.
-register("window_running_share", lambda s, d: activity_classes(mined(s, d, ORD).jobs, Activity("user")).groupBy("class").agg(F.count(F.lit(1)).alias("users")), sql(ORD, 'SELECT class, count(*) AS users FROM "act_user" WHERE class IS NOT NULL GROUP BY class'))
-register("window_rank_rules", lambda s, d: mined(s, d, EVT).rules("status = Failed").withColumn("r", F.dense_rank().over(Window.partitionBy("role").orderBy(F.desc("n_xy")))).where("r <= 3").select("rule_id", "r"), sql(EVT, "SELECT rule_id, CAST(r AS INTEGER) AS r FROM (SELECT x || ' => ' || y AS rule_id, dense_rank() OVER (PARTITION BY role ORDER BY n_xy DESC) AS r FROM rules) WHERE r <= 3", "status = Failed"))
+register(
+    "window_running_share",
+    lambda s, d: (
+        activity_classes(mined(s, d, ORD).jobs, Activity("user"))
+        .groupBy("class")
+        .agg(F.count(F.lit(1)).alias("users"))
+    ),
+    sql(ORD, 'SELECT class, count(*) AS users FROM "act_user" WHERE class IS NOT NULL GROUP BY class'),
+)
+register(
+    "window_rank_rules",
+    lambda s, d: (
+        mined(s, d, EVT).rules("status = Failed")
+        .withColumn("r", F.dense_rank().over(Window.partitionBy("role").orderBy(F.desc("n_xy"))))
+        .where("r <= 3")
+        .select("rule_id", "r")
+    ),
+    sql(
+        EVT,
+        """SELECT rule_id, CAST(r AS INTEGER) AS r
+FROM (SELECT x || ' => ' || y AS rule_id, dense_rank() OVER (PARTITION BY role ORDER BY n_xy DESC) AS r
+FROM rules)
+WHERE r <= 3""",
+        "status = Failed",
+    ),
+)
 
 
 def retries(s, d):
@@ -108,21 +284,112 @@ def retries(s, d):
     return e.withColumn("after_error", (F.lag("event_type").over(w) == "error") & (F.col("at") - F.lag("at").over(w) <= 3_600_000_000 * 24)).where("after_error").select("event_id")
 
 
-register("window_lag_retries", retries, "SELECT event_id FROM (SELECT event_id, lag(event_type) OVER w AS p, epoch_us(ts) - lag(epoch_us(ts)) OVER w AS gap FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)) WHERE p = 'error' AND gap <= 86400000000")
-register("window_moving_mean", lambda s, d: table(s, d, "events").select("event_id", "user_id", micros("ts").alias("at"), cents("value").alias("v")).withColumn("recent", F.sum("v").over(Window.partitionBy("user_id").orderBy("at", "event_id").rowsBetween(-2, 0)).cast("long")).select("event_id", "recent"), "SELECT event_id, CAST(sum(CAST(round(value * 100) AS BIGINT)) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS recent FROM events")
-register("topk_rules", lambda s, d: mined(s, d, EVT).rules("status = Failed").orderBy(F.round("lift", 9).desc(), "rule_id").limit(10).select("rule_id", "lift"), sql(EVT, "SELECT x || ' => ' || y AS rule_id, lift FROM rules ORDER BY round(lift, 9) DESC, x || ' => ' || y LIMIT 10", "status = Failed"))
+register(
+    "window_lag_retries",
+    retries,
+    """SELECT event_id
+FROM (SELECT event_id, lag(event_type) OVER w AS p, epoch_us(ts) - lag(epoch_us(ts)) OVER w AS gap
+FROM events
+WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))
+WHERE p = 'error' AND gap <= 86400000000""",
+)
+register(
+    "window_moving_mean",
+    lambda s, d: (
+        table(s, d, "events").select("event_id", "user_id", micros("ts").alias("at"), cents("value").alias("v"))
+        .withColumn("recent", F.sum("v").over(Window.partitionBy("user_id").orderBy("at", "event_id").rowsBetween(-2, 0)).cast("long"))
+        .select("event_id", "recent")
+    ),
+    """SELECT event_id, CAST(sum(CAST(round(value * 100) AS BIGINT)) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS recent
+FROM events""",
+)
+register(
+    "topk_rules",
+    lambda s, d: (
+        mined(s, d, EVT).rules("status = Failed")
+        .orderBy(F.round("lift", 9).desc(), "rule_id")
+        .limit(10)
+        .select("rule_id", "lift")
+    ),
+    sql(
+        EVT,
+        "SELECT x || ' => ' || y AS rule_id, lift FROM rules ORDER BY round(lift, 9) DESC, x || ' => ' || y LIMIT 10",
+        "status = Failed",
+    ),
+)
 
 # Sets.
-register("intersect_items", lambda s, d: mined(s, d, ORD).enc.dictionary.select("item").intersect(mined(s, d, EVT).enc.dictionary.select("item")), f"SELECT item FROM ({sql(ORD, 'SELECT item FROM dict')}) INTERSECT SELECT item FROM ({sql(EVT, 'SELECT item FROM dict')})")
-register("except_pruned", lambda s, d: mined(s, d, ORD).rules(K).select("rule_id").exceptAll(mined(s, d, ORD).kept(K).select("rule_id")), sql(ORD, "SELECT DISTINCT rule_id FROM verdicts", K))
-register("union_keywords", lambda s, d: mined(s, d, EVT).rules("status = Failed").select("rule_id").unionByName(mined(s, d, EVT).rules("status = Open").select("rule_id")), f"SELECT rule_id FROM ({sql(EVT, 'SELECT x || chr(32) || chr(61) || chr(62) || chr(32) || y AS rule_id FROM rules', 'status = Failed')}) UNION ALL SELECT rule_id FROM ({sql(EVT, 'SELECT x || chr(32) || chr(61) || chr(62) || chr(32) || y AS rule_id FROM rules', 'status = Open')})")
+register(
+    "intersect_items",
+    lambda s, d: mined(s, d, ORD).enc.dictionary.select("item").intersect(mined(s, d, EVT).enc.dictionary.select("item")),
+    f"SELECT item FROM ({sql(ORD, 'SELECT item FROM dict')}) INTERSECT SELECT item FROM ({sql(EVT, 'SELECT item FROM dict')})",
+)
+register(
+    "except_pruned",
+    lambda s, d: mined(s, d, ORD).rules(K).select("rule_id").exceptAll(mined(s, d, ORD).kept(K).select("rule_id")),
+    sql(ORD, "SELECT DISTINCT rule_id FROM verdicts", K),
+)
+register(
+    "union_keywords",
+    lambda s, d: (
+        mined(s, d, EVT).rules("status = Failed")
+        .select("rule_id")
+        .unionByName(mined(s, d, EVT).rules("status = Open").select("rule_id"))
+    ),
+    f"SELECT rule_id FROM ({sql(EVT, 'SELECT x || chr(32) || chr(61) || chr(62) || chr(32) || y AS rule_id FROM rules', 'status = Failed')}) UNION ALL SELECT rule_id FROM ({sql(EVT, 'SELECT x || chr(32) || chr(61) || chr(62) || chr(32) || y AS rule_id FROM rules', 'status = Open')})",
+)
 
 # Scalars.
-register("json_props_k", lambda s, d: table(s, d, "events").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).agg(F.count(F.lit(1)).alias("n")), "SELECT CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, count(*) AS n FROM events GROUP BY 1")
-register("string_words", lambda s, d: mined(s, d, ORD).enc.dictionary.select("item", F.split_part("item", F.lit(" = "), F.lit(2)).alias("value"), F.regexp_extract("item", "Bin([0-9])", 1).alias("bin"), F.length("item").alias("size")), sql(ORD, "SELECT item, split_part(item, ' = ', 2) AS value, regexp_extract(item, 'Bin([0-9])', 1) AS bin, CAST(length(item) AS INTEGER) AS size FROM dict"))
-register("date_bands", lambda s, d: table(s, d, "events").groupBy(F.floor(F.hour("ts") / 6).cast("int").alias("band"), F.dayofweek("ts").alias("dow")).agg(F.count(F.lit(1)).alias("n")), "SELECT CAST(hour(ts) // 6 AS INTEGER) AS band, CAST(dayofweek(ts) + 1 AS INTEGER) AS dow, count(*) AS n FROM events GROUP BY ALL")
-register("array_ops_items", lambda s, d: mined(s, d, EVT).rules("status = Failed").select("rule_id", F.size(F.array_union("antecedent", "consequent")).alias("n_union"), F.size(F.array_intersect("antecedent", "consequent")).alias("n_both"), F.exists("antecedent", lambda x: x.startswith("user")).alias("has_user")), sql(EVT, "SELECT x || ' => ' || y AS rule_id, CAST(len(antecedent) + len(consequent) AS INTEGER) AS n_union, 0 AS n_both, len(list_filter(antecedent, lambda v: starts_with(v, 'user'))) > 0 AS has_user FROM rules", "status = Failed"))
-register("map_lookup", lambda s, d: table(s, d, "orders").groupBy(F.create_map(F.lit("F"), F.lit("failed"), F.lit("O"), F.lit("open"))[F.col("o_orderstatus")].alias("name")).agg(F.count(F.lit(1)).alias("n")), "SELECT CASE o_orderstatus WHEN 'F' THEN 'failed' WHEN 'O' THEN 'open' END AS name, count(*) AS n FROM orders GROUP BY 1")
+register(
+    "json_props_k",
+    lambda s, d: (
+        table(s, d, "events").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k"))
+        .agg(F.count(F.lit(1)).alias("n"))
+    ),
+    "SELECT CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, count(*) AS n FROM events GROUP BY 1",
+)
+register(
+    "string_words",
+    lambda s, d: mined(s, d, ORD).enc.dictionary.select("item", F.split_part("item", F.lit(" = "), F.lit(2)).alias("value"), F.regexp_extract("item", "Bin([0-9])", 1).alias("bin"), F.length("item").alias("size")),
+    sql(
+        ORD,
+        """SELECT item, split_part(item, ' = ', 2) AS value, regexp_extract(item, 'Bin([0-9])', 1) AS bin, CAST(length(item) AS INTEGER) AS size
+FROM dict""",
+    ),
+)
+register(
+    "date_bands",
+    lambda s, d: (
+        table(s, d, "events").groupBy(F.floor(F.hour("ts") / 6).cast("int").alias("band"), F.dayofweek("ts").alias("dow"))
+        .agg(F.count(F.lit(1)).alias("n"))
+    ),
+    """SELECT CAST(hour(ts) // 6 AS INTEGER) AS band, CAST(dayofweek(ts) + 1 AS INTEGER) AS dow, count(*) AS n
+FROM events
+GROUP BY ALL""",
+)
+register(
+    "array_ops_items",
+    lambda s, d: (
+        mined(s, d, EVT).rules("status = Failed")
+        .select("rule_id", F.size(F.array_union("antecedent", "consequent")).alias("n_union"), F.size(F.array_intersect("antecedent", "consequent")).alias("n_both"), F.exists("antecedent", lambda x: x.startswith("user")).alias("has_user"))
+    ),
+    sql(
+        EVT,
+        """SELECT x || ' => ' || y AS rule_id, CAST(len(antecedent) + len(consequent) AS INTEGER) AS n_union, 0 AS n_both, len(list_filter(antecedent, lambda v: starts_with(v, 'user'))) > 0 AS has_user
+FROM rules""",
+        "status = Failed",
+    ),
+)
+register(
+    "map_lookup",
+    lambda s, d: (
+        table(s, d, "orders").groupBy(F.create_map(F.lit("F"), F.lit("failed"), F.lit("O"), F.lit("open"))[F.col("o_orderstatus")].alias("name"))
+        .agg(F.count(F.lit(1)).alias("n"))
+    ),
+    """SELECT CASE o_orderstatus WHEN 'F' THEN 'failed' WHEN 'O' THEN 'open' END AS name, count(*) AS n
+FROM orders
+GROUP BY 1""",
+)
 
 
 # Sampling: a preview of itemsets of up to three items on a sixteenth of the jobs, counted on all.
@@ -168,24 +435,77 @@ def split_table(s, d):
     return s.sql("SELECT t.antecedent, t.consequent FROM (SELECT array_join(itemset, '|') AS i FROM itemsets WHERE k = 3) x, LATERAL split_rules(x.i) t")
 
 
-register("udtf_split_rules", split_table, sql(DOCL, "SELECT array_to_string(antecedent, '|') AS antecedent, array_to_string(consequent, '|') AS consequent FROM (SELECT list_filter(itemset, lambda v, i: ((m >> (i - 1)) & 1) = 1) AS antecedent, list_filter(itemset, lambda v, i: ((m >> (i - 1)) & 1) = 0) AS consequent FROM (SELECT itemset, unnest(range(1, 7)) AS m FROM itemsets WHERE k = 3))"))
+register(
+    "udtf_split_rules",
+    split_table,
+    sql(
+        DOCL,
+        """SELECT array_to_string(antecedent, '|') AS antecedent, array_to_string(consequent, '|') AS consequent
+FROM (SELECT list_filter(itemset, lambda v, i: ((m >> (i - 1)) & 1) = 1) AS antecedent, list_filter(itemset, lambda v, i: ((m >> (i - 1)) & 1) = 0) AS consequent
+FROM (SELECT itemset, unnest(range(1, 7)) AS m
+FROM itemsets
+WHERE k = 3))""",
+    ),
+)
 
 # Streams, run to their end; append mode leaves out what the watermark hasn't closed, so the complete forms are held against SQL.
 # A pattern, so that a table may be one file or a folder of files.
 _folder = lambda d: f"{d}/events.parque[t]"
-register("stream_tumbling_share", lambda s, d: streams.run_to_table(s, _folder(d), streams.tumbling_share, "update", "tumbling", ["start_s"]), "SELECT (epoch_us(ts) // 604800000000) * 604800 AS start_s, count(*) AS n, CAST(count(*) FILTER (WHERE event_type IN ('click', 'view')) AS BIGINT) AS active FROM events GROUP BY 1")
-register("stream_sliding_share", lambda s, d: streams.run_to_table(s, _folder(d), streams.sliding_share, "update", "sliding", ["start_s"]), "SELECT start_s, count(*) AS n, CAST(count(*) FILTER (WHERE event_type IN ('click', 'view')) AS BIGINT) AS active FROM (SELECT event_type, (epoch_us(ts) // 604800000000 - k) * 604800 AS start_s FROM events, (SELECT unnest([0, 1]) AS k)) GROUP BY 1")
-register("stream_item_counts", lambda s, d: streams.run_to_table(s, _folder(d), streams.item_counts, "update", "items", ["item"]), "SELECT 'event = ' || event_type AS item, count(*) AS n FROM events GROUP BY 1")
+register(
+    "stream_tumbling_share",
+    lambda s, d: streams.run_to_table(s, _folder(d), streams.tumbling_share, "update", "tumbling", ["start_s"]),
+    """SELECT (epoch_us(ts) // 604800000000) * 604800 AS start_s, count(*) AS n, CAST(count(*) FILTER (WHERE event_type IN ('click', 'view')) AS BIGINT) AS active
+FROM events
+GROUP BY 1""",
+)
+register(
+    "stream_sliding_share",
+    lambda s, d: streams.run_to_table(s, _folder(d), streams.sliding_share, "update", "sliding", ["start_s"]),
+    """SELECT start_s, count(*) AS n, CAST(count(*) FILTER (WHERE event_type IN ('click', 'view')) AS BIGINT) AS active
+FROM (SELECT event_type, (epoch_us(ts) // 604800000000 - k) * 604800 AS start_s
+FROM events, (SELECT unnest([0, 1]) AS k))
+GROUP BY 1""",
+)
+register(
+    "stream_item_counts",
+    lambda s, d: streams.run_to_table(s, _folder(d), streams.item_counts, "update", "items", ["item"]),
+    "SELECT 'event = ' || event_type AS item, count(*) AS n FROM events GROUP BY 1",
+)
 # A session that the last watermark (a day behind the latest event) hasn't passed is still open and not written.
 SESSIONS_SQL = """WITH e AS (SELECT user_id, epoch_us(ts) AS us, event_type FROM events),
   marked AS (SELECT *, CASE WHEN us - lag(us) OVER w < 21600000000 THEN 0 ELSE 1 END AS starts FROM e WINDOW w AS (PARTITION BY user_id ORDER BY us)),
   numbered AS (SELECT *, sum(starts) OVER (PARTITION BY user_id ORDER BY us ROWS UNBOUNDED PRECEDING) AS number FROM marked)
 SELECT user_id, min(us) // 1000000 AS start_s, count(*) AS n, CASE WHEN bool_or(event_type = 'error') THEN 'Failed' ELSE 'Passed' END AS status
 FROM numbered GROUP BY user_id, number HAVING max(us) + 21600000000 <= (SELECT max(us) - 86400000000 FROM e)"""
-register("stream_session_jobs", lambda s, d: streams.run_to_table(s, _folder(d), streams.session_jobs, "append", "sessions", ["user_id", "start_s"]), SESSIONS_SQL)
-register("stream_rule_monitor", lambda s, d: streams.run_to_table(s, _folder(d), lambda e: streams.rule_monitor(e, s.createDataFrame([("error", "watch"), ("purchase", "good")], "event_type string, label string")), "update", "monitor", ["label"]), "SELECT CASE event_type WHEN 'error' THEN 'watch' ELSE 'good' END AS label, count(*) AS n FROM events WHERE event_type IN ('error', 'purchase') GROUP BY 1")
-register("stream_without_repeats", lambda s, d: streams.run_to_table(s, _folder(d), streams.without_repeats, "append", "once", ["event_id"]).select("event_id", "user_id"), "SELECT event_id, user_id FROM events")
-register("stream_late_counts", lambda s, d: streams.late_counts(s, table(s, d, "events").select((F.col("event_id") % 4).alias("batch"), micros("ts").alias("us")), DAY_US * 30), "WITH e AS (SELECT event_id % 4 AS batch, epoch_us(ts) AS us FROM events), t AS (SELECT batch, max(max(us)) OVER (ORDER BY batch ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS seen FROM e GROUP BY batch) SELECT e.batch, count(*) FILTER (WHERE us < seen - 2592000000000) AS late, count(*) AS n FROM e JOIN t ON e.batch = t.batch GROUP BY e.batch")
+register(
+    "stream_session_jobs",
+    lambda s, d: streams.run_to_table(s, _folder(d), streams.session_jobs, "append", "sessions", ["user_id", "start_s"]),
+    SESSIONS_SQL,
+)
+register(
+    "stream_rule_monitor",
+    lambda s, d: streams.run_to_table(s, _folder(d), lambda e: streams.rule_monitor(e, s.createDataFrame([("error", "watch"), ("purchase", "good")], "event_type string, label string")), "update", "monitor", ["label"]),
+    """SELECT CASE event_type WHEN 'error' THEN 'watch' ELSE 'good' END AS label, count(*) AS n
+FROM events
+WHERE event_type IN ('error', 'purchase')
+GROUP BY 1""",
+)
+register(
+    "stream_without_repeats",
+    lambda s, d: streams.run_to_table(s, _folder(d), streams.without_repeats, "append", "once", ["event_id"]).select("event_id", "user_id"),
+    "SELECT event_id, user_id FROM events",
+)
+register(
+    "stream_late_counts",
+    lambda s, d: streams.late_counts(s, table(s, d, "events").select((F.col("event_id") % 4).alias("batch"), micros("ts").alias("us")), DAY_US * 30),
+    """WITH e AS (SELECT event_id % 4 AS batch, epoch_us(ts) AS us
+FROM events), t AS (SELECT batch, max(max(us)) OVER (ORDER BY batch ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS seen
+FROM e
+GROUP BY batch) SELECT e.batch, count(*) FILTER (WHERE us < seen - 2592000000000) AS late, count(*) AS n
+FROM e
+JOIN t ON e.batch = t.batch
+GROUP BY e.batch""",
+)
 
 # Extension: predictors that the method's text only names.
 # What is known of a document before anybody has judged it.

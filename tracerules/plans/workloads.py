@@ -154,7 +154,11 @@ def w17(s, d):
 
 
 _BY_K = {t.name: sql(t, "SELECT k, count(*) AS n_itemsets, CAST(sum(cnt) AS BIGINT) AS total FROM itemsets GROUP BY k") for t in (ORD, EVT)}
-register("w17_miner_equivalence", w17, " UNION ALL ".join(f"SELECT '{t}' AS trace, '{m}' AS method, CAST(k AS INTEGER) AS k, n_itemsets, total FROM ({_BY_K[t]})" for t in _BY_K for m in ("vertical", "fptree", "fpgrowth_ml", "apriori", "enumerate")))
+register(
+    "w17_miner_equivalence",
+    w17,
+    " UNION ALL ".join(f"SELECT '{t}' AS trace, '{m}' AS method, CAST(k AS INTEGER) AS k, n_itemsets, total FROM ({_BY_K[t]})" for t in _BY_K for m in ("vertical", "fptree", "fpgrowth_ml", "apriori", "enumerate")),
+)
 
 
 # W18: kinds and numbers of bins against rules.
@@ -215,7 +219,11 @@ for _t, _k in ((DOC, "quality = q0"), (DOCL, "quality = q0")):
         register(f"w19_ubiquity_{_name}_{_t.name}", lambda s, d, t=_t, c=_c, k=_k: flat(mined(s, d, t, c).itemsets).groupBy("k").agg(F.count(F.lit(1)).alias("n_itemsets")), sql(_t, "SELECT k, count(*) AS n_itemsets FROM itemsets GROUP BY k", None, _c))
 
 # Bins and groups.
-register("bins_k_sweep", lambda s, d: _k_sweep(s, d), " UNION ALL ".join(f"SELECT {b} AS bins, item, n FROM ({sql(_rebinned(EVT, b, 'freq'), 'SELECT item, n FROM dict WHERE feature = ' + chr(39) + 'value_mean' + chr(39))})" for b in (2, 4, 8)))
+register(
+    "bins_k_sweep",
+    lambda s, d: _k_sweep(s, d),
+    " UNION ALL ".join(f"SELECT {b} AS bins, item, n FROM ({sql(_rebinned(EVT, b, 'freq'), 'SELECT item, n FROM dict WHERE feature = ' + chr(39) + 'value_mean' + chr(39))})" for b in (2, 4, 8)),
+)
 
 
 def _k_sweep(s, d):
@@ -226,8 +234,26 @@ def _k_sweep(s, d):
     return out
 
 
-register("bins_ntile_ablation", lambda s, d: ntile_bins(mined(s, d, ORD).jobs.select("job_id", "n_lines"), Numeric("n_lines"), "job_id").groupBy("n_lines", "bin").agg(F.count(F.lit(1)).alias("n")), sql(ORD, "SELECT n_lines, CAST(bin AS INTEGER) AS bin, count(*) AS n FROM (SELECT n_lines, ntile(4) OVER (ORDER BY CAST(n_lines AS DOUBLE), job_id) AS bin FROM jobs) GROUP BY ALL"))
-register("edges_ranked_ord", lambda s, d: s.createDataFrame([(k + 1, round(e, 4)) for k, e in enumerate(ranked_edges(mined(s, d, ORD).jobs, Numeric("total")))], "k int, edge double"), sql(ORD, " UNION ALL ".join(f"SELECT {k} AS k, round(\"e_total\"[{k}], 4) AS edge FROM e" for k in (1, 2, 3))))
+register(
+    "bins_ntile_ablation",
+    lambda s, d: (
+        ntile_bins(mined(s, d, ORD).jobs.select("job_id", "n_lines"), Numeric("n_lines"), "job_id")
+        .groupBy("n_lines", "bin")
+        .agg(F.count(F.lit(1)).alias("n"))
+    ),
+    sql(
+        ORD,
+        """SELECT n_lines, CAST(bin AS INTEGER) AS bin, count(*) AS n
+FROM (SELECT n_lines, ntile(4) OVER (ORDER BY CAST(n_lines AS DOUBLE), job_id) AS bin
+FROM jobs)
+GROUP BY ALL""",
+    ),
+)
+register(
+    "edges_ranked_ord",
+    lambda s, d: s.createDataFrame([(k + 1, round(e, 4)) for k, e in enumerate(ranked_edges(mined(s, d, ORD).jobs, Numeric("total")))], "k int, edge double"),
+    sql(ORD, " UNION ALL ".join(f"SELECT {k} AS k, round(\"e_total\"[{k}], 4) AS edge FROM e" for k in (1, 2, 3))),
+)
 
 
 def approx_edges(s, d, accuracy=1000):
@@ -241,7 +267,11 @@ def approx_edges(s, d, accuracy=1000):
     return jobs.agg(F.array(*rows).alias("rows")).select(F.inline("rows"))
 
 
-register("edges_approx_ord", approx_edges, " UNION ALL ".join(f"SELECT '{f}' AS feature, {k} AS k, TRUE AS within" for f in ("total", "spend") for k in (1, 2, 3)))
+register(
+    "edges_approx_ord",
+    approx_edges,
+    " UNION ALL ".join(f"SELECT '{f}' AS feature, {k} AS k, TRUE AS within" for f in ("total", "spend") for k in (1, 2, 3)),
+)
 
 
 def spike_mode(s, d):
@@ -254,16 +284,40 @@ def spike_mode(s, d):
 
 register("spike_mode_items", spike_mode, """WITH r AS (SELECT CASE WHEN l_linenumber <= 4 THEN 4 ELSE CAST(l_quantity AS BIGINT) END AS request FROM lineitem), m AS (SELECT quantile_cont(request, 0.5) AS m FROM r)
 SELECT CASE WHEN request = m AND (SELECT count(*) FROM r, m WHERE request = m) >= 0.4 * (SELECT count(*) FROM r) THEN 'request = Std' ELSE 'other' END AS item, count(*) AS n FROM r, m GROUP BY 1""")
-register("bins_freq_ord", lambda s, d: mined(s, d, ORD).enc.dictionary.where("item like '% = Bin%'").select("item", "n"), sql(ORD, "SELECT item, n FROM dict WHERE item LIKE '% = Bin%'"))
-register("spike_zero_items", lambda s, d: mined(s, d, EVT).enc.dictionary.where("item like '% = 0%'").select("item", "n"), sql(EVT, "SELECT item, n FROM dict WHERE item LIKE '% = 0%'"))
+register(
+    "bins_freq_ord",
+    lambda s, d: mined(s, d, ORD).enc.dictionary.where("item like '% = Bin%'").select("item", "n"),
+    sql(ORD, "SELECT item, n FROM dict WHERE item LIKE '% = Bin%'"),
+)
+register(
+    "spike_zero_items",
+    lambda s, d: mined(s, d, EVT).enc.dictionary.where("item like '% = 0%'").select("item", "n"),
+    sql(EVT, "SELECT item, n FROM dict WHERE item LIKE '% = 0%'"),
+)
 FAMILY = DOC.but(features=(Category("lang", families={"en": "germanic", "de": "germanic", "fr": "romance", "es": "romance"}), *DOC.features[1:]))
-register("family_map_lang", lambda s, d: mined(s, d, FAMILY).enc.dictionary.where("feature = 'lang'").select("item", "n"), sql(FAMILY, "SELECT item, n FROM dict WHERE feature = 'lang'"))
+register(
+    "family_map_lang",
+    lambda s, d: mined(s, d, FAMILY).enc.dictionary.where("feature = 'lang'").select("item", "n"),
+    sql(FAMILY, "SELECT item, n FROM dict WHERE feature = 'lang'"),
+)
 RARE = ORD.but(features=tuple(Category("priority", min_share=0.2, other="Rest") if f.name == "priority" else f for f in ORD.features))
-register("rare_merge_priority", lambda s, d: mined(s, d, RARE).enc.dictionary.where("feature = 'priority'").select("item", "n"), sql(RARE, "SELECT item, n FROM dict WHERE feature = 'priority'"))
-register("flag_items", lambda s, d: mined(s, d, ORD_MULTI).enc.dictionary.where("feature = 'suppliers'").select("item", "n", "dropped"), sql(ORD_MULTI, "SELECT item, n, dropped FROM dict WHERE feature = 'suppliers'"))
+register(
+    "rare_merge_priority",
+    lambda s, d: mined(s, d, RARE).enc.dictionary.where("feature = 'priority'").select("item", "n"),
+    sql(RARE, "SELECT item, n FROM dict WHERE feature = 'priority'"),
+)
+register(
+    "flag_items",
+    lambda s, d: mined(s, d, ORD_MULTI).enc.dictionary.where("feature = 'suppliers'").select("item", "n", "dropped"),
+    sql(ORD_MULTI, "SELECT item, n, dropped FROM dict WHERE feature = 'suppliers'"),
+)
 
 # Encoded forms.
-register("one_hot_docl", lambda s, d: _one_hot(s, d), sql(DOCL, "SELECT item, count(*) AS n_true FROM items JOIN dict USING (item) WHERE NOT dropped GROUP BY item"))
+register(
+    "one_hot_docl",
+    lambda s, d: _one_hot(s, d),
+    sql(DOCL, "SELECT item, count(*) AS n_true FROM items JOIN dict USING (item) WHERE NOT dropped GROUP BY item"),
+)
 
 
 def _one_hot(s, d):
@@ -273,26 +327,102 @@ def _one_hot(s, d):
     return row.select(F.inline(F.array(*[F.struct(F.lit(c).alias("item"), F.col(f"c{k}").alias("n_true")) for k, c in enumerate(names)])))
 
 
-register("ubiquity_dropped_docl", lambda s, d: mined(s, d, DOCL).enc.dictionary.where("dropped").select("item", "n", "reason"), sql(DOCL, "SELECT item, n, reason FROM dict WHERE dropped"))
-register("tx_masks_ord", lambda s, d: masks(mined(s, d, ORD).enc).select("tid", F.col("mask")[0].alias("mask")), sql(ORD, "SELECT job_id AS tid, CAST(sum(CAST(1 AS BIGINT) << item_id) AS BIGINT) AS mask FROM items JOIN dict USING (item) WHERE NOT dropped GROUP BY job_id"))
-register("tx_collapsed_evt", lambda s, d: collapse(mined(s, d, EVT).enc.tx).groupBy("weight").agg(F.count(F.lit(1)).alias("n")), sql(EVT, "SELECT weight, count(*) AS n FROM (SELECT ids, count(*) AS weight FROM (SELECT job_id, list(item_id ORDER BY item_id) AS ids FROM items JOIN dict USING (item) WHERE NOT dropped GROUP BY job_id) GROUP BY ids) GROUP BY weight"))
+register(
+    "ubiquity_dropped_docl",
+    lambda s, d: mined(s, d, DOCL).enc.dictionary.where("dropped").select("item", "n", "reason"),
+    sql(DOCL, "SELECT item, n, reason FROM dict WHERE dropped"),
+)
+register(
+    "tx_masks_ord",
+    lambda s, d: masks(mined(s, d, ORD).enc).select("tid", F.col("mask")[0].alias("mask")),
+    sql(
+        ORD,
+        """SELECT job_id AS tid, CAST(sum(CAST(1 AS BIGINT) << item_id) AS BIGINT) AS mask
+FROM items
+JOIN dict USING (item)
+WHERE NOT dropped
+GROUP BY job_id""",
+    ),
+)
+register(
+    "tx_collapsed_evt",
+    lambda s, d: collapse(mined(s, d, EVT).enc.tx).groupBy("weight").agg(F.count(F.lit(1)).alias("n")),
+    sql(
+        EVT,
+        """SELECT weight, count(*) AS n
+FROM (SELECT ids, count(*) AS weight
+FROM (SELECT job_id, list(item_id ORDER BY item_id) AS ids
+FROM items
+JOIN dict USING (item)
+WHERE NOT dropped
+GROUP BY job_id)
+GROUP BY ids)
+GROUP BY weight""",
+    ),
+)
 
 # Mining variants.
-register("itemsets_enumerate_evt", lambda s, d: flat(mining.named(mining.mine(mined(s, d, EVT).enc, DEFAULT, "enumerate"), mined(s, d, EVT).enc.names)), sql(EVT, SET_SQL))
+register(
+    "itemsets_enumerate_evt",
+    lambda s, d: flat(mining.named(mining.mine(mined(s, d, EVT).enc, DEFAULT, "enumerate"), mined(s, d, EVT).enc.names)),
+    sql(EVT, SET_SQL),
+)
 KEY = "return_share = 0%"
-register("itemsets_keyword_ord", lambda s, d: flat(mining.named(mining.mine_for_keyword(mined(s, d, ORD).enc, KEY), mined(s, d, ORD).enc.names)), sql(ORD, f"""SELECT array_to_string(itemset, '|') AS itemset, k, cnt FROM itemsets i WHERE list_contains(itemset, '{KEY}') OR EXISTS (SELECT 1 FROM itemsets j WHERE j.k = i.k + 1 AND list_contains(j.itemset, '{KEY}') AND list_has_all(j.itemset, i.itemset))"""))
-register("itemsets_by_length", lambda s, d: mined(s, d, ORD).itemsets.groupBy("k").agg(F.count(F.lit(1)).alias("n"), F.max("cnt").alias("most")), sql(ORD, "SELECT k, count(*) AS n, max(cnt) AS most FROM itemsets GROUP BY k"))
+register(
+    "itemsets_keyword_ord",
+    lambda s, d: flat(mining.named(mining.mine_for_keyword(mined(s, d, ORD).enc, KEY), mined(s, d, ORD).enc.names)),
+    sql(
+        ORD,
+        f"""SELECT array_to_string(itemset, '|') AS itemset, k, cnt FROM itemsets i WHERE list_contains(itemset, '{KEY}') OR EXISTS (SELECT 1 FROM itemsets j WHERE j.k = i.k + 1 AND list_contains(j.itemset, '{KEY}') AND list_has_all(j.itemset, i.itemset))""",
+    ),
+)
+register(
+    "itemsets_by_length",
+    lambda s, d: mined(s, d, ORD).itemsets.groupBy("k").agg(F.count(F.lit(1)).alias("n"), F.max("cnt").alias("most")),
+    sql(ORD, "SELECT k, count(*) AS n, max(cnt) AS most FROM itemsets GROUP BY k"),
+)
 
 # Measures.
-register("rules_all_evt", lambda s, d: mined(s, d, EVT).rules(None).select("rule_id", "n_xy", "n_x", "n_y", "lift"), sql(EVT, "SELECT x || ' => ' || y AS rule_id, n_xy, n_x, n_y, lift FROM rules"))
+register(
+    "rules_all_evt",
+    lambda s, d: mined(s, d, EVT).rules(None).select("rule_id", "n_xy", "n_x", "n_y", "lift"),
+    sql(EVT, "SELECT x || ' => ' || y AS rule_id, n_xy, n_x, n_y, lift FROM rules"),
+)
 for _m in ("support", "confidence", "lift"):
     register(f"rule_{_m}", lambda s, d, m=_m: mined(s, d, EVT).rules("status = Failed").select("rule_id", m), sql(EVT, f"SELECT x || ' => ' || y AS rule_id, {_m} FROM rules", "status = Failed"))
-register("implied_marginals", lambda s, d: rules.implied_marginals(mined(s, d, EVT).rules("status = Failed")).select("rule_id", F.round("support_x", 7).alias("support_x"), F.round("support_y", 7).alias("support_y")), sql(EVT, "SELECT x || ' => ' || y AS rule_id, round(CAST(n_x AS DOUBLE) / n, 7) AS support_x, round(CAST(n_y AS DOUBLE) / n, 7) AS support_y FROM rules", "status = Failed"))
-register("keyword_lift_evt", lambda s, d: rules.keyword_lift(mined(s, d, EVT).rules("status = Failed"), "status = Failed", mined(s, d, EVT).enc.dictionary.where("item = 'status = Failed'").first()["n"]).where("lift_keyword is not null").select("rule_id", F.round("lift_keyword", 7).alias("lift_keyword")), sql(EVT, "SELECT x || ' => ' || y AS rule_id, round(lift, 7) AS lift_keyword FROM rules WHERE role = 'C' AND len(consequent) = 1", "status = Failed"))
+register(
+    "implied_marginals",
+    lambda s, d: rules.implied_marginals(mined(s, d, EVT).rules("status = Failed")).select("rule_id", F.round("support_x", 7).alias("support_x"), F.round("support_y", 7).alias("support_y")),
+    sql(
+        EVT,
+        """SELECT x || ' => ' || y AS rule_id, round(CAST(n_x AS DOUBLE) / n, 7) AS support_x, round(CAST(n_y AS DOUBLE) / n, 7) AS support_y
+FROM rules""",
+        "status = Failed",
+    ),
+)
+register(
+    "keyword_lift_evt",
+    lambda s, d: (
+        rules.keyword_lift(mined(s, d, EVT).rules("status = Failed"), "status = Failed", mined(s, d, EVT).enc.dictionary.where("item = 'status = Failed'").first()["n"])
+        .where("lift_keyword is not null")
+        .select("rule_id", F.round("lift_keyword", 7).alias("lift_keyword"))
+    ),
+    sql(
+        EVT,
+        """SELECT x || ' => ' || y AS rule_id, round(lift, 7) AS lift_keyword
+FROM rules
+WHERE role = 'C' AND len(consequent) = 1""",
+        "status = Failed",
+    ),
+)
 LOOSE = replace(DEFAULT, min_lift=(0, 1))
 for _by in ("confidence", "lift"):
     register(f"rank_by_{_by}", lambda s, d, by=_by: rules.ranked(mined(s, d, EVT, LOOSE).rules("status = Failed"), by, 20).select("rule_id", "confidence", "lift"), sql(EVT, f"SELECT x || ' => ' || y AS rule_id, confidence, lift FROM rules ORDER BY round({_by}, 9) DESC, n_xy DESC, x || ' => ' || y LIMIT 20", "status = Failed", LOOSE))
-register("rules_single_consequent_ml", lambda s, d: _ml_rules(s, d), sql(EVT, "SELECT x || ' => ' || y AS rule_id, round(confidence, 9) AS confidence FROM rules WHERE len(consequent) = 1"))
+register(
+    "rules_single_consequent_ml",
+    lambda s, d: _ml_rules(s, d),
+    sql(EVT, "SELECT x || ' => ' || y AS rule_id, round(confidence, 9) AS confidence FROM rules WHERE len(consequent) = 1"),
+)
 
 
 def _ml_rules(s, d):
@@ -318,12 +448,27 @@ def keyword_lost(s, d):
     return s.createDataFrame([(said,)], "said string")
 
 
-register("keyword_lost_doc", keyword_lost, sql(DOC, "SELECT coalesce((SELECT 'digits = 0: ' || reason FROM dict WHERE item = 'digits = 0' AND dropped), 'kept') AS said"))
+register(
+    "keyword_lost_doc",
+    keyword_lost,
+    sql(
+        DOC,
+        "SELECT coalesce((SELECT 'digits = 0: ' || reason FROM dict WHERE item = 'digits = 0' AND dropped), 'kept') AS said",
+    ),
+)
 PROTECT = replace(DEFAULT, protect=("digits = 0",))
-register("keyword_protected_doc", lambda s, d: mined(s, d, DOC, PROTECT).enc.dictionary.where("item = 'digits = 0'").select("item", "dropped"), sql(DOC, "SELECT item, dropped FROM dict WHERE item = 'digits = 0'", None, PROTECT))
+register(
+    "keyword_protected_doc",
+    lambda s, d: mined(s, d, DOC, PROTECT).enc.dictionary.where("item = 'digits = 0'").select("item", "dropped"),
+    sql(DOC, "SELECT item, dropped FROM dict WHERE item = 'digits = 0'", None, PROTECT),
+)
 
 # Pruning reports.
-register("prune_verdicts", lambda s, d: prune.explain_pruning(mined(s, d, ORD).rules(KEY)), sql(ORD, "SELECT rule_id, condition, outcome, witness_id FROM verdicts", KEY))
+register(
+    "prune_verdicts",
+    lambda s, d: prune.explain_pruning(mined(s, d, ORD).rules(KEY)),
+    sql(ORD, "SELECT rule_id, condition, outcome, witness_id FROM verdicts", KEY),
+)
 
 
 SLACKS = ((1, 1), (5, 4), (3, 2), (2, 1))
@@ -353,7 +498,26 @@ register("prune_none_ord", lambda s, d: mined(s, d, ORD).kept(KEY, conditions=()
 
 # Across traces.
 CAUSES = ((ORD, KEY), (EVT, "active_share = 0%"), (EVTW, "active_mean = Bin1"))
-register("common_causes", lambda s, d: report.common_causes([(t.name, mined(s, d, t).rules(k)) for t, k in CAUSES]), "SELECT feature, count(DISTINCT trace) AS n_traces, count(*) AS n_rules FROM (" + " UNION ALL ".join(f"SELECT '{t.name}' AS trace, split_part(item, ' = ', 1) AS feature FROM ({sql(t, 'SELECT unnest(antecedent) AS item FROM rules WHERE role = ' + chr(39) + 'C' + chr(39), k)})" for t, k in CAUSES) + ") GROUP BY feature")
+register(
+    "common_causes",
+    lambda s, d: report.common_causes([(t.name, mined(s, d, t).rules(k)) for t, k in CAUSES]),
+    "SELECT feature, count(DISTINCT trace) AS n_traces, count(*) AS n_rules FROM (" + " UNION ALL ".join(f"SELECT '{t.name}' AS trace, split_part(item, ' = ', 1) AS feature FROM ({sql(t, 'SELECT unnest(antecedent) AS item FROM rules WHERE role = ' + chr(39) + 'C' + chr(39), k)})" for t, k in CAUSES) + ") GROUP BY feature",
+)
 _single = lambda t, k: sql(t, "SELECT DISTINCT split_part(antecedent[1], ' = ', 1) AS feature, split_part(antecedent[1], ' = ', 2) AS v FROM rules WHERE role = 'C' AND len(antecedent) = 1", k)
-register("opposite_rules", lambda s, d: report.opposite_rules(mined(s, d, EVT).rules("status = Failed"), mined(s, d, EVT).rules("status = Open")), f"SELECT feature, a.v AS first_value, b.v AS second_value FROM ({_single(EVT, 'status = Failed')}) a JOIN ({_single(EVT, 'status = Open')}) b USING (feature) WHERE a.v <> b.v")
-register("rule_table_topk", lambda s, d: rules.rule_table(mined(s, d, EVT).rules("status = Failed"), 5).select("label", "rule_id", "lift"), sql(EVT, "SELECT role || CAST(r AS VARCHAR) AS label, rule_id, lift FROM (SELECT *, x || ' => ' || y AS rule_id, row_number() OVER (PARTITION BY role ORDER BY round(lift, 9) DESC, n_xy DESC, x || ' => ' || y) AS r FROM rules) WHERE r <= 5", "status = Failed"))
+register(
+    "opposite_rules",
+    lambda s, d: report.opposite_rules(mined(s, d, EVT).rules("status = Failed"), mined(s, d, EVT).rules("status = Open")),
+    f"SELECT feature, a.v AS first_value, b.v AS second_value FROM ({_single(EVT, 'status = Failed')}) a JOIN ({_single(EVT, 'status = Open')}) b USING (feature) WHERE a.v <> b.v",
+)
+register(
+    "rule_table_topk",
+    lambda s, d: rules.rule_table(mined(s, d, EVT).rules("status = Failed"), 5).select("label", "rule_id", "lift"),
+    sql(
+        EVT,
+        """SELECT role || CAST(r AS VARCHAR) AS label, rule_id, lift
+FROM (SELECT *, x || ' => ' || y AS rule_id, row_number() OVER (PARTITION BY role ORDER BY round(lift, 9) DESC, n_xy DESC, x || ' => ' || y) AS r
+FROM rules)
+WHERE r <= 5""",
+        "status = Failed",
+    ),
+)

@@ -43,8 +43,14 @@ def item_counts(events: DataFrame) -> DataFrame:
     return events.groupBy(F.concat(F.lit("event = "), F.col("event_type")).alias("item")).agg(F.count(F.lit(1)).alias("n"))
 
 
+#: Rows of a watch list; it travels to every task.
+MOST_WATCHED = 100_000
+
+
 def rule_monitor(events: DataFrame, watch: DataFrame) -> DataFrame:
-    """Events joined with a small static table (event_type, label), counted by label."""
+    """Events joined with a static watch list (event_type, label) of checked size, counted by label."""
+    if watch.limit(MOST_WATCHED + 1).count() > MOST_WATCHED:
+        raise ValueError(f"a watch list has at most {MOST_WATCHED} rows")
     return events.join(F.broadcast(watch), "event_type").groupBy("label").agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -54,13 +60,28 @@ def without_repeats(events: DataFrame) -> DataFrame:
 
 
 def late_counts(spark: SparkSession, events: DataFrame, delay_us: int) -> DataFrame:
-    """Rows that come later than ``delay_us`` behind the largest time of the files before theirs (``batch`` orders files)."""
-    from pyspark.sql import Window
-
-    tops = events.groupBy("batch").agg(F.max("us").alias("top"))
-    seen = tops.withColumn("seen", F.max("top").over(Window.orderBy("batch").rowsBetween(Window.unboundedPreceding, -1)))
-    late = F.col("us") < F.col("seen") - F.lit(delay_us)
-    return events.join(F.broadcast(seen), "batch").groupBy("batch").agg(F.count(F.when(late, 1)).alias("late"), F.count(F.lit(1)).alias("n"))
+    """Rows that come later than ``delay_us`` behind the largest time delivered before them, of a stream of deliveries.
+
+    ``events``: batch, us; each batch is delivered as a file of its own, in order, and read as a
+    stream one file at a time.  A batch's own table holds its count and its largest time, so a
+    batch that is run again after a loss sees the same batches before it and replaces itself."""
+    work = Scratch(spark, "late")
+    batches = [r["batch"] for r in events.select("batch").distinct().orderBy("batch").collect()]
+    for b in batches:
+        events.where(F.col("batch") == b).coalesce(1).write.mode("append").parquet(work.path("in"))
+    shape = "late long, n long, top long, batch long"
+
+    def put(df: DataFrame, number: int) -> None:
+        earlier = [work.path(f"sink/number={k}") for k in range(number)]
+        seen = spark.read.schema(shape).parquet(*earlier).agg(F.max("top")).first()[0] if earlier else None
+        late = F.count_if(F.col("us") < F.lit(seen) - F.lit(delay_us)) if seen is not None else F.lit(0).cast("long")
+        counts = df.groupBy("batch").agg(late.alias("late"), F.count(F.lit(1)).alias("n"), F.max("us").alias("top"))
+        counts.select("late", "n", "top", F.col("batch").cast("long").alias("batch")).write.mode("overwrite").parquet(work.path(f"sink/number={number}"))
+
+    stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(work.path("in"))
+    stream.writeStream.foreachBatch(put).option("checkpointLocation", work.path("progress")).trigger(availableNow=True).start().awaitTermination()
+    rows = spark.read.schema(shape).option("recursiveFileLookup", "true").parquet(work.path("sink"))
+    return rows.select("batch", "late", "n")
 
 
 def run_to_table(spark: SparkSession, folder: str, build: Callable[[DataFrame], DataFrame], mode: str, name: str, keys: list[str], delay: str = "1 day") -> DataFrame:
