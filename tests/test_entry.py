@@ -9,7 +9,7 @@ import pytest
 import __spark_entry__
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SAMPLE = ["assemble_ord", "edges_freq_evt", "dictionary_evtw", "itemsets_vertical_evt", "itemsets_fptree_evt", "rules_cause_evt", "nested_pairs_evt", "prune_all_evt", "prune_stepwise_evt", "activity_user_evt", "w1_ord_idle_rules", "w7_ord_class_vs_wait", "w12_box_stats", "w16_overview", "itemsets_keyword_ord", "rules_single_consequent_ml", "prune_slack_sweep", "interval_join_samples", "asof_last_event", "session_jobs_evt", "stream_tumbling_share", "stream_without_repeats", "udtf_split_rules", "sql_surface_rules"]
+SAMPLE = ["assemble_ord", "edges_freq_evt", "dictionary_evtw", "itemsets_vertical_evt", "itemsets_fptree_evt", "rules_cause_evt", "nested_pairs_evt", "prune_all_evt", "prune_stepwise_evt", "activity_user_evt", "w1_ord_idle_rules", "w7_ord_class_vs_wait", "w12_box_stats", "w16_overview", "itemsets_keyword_ord", "rules_single_consequent_ml", "prune_slack_sweep", "interval_join_samples", "asof_last_event", "session_jobs_evt", "stream_tumbling_share", "stream_without_repeats", "udtf_split_rules", "sql_surface_rules", "prune_rescue_evtw", "prune_points_evt", "hash_sample_jobs", "rule_classifier_eval", "stream_session_jobs", "stream_late_counts"]
 
 
 def normal(rows):
