@@ -59,6 +59,11 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     work = Scratch(spark, "pipeline")
+    before = None
     for name, stage in STAGES[:-1]:
         docs = work.save(stage(spark, docs, sf_dir), name)
+        if before:
+            # What a stage read is not needed once its own rows are written.
+            work.drop(before)
+        before = name
     return STAGES[-1][1](spark, docs, sf_dir)

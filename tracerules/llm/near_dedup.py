@@ -59,7 +59,7 @@ from tracerules.sources.scratch import Scratch
 #: Chance that a pair exactly at the similarity has too few agreements.
 MISS = 1e-5
 #: Survivors' ids that may be broadcast to read their texts; more are joined by a shuffle.
-MOST_BROADCAST = 2_000_000
+MOST_BROADCAST = 500_000
 #: Members of one block when an open list is compared within itself.
 BLOCK = 512
 

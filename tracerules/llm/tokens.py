@@ -23,9 +23,9 @@ from tracerules.llm.words import Chunk, chunks, mix
 #: Id appended to every document.
 END_ID = 2
 #: Pieces remembered by a worker before it starts anew.
-KNOWN_PIECES = 1 << 20
+KNOWN_PIECES = 1 << 19
 #: Bytes of text encoded at once.
-TEXT_BYTES = 4 << 20
+TEXT_BYTES = 2 << 20
 #: Documents with a code point from here on are encoded whole by the library.
 PLAIN_FROM = 0x3000
 #: Longest piece that two words of 64 bits hold beside its size.

@@ -29,7 +29,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tracerules.llm.linear import bounded_sample, logistic, sigmoid, taught
-from tracerules.llm.words import LOWER, Chunk, chunks, mix, spans, word_hashes
+from tracerules.llm.words import LOWER, Chunk, chunks, mix, spans, tidy, word_hashes
+from tracerules.sources.scratch import Scratch
 
 #: Letters and everything beyond ASCII.
 LETTERS = np.zeros(256, dtype=bool)
@@ -82,6 +83,7 @@ def document_words(chunk: Chunk) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _distinct_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """labels and distinct features of every text."""
     for batch in batches:
         for chunk in chunks(batch.column("text")):
             words, cut = document_words(chunk)
@@ -91,39 +93,76 @@ def _distinct_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
             yield pa.RecordBatch.from_arrays([batch.column("labels").slice(chunk.first, chunk.size), values], ["labels", "words"])
 
 
+def _hits(vocabulary: np.ndarray):
+    """labels, mark (a sum that tells texts apart) and numbers of the vocabulary's features in every text."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in _distinct_words(batches):
+            words = batch.column("words").flatten().to_numpy(zero_copy_only=False).view(np.uint64)
+            bounds = np.append(0, np.cumsum(batch.column("words").value_lengths().to_numpy(zero_copy_only=False)))
+            total = np.append(np.uint64(0), np.cumsum(mix(words), dtype=np.uint64))
+            at, hit = _places(vocabulary, words)
+            ends = np.append(0, np.cumsum(hit))[bounds].astype(np.int32)
+            values = pa.ListArray.from_arrays(pa.array(ends), pa.array(at[hit].astype(np.int32)))
+            marks = (total[bounds[1:]] - total[bounds[:-1]]).view(np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column("labels"), pa.array(marks), values], ["labels", "mark", "hits"])
+
+    return run
+
+
+def _places(vocabulary: np.ndarray, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Each word's number in the sorted vocabulary, and whether it is there."""
+    at = np.searchsorted(vocabulary, words)
+    return at, np.append(vocabulary, np.uint64(0))[at] == words if len(vocabulary) else np.zeros(len(words), bool)
+
+
 def fit(docs: DataFrame, labels: DataFrame, config: ChainConfig = ChainConfig(), id_col: str = "doc_id", text_col: str = "text") -> ChainModel:
-    """``labels``: ``id_col`` and the categories as 0, 1 or null; rows with a null category are left out."""
+    """``labels``: ``id_col`` and the categories as 0, 1 or null; rows with a null category are left out.
+
+    Features are counted where the texts are; the driver gets the vocabulary and its hits alone."""
     known = labels.select(F.col(id_col).cast("long").alias("__id"), F.array(*[F.col(c).cast("int") for c in config.categories]).alias("labels"))
     known = known.where("__id is not null and not exists(labels, x -> x is null)").groupBy("__id").agg(F.max("labels").alias("labels"))
     # The sample is bounded, so it may be broadcast; no text is shuffled.
     chosen = bounded_sample(known, "__id", config.sample)
-    rows = taught(docs, chosen, id_col, text_col)
-    got = rows.select("labels", "text").mapInArrow(_distinct_words, "labels array<int>, words array<long>").toArrow()
-    y = np.array(got.column("labels").to_pylist(), float).reshape(-1, len(config.categories))
-    lists = got.column("words").combine_chunks()
-    if not len(y):
+    rows = Scratch(docs.sparkSession, "taught").save(taught(docs, chosen, id_col, text_col).select("labels", "text"), "rows")
+    sums = rows.agg(F.count(F.lit(1)).alias("n"), *[F.sum(F.col("labels")[k]).alias(f"k{k}") for k in range(len(config.categories))]).first()
+    if not sums["n"]:
         return ChainModel(config.categories, np.zeros(0, np.uint64), [np.array([0.0] * k + [-35.0]) for k in range(len(config.categories))])
-    lists = lists.combine_chunks() if isinstance(lists, pa.ChunkedArray) else lists
-    words = lists.flatten().to_numpy(zero_copy_only=False).view(np.uint64)
+    vocabulary = _common_vocabulary(rows, [sums[f"k{k}"] / sums["n"] for k in range(len(config.categories))], config)
+    got = rows.mapInArrow(_hits(vocabulary), "labels array<int>, mark long, hits array<int>").toArrow()
+    y = np.array(got.column("labels").to_pylist(), float).reshape(-1, len(config.categories))
+    lists = got.column("hits").combine_chunks()
     doc = np.repeat(np.arange(len(y)), lists.value_lengths().to_numpy(zero_copy_only=False))
-    return fit_rows(words, doc, y, config)
+    x = np.zeros((len(y), len(vocabulary)), np.float32)
+    x[doc, lists.flatten().to_numpy(zero_copy_only=False)] = 1.0
+    return fit_matrix(x, got.column("mark").to_numpy().view(np.uint64), y, vocabulary, config)
+
+
+def _common_vocabulary(rows: DataFrame, shares: list[float], config: ChainConfig) -> np.ndarray:
+    """The same choice as ``_vocabulary``, by an aggregation over the features."""
+    words = rows.mapInArrow(_distinct_words, "labels array<int>, words array<long>").select("labels", F.explode("words").alias("word"))
+    counts = words.groupBy("word").agg(F.count(F.lit(1)).alias("total"), *[F.sum(F.col("labels")[k]).alias(f"k{k}") for k in range(len(shares))])
+    z = [(F.col(f"k{k}") - F.col("total") * F.lit(s)) / F.sqrt(F.col("total") * F.lit(s) * F.lit(1 - s) + F.lit(1e-9)) for k, s in enumerate(shares)]
+    best = counts.where("total >= 3").select("word", (F.greatest(F.lit(0.0), *z)).alias("z")).where(F.col("z") >= config.z)
+    found = [r["word"] for r in best.orderBy(F.desc("z"), "word").limit(config.vocabulary).collect()]
+    return np.sort(np.array(found, np.int64).view(np.uint64))
 
 
 def fit_rows(words: np.ndarray, doc: np.ndarray, y: np.ndarray, config: ChainConfig) -> ChainModel:
-    """Chain from distinct (word hash, row) pairs and one row of labels each."""
-    # The order of rows depends on the run; the sums below should not.
+    """Chain from distinct (word hash, row) pairs and one row of labels each, all in memory."""
     mark = np.zeros(len(y), np.uint64)
     np.add.at(mark, doc, mix(words))
-    order = np.lexsort((mark, *y.T))
-    place = np.empty(len(y), np.int64)
-    place[order] = np.arange(len(y))
-    y, doc, mark = y[order], place[doc], mark[order]
     vocabulary = _vocabulary(words, doc, y, config)
-    at = np.searchsorted(vocabulary, words)
-    hit = np.append(vocabulary, np.uint64(0))[at] == words
-    hit &= at < len(vocabulary)
+    at, hit = _places(vocabulary, words)
     x = np.zeros((len(y), len(vocabulary)), np.float32)
     x[doc[hit], at[hit]] = 1.0
+    return fit_matrix(x, mark, y, vocabulary, config)
+
+
+def fit_matrix(x: np.ndarray, mark: np.ndarray, y: np.ndarray, vocabulary: np.ndarray, config: ChainConfig) -> ChainModel:
+    """Chain from a row of features and labels for each text; the order of rows plays no part."""
+    order = np.lexsort((mark, *y.T))
+    x, y, mark = x[order], y[order], mark[order]
     fold = (mix(mark + np.uint64(config.seed)) % np.uint64(config.folds)).astype(int)
     model, earlier = ChainModel(config.categories, vocabulary), np.zeros((len(y), 0), np.float32)
     for k in range(len(config.categories)):
@@ -135,6 +174,7 @@ def fit_rows(words: np.ndarray, doc: np.ndarray, y: np.ndarray, config: ChainCon
             w = _weights(own[~out], y[~out, k], config)
             unseen[out, 0] = sigmoid(own[out] @ w[:-1] + w[-1])
         earlier = np.hstack([earlier, unseen])
+    tidy()
     return model
 
 
