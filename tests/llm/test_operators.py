@@ -253,6 +253,23 @@ def test_spans_do_not_depend_on_the_sample(spark, monkeypatch):
     assert sorted(map(row, sentence_spans.without_repeats(docs).collect())) == none
 
 
+def test_spans_common_runs_are_looked_up_not_joined(spark, monkeypatch):
+    """Rows without an id come last, whether their runs are shuffled or looked up; no join makes a row a run."""
+    from tracerules.llm import sentence_spans
+
+    text = " ".join(f"w{k}" for k in range(60)) + ". "
+    only = " ".join(f"v{k}" for k in range(60)) + ". "
+    docs = spark.createDataFrame([(3, text + "a"), (1, text + text), (None, "b " + text), (2, None), (None, only), (None, only + only)], "doc_id long, text string")
+    row = lambda r: (str(r["doc_id"]), r["text"], r["removed"], r["first_ids"])
+    none = sorted(map(row, sentence_spans.without_repeats(docs, sentence_spans.PASSAGES).collect()))
+    monkeypatch.setattr(sentence_spans, "SAMPLED", 1)
+    monkeypatch.setattr(sentence_spans, "LEAST_SEEN", 2)
+    found = sentence_spans.repeated_runs(docs, sentence_spans.PASSAGES, "doc_id", "text")
+    assert "Join" not in found._jdf.queryExecution().optimizedPlan().toString()
+    got = sorted(map(row, sentence_spans.without_repeats(docs, sentence_spans.PASSAGES).collect()))
+    assert got == none and any(r[3] == [1] for r in got)
+
+
 def test_spans_of_rows_that_share_an_id(spark):
     """Places belong to a row, not to an id; null ids come after all others."""
     from tracerules.llm.sentence_spans import without_repeats

@@ -24,7 +24,7 @@ there the earliest.  Texts are joined with what is to be removed only at the end
 Runs that a large part of the documents hold would all meet in one task.  A sample of
 the documents names them, at most ``MOST_COMMON``; they are not shuffled but saved, their
 first holders come from an aggregation that is combined before its shuffle, and these few
-are broadcast.  What the sample says bears on the way alone, never on the result.
+go with the tasks that look the saved runs up, each once.  What the sample says bears on the way alone, never on the result.
 
 Defined results: null and empty texts have no sentences; texts with fewer
 sentences than a run are left alone; a text of any length is cut whole.  Rows that
@@ -209,19 +209,44 @@ def repeated_runs(docs: DataFrame, config: SpanConfig, id_col: str, text_col: st
     posted = rows.mapInArrow(_poster(config, common, False), POSTED)
     # Null ids come last; the frame grows row by row, so it needs no more than its first row.
     held = posted.withColumn("first_id", F.first("doc_id").over(Window.partitionBy("hash").orderBy(F.asc_nulls_last("doc_id")).rowsBetween(Window.unboundedPreceding, Window.currentRow)))
-    found = _later(held)
+    again = F.col("span") % 2 == 1
+    later = F.col("first_id").isNotNull() & (F.col("doc_id").isNull() | (F.col("first_id") < F.col("doc_id")))
+    found = held.where(again | later).select("doc_id", "key", F.shiftright("span", 1).alias("span"), "first_id", again.alias("again"))
     if len(common):
         crowd = Scratch(docs.sparkSession, "spans").save(rows.mapInArrow(_poster(config, common, True), POSTED), "common")
-        # Least ids pass over nulls.
-        first = crowd.groupBy("hash").agg(F.min("doc_id").alias("first_id"))
-        found = found.unionByName(_later(crowd.join(F.broadcast(first), "hash")))
+        # Least ids pass over nulls; a row a common run comes to the driver.
+        first = crowd.groupBy("hash").agg(F.min("doc_id").alias("first_id")).where(F.col("first_id").isNotNull()).collect()
+        found = found.unionByName(crowd.mapInArrow(_later({r["hash"]: r["first_id"] for r in first}), FOUND))
     return found
 
 
-def _later(held: DataFrame) -> DataFrame:
-    again = F.col("span") % 2 == 1
-    later = F.col("first_id").isNotNull() & (F.col("doc_id").isNull() | (F.col("first_id") < F.col("doc_id")))
-    return held.where(again | later).select("doc_id", "key", F.shiftright("span", 1).alias("span"), "first_id", again.alias("again"))
+FOUND = "doc_id long, key long, span long, first_id long, again boolean"
+
+
+def _later(first: dict[int, int]):
+    """Runs of a document that another holds first, or that come again in it, by the first holder of every run."""
+    known = np.array(sorted(first), np.int64)
+    holder = np.array([first[h] for h in known.tolist()], np.int64)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            hashes = batch.column("hash").to_numpy()
+            span = batch.column("span").to_numpy()
+            at = np.searchsorted(known, hashes)
+            held = at < len(known)
+            held[held] = known[at[held]] == hashes[held]
+            # A run that only rows without an id hold has no first holder.
+            first_id = np.zeros(len(hashes), np.int64)
+            first_id[held] = holder[at[held]]
+            none = batch.column("doc_id").is_null().to_numpy(zero_copy_only=False)
+            own = batch.column("doc_id").fill_null(0).to_numpy()
+            again = span % 2 == 1
+            take = np.flatnonzero(again | held & (none | (first_id < own)))
+            some = pa.array(take)
+            part = [batch.column("doc_id").take(some), batch.column("key").take(some), pa.array(span[take] >> 1), pa.array(first_id[take], mask=~held[take]), pa.array(again[take])]
+            yield pa.RecordBatch.from_arrays(part, ["doc_id", "key", "span", "first_id", "again"])
+
+    return run
 
 
 def _cutter(config: SpanConfig):
