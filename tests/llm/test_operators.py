@@ -270,6 +270,22 @@ def test_spans_common_runs_are_looked_up_not_joined(spark, monkeypatch):
     assert got == none and any(r[3] == [1] for r in got)
 
 
+def test_spans_common_runs_leave_a_task_as_one_row_a_document(spark, monkeypatch):
+    """A line that stands in a text 400 times is one row there, and of two texts under one id each has its own."""
+    from tracerules.llm import sentence_spans
+
+    line = "A very common line of six words.\n"
+    docs = spark.createDataFrame([(3, line * 400), (1, line * 50 + "One."), (3, "Ahead. " + line * 30), (None, line * 20), (None, line * 40), (3, line * 400)], "doc_id long, text string")
+    row = lambda r: (str(r["doc_id"]), r["text"], r["removed"], r["first_ids"])
+    none = sorted(map(row, sentence_spans.without_repeats(docs.repartition(3), sentence_spans.PASSAGES).collect()))
+    monkeypatch.setattr(sentence_spans, "SAMPLED", 1)
+    monkeypatch.setattr(sentence_spans, "LEAST_SEEN", 2)
+    found = sentence_spans.repeated_runs(docs.coalesce(1), sentence_spans.PASSAGES, "doc_id", "text").where("spans is not null").collect()
+    assert len(found) == 5 and all(r["again"] and len(r["spans"]) == len(set(r["spans"])) for r in found)
+    assert max(len(r["spans"]) for r in found) > 300 and {(r["doc_id"], *r["first_ids"]) for r in found} == {(1, 1), (3, 1), (None, 1)}
+    assert sorted(map(row, sentence_spans.without_repeats(docs.repartition(3), sentence_spans.PASSAGES).collect())) == none
+
+
 def test_spans_of_rows_that_share_an_id(spark):
     """Places belong to a row, not to an id; null ids come after all others."""
     from tracerules.llm.sentence_spans import without_repeats

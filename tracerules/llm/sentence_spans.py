@@ -24,7 +24,8 @@ there the earliest.  Texts are joined with what is to be removed only at the end
 Runs that a large part of the documents hold would all meet in one task.  A sample of
 the documents names them, at most ``MOST_COMMON``; they are not shuffled but saved, their
 first holders come from an aggregation that is combined before its shuffle, and these few
-go with the tasks that look the saved runs up, each once.  What the sample says bears on the way alone, never on the result.
+go with the tasks that look the saved runs up, each once.  What a task finds in a document
+leaves it as one row, however many runs that is.  What the sample says bears on the way alone, never on the result.
 
 Defined results: null and empty texts have no sentences; texts with fewer
 sentences than a run are left alone; a text of any length is cut whole.  Rows that
@@ -170,6 +171,9 @@ def _poster(config: SpanConfig, common: np.ndarray, wanted: bool):
                 if len(common):
                     at = np.minimum(np.searchsorted(common, hashes), len(common) - 1)
                     mine = np.flatnonzero((common[at] == hashes) == wanted)
+                    if wanted:
+                        # A document's runs stay together, so that few are looked up in two batches.
+                        mine = mine[np.argsort(doc[mine], kind="stable")]
                     doc, place, size, hashes = doc[mine], place[mine], size[mine], hashes[mine]
                 order = np.lexsort((place, hashes, doc))
                 again = np.zeros(len(doc), bool)
@@ -203,7 +207,10 @@ def common_runs(rows: DataFrame, config: SpanConfig) -> np.ndarray:
 
 
 def repeated_runs(docs: DataFrame, config: SpanConfig, id_col: str, text_col: str) -> DataFrame:
-    """doc_id, key, span (first sentence times ``step``, plus their number), first_id and again (also earlier in its own text) of every run that is not the first of its kind."""
+    """Every run that is not the first of its kind, by document and key.
+
+    A row is one run, with span (first sentence times ``step``, plus their number) and first_id, or all
+    common runs a task finds in a document, with spans and first_ids; again: one is also earlier in its own text."""
     rows = _rows(docs, id_col, text_col)
     common = common_runs(rows, config)
     posted = rows.mapInArrow(_poster(config, common, False), POSTED)
@@ -211,20 +218,31 @@ def repeated_runs(docs: DataFrame, config: SpanConfig, id_col: str, text_col: st
     held = posted.withColumn("first_id", F.first("doc_id").over(Window.partitionBy("hash").orderBy(F.asc_nulls_last("doc_id")).rowsBetween(Window.unboundedPreceding, Window.currentRow)))
     again = F.col("span") % 2 == 1
     later = F.col("first_id").isNotNull() & (F.col("doc_id").isNull() | (F.col("first_id") < F.col("doc_id")))
-    found = held.where(again | later).select("doc_id", "key", F.shiftright("span", 1).alias("span"), "first_id", again.alias("again"))
+    none = F.lit(None).cast("array<long>")
+    found = held.where(again | later).select("doc_id", "key", F.shiftright("span", 1).alias("span"), "first_id", none.alias("spans"), none.alias("first_ids"), again.alias("again"))
     if len(common):
         crowd = Scratch(docs.sparkSession, "spans").save(rows.mapInArrow(_poster(config, common, True), POSTED), "common")
         # Least ids pass over nulls; a row a common run comes to the driver.
         first = crowd.groupBy("hash").agg(F.min("doc_id").alias("first_id")).where(F.col("first_id").isNotNull()).collect()
-        found = found.unionByName(crowd.mapInArrow(_later({r["hash"]: r["first_id"] for r in first}), FOUND))
+        found = found.unionByName(crowd.mapInArrow(_later({r["hash"]: r["first_id"] for r in first}), FOUND), allowMissingColumns=True)
     return found
 
 
-FOUND = "doc_id long, key long, span long, first_id long, again boolean"
+FOUND = "doc_id long, key long, spans array<long>, first_ids array<long>, again boolean"
+
+
+def _lists(group: np.ndarray, values: np.ndarray, n: int) -> pa.ListArray:
+    """Distinct values of each of ``n`` groups."""
+    order = np.lexsort((values, group))
+    group, values = group[order], values[order]
+    new = np.ones(len(group), bool)
+    new[1:] = (group[1:] != group[:-1]) | (values[1:] != values[:-1])
+    ends = np.cumsum(np.bincount(group[new], minlength=n))
+    return pa.ListArray.from_arrays(pa.array(np.append(0, ends), pa.int32()), pa.array(values[new]))
 
 
 def _later(first: dict[int, int]):
-    """Runs of a document that another holds first, or that come again in it, by the first holder of every run."""
+    """Runs of each document that another holds first, or that come again in it, by the first holder of every run."""
     known = np.array(sorted(first), np.int64)
     holder = np.array([first[h] for h in known.tolist()], np.int64)
 
@@ -240,11 +258,18 @@ def _later(first: dict[int, int]):
             first_id[held] = holder[at[held]]
             none = batch.column("doc_id").is_null().to_numpy(zero_copy_only=False)
             own = batch.column("doc_id").fill_null(0).to_numpy()
+            key = batch.column("key").to_numpy()
             again = span % 2 == 1
             take = np.flatnonzero(again | held & (none | (first_id < own)))
-            some = pa.array(take)
-            part = [batch.column("doc_id").take(some), batch.column("key").take(some), pa.array(span[take] >> 1), pa.array(first_id[take], mask=~held[take]), pa.array(again[take])]
-            yield pa.RecordBatch.from_arrays(part, ["doc_id", "key", "span", "first_id", "again"])
+            take = take[np.lexsort((key[take], own[take], none[take]))]
+            a, b = take[1:], take[:-1]
+            new = np.append(True, (none[a] != none[b]) | (own[a] != own[b]) | (key[a] != key[b]))[: len(take)]
+            group, row = np.cumsum(new) - 1, pa.array(take[new])
+            n, some = len(row), held[take]
+            spans, first_ids = _lists(group, span[take] >> 1, n), _lists(group[some], first_id[take[some]], n)
+            repeats = np.bincount(group, again[take], n) > 0
+            part = [batch.column("doc_id").take(row), batch.column("key").take(row), spans, first_ids, pa.array(repeats)]
+            yield pa.RecordBatch.from_arrays(part, ["doc_id", "key", "spans", "first_ids", "again"])
 
     return run
 
@@ -282,8 +307,9 @@ def without_repeats(docs: DataFrame, config: SpanConfig = SpanConfig(), id_col:
     # A document that repeats itself is among the holders.
     none = F.array().cast("array<long>")
     own_id = F.when(F.max("again"), F.array(F.col("doc_id"))).otherwise(none)
-    holders = F.sort_array(F.array_union(F.collect_set("first_id"), own_id)).alias("first_ids")
-    by_row = found.groupBy("doc_id", "key").agg(F.collect_set("span").alias("spans"), holders)
+    both = lambda one, many: F.array_union(F.collect_set(one), F.flatten(F.collect_set(many)))
+    holders = F.sort_array(F.array_union(both("first_id", "first_ids"), own_id)).alias("first_ids")
+    by_row = found.groupBy("doc_id", "key").agg(both("span", "spans").alias("spans"), holders)
     own = _rows(docs, id_col, text_col).alias("own")
     match = (F.col("own.key") == F.col("by.key")) & F.col("own.doc_id").eqNullSafe(F.col("by.doc_id"))
     joined = own.join(by_row.alias("by"), match, "left").select("own.doc_id", "own.text", "spans", F.coalesce("first_ids", none).alias("first_ids"))
