@@ -317,7 +317,7 @@ def near_duplicates(docs: DataFrame, config: NearConfig = NearConfig(), id_col:
         lists, pairs = _hub_pairs(lists, labels, r, work)
         labels = _joined(_confirmed(_agreeing(pairs, coords, config), sets, config), labels, work, r + 1)
         work.drop(f"met{r - 1}", f"members{r}", f"hubs{r}", f"edges{r}")
-    links = work.save(_open_links(lists, labels, coords, sets, work, config), "links")
+    links = work.save(_open_links(lists, labels, coords.select("rep", "prefix"), coords.select("rep", "signature"), sets, work, config), "links")
     labels = _joined(links, labels, work, config.rounds + 1)
     found = classes.drop("signature", "pick").join(labels.select("rep", "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     least = found.groupBy("component").agg(F.min("least_id").alias("component_id"))
@@ -344,7 +344,7 @@ def _hub_pairs(lists: DataFrame, labels: DataFrame, r: int, work: Scratch) -> tu
 MEETING = ["token", "block_a", "block_b"]
 
 
-def _open_links(lists: DataFrame, labels: DataFrame, coords: DataFrame, sets: DataFrame, work: Scratch, config: NearConfig) -> DataFrame:
+def _open_links(lists: DataFrame, labels: DataFrame, prefixes: DataFrame, signatures: DataFrame, sets: DataFrame, work: Scratch, config: NearConfig) -> DataFrame:
     """Links between components that still share a list, from comparing its members block by block."""
     members = work.save(lists.join(labels.select("rep", "component"), "rep"), "open_members")
     still = members.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).where("lo <> hi")
@@ -354,9 +354,10 @@ def _open_links(lists: DataFrame, labels: DataFrame, coords: DataFrame, sets: Da
     # Each member meets every block of its list once; (a, b) with a <= b names the meeting.
     met = rows.select("token", "rep", "component", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     met = met.select("token", "rep", "component", F.least("block", "other").alias("block_a"), F.greatest("block", "other").alias("block_b"), (F.col("block") > F.col("other")).cast("int").alias("side"))
-    partners = met.join(coords, "rep").groupBy(*MEETING).applyInArrow(_block_partners(config), "token long, block_a int, block_b int, side int, component long, rep long")
+    with_coords = lambda rows: rows.join(prefixes, "rep").join(signatures, "rep")
+    partners = with_coords(met).groupBy(*MEETING).applyInArrow(_block_partners(config), "token long, block_a int, block_b int, side int, component long, rep long")
     partners = work.save(partners, "partners")
-    return partners.join(coords, "rep").join(sets, "rep").groupBy(*MEETING).applyInArrow(_block_links(config), "a long, b long")
+    return with_coords(partners).join(sets, "rep").groupBy(*MEETING).applyInArrow(_block_links(config), "a long, b long")
 
 
 def _joined(links: DataFrame, labels: DataFrame, work: Scratch, r: int) -> DataFrame:
